@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from boxdigest.llm import chat, langid, license_scan, media, packing, sharding
+from boxdigest.llm import chat, langid, license_scan, lshforest, media, packing, sharding
 from boxdigest.llm.common import table
 
 
@@ -50,6 +50,10 @@ def op7(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read.withColumn("feature", F.lower(F.hex("phash"))).drop("phash")
 
 
+def op8(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lshforest.jaccard_join(table(spark, sf_dir, "documents"))
+
+
 def op10(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), vocabulary(), emit_ids=False)
 
@@ -81,6 +85,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op3_language_id": op3,
         "op4_chat_format": op4,
         "op7_media_columns": op7,
+        "op8_jaccard_join": op8,
         "op10_best_fit_packing": op10,
     }
 
