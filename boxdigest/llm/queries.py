@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from boxdigest.llm import chat, langid, license_scan, lshforest, media, packing, sharding
+from boxdigest.llm import chat, langid, license_scan, lshforest, media, mixing, packing, sharding, vectors
 from boxdigest.llm.common import table
 
 
@@ -45,6 +45,14 @@ def op4(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.conversation_digest(chat.format_conversations(turns.unionByName(extra)))
 
 
+def op5(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return vectors.near_duplicates(table(spark, sf_dir, "embeddings"))
+
+
+def op6(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.stream(table(spark, sf_dir, "documents"))
+
+
 def op7(spark: SparkSession, sf_dir: str) -> DataFrame:
     read = media.media_features(media.with_media(table(spark, sf_dir, "documents")))
     return read.withColumn("feature", F.lower(F.hex("phash"))).drop("phash")
@@ -84,6 +92,8 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_license_scan": op2,
         "op3_language_id": op3,
         "op4_chat_format": op4,
+        "op5_embedding_near_dedup": op5,
+        "op6_source_mixing": op6,
         "op7_media_columns": op7,
         "op8_jaccard_join": op8,
         "op10_best_fit_packing": op10,
