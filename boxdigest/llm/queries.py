@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from boxdigest.llm import chat, langid, license_scan, lshforest, media, mixing, packing, sharding, vectors
+from boxdigest.llm import chat, langid, license_scan, lm, lshforest, media, mixing, packing, sharding, vectors
 from boxdigest.llm.common import table
 
 
@@ -62,6 +62,10 @@ def op8(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lshforest.jaccard_join(table(spark, sf_dir, "documents"))
 
 
+def op9(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm.pseudo_likelihood(table(spark, sf_dir, "documents"))
+
+
 def op10(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), vocabulary(), emit_ids=False)
 
@@ -96,6 +100,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op6_source_mixing": op6,
         "op7_media_columns": op7,
         "op8_jaccard_join": op8,
+        "op9_lm_scoring": op9,
         "op10_best_fit_packing": op10,
     }
 

@@ -1,5 +1,76 @@
-"""The corpus pipeline (its stages follow)."""
-STAGES = []
+"""The corpus pipeline: language, near duplicates, mixture, packing.
+
+Each stage takes (spark, docs, sf_dir) and works on all rows its predecessor kept;
+all but the last return the columns of documents.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from boxdigest.llm import langid, lshforest, mixing, packing
+from boxdigest.llm.common import checkpointed, table
+from boxdigest.llm.queries import vocabulary
+
+#: A document stays if one language holds this share of its letters.
+LANGUAGE_SHARE = 0.5
+#: Up to so many ids (8 bytes each) are sent to all executors; beyond, they are joined.
+BROADCAST_IDS = 1_000_000
+
+
+def _without(docs: DataFrame, dropped: DataFrame) -> DataFrame:
+    """The rows of docs whose id is not among the dropped ids (doc_id)."""
+    dropped = checkpointed(dropped.select(F.col("doc_id").alias("__d")).distinct())
+    side = F.broadcast(dropped) if dropped.count() <= BROADCAST_IDS else dropped
+    return docs.join(side, docs["doc_id"].cast("long").eqNullSafe(side["__d"]), "left_anti")
+
+
+def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents without a letter, and those in which no language holds half of the letters, go."""
+    found = langid.identify(docs)
+    return _without(docs, found.where((F.col("lang_pred") == langid.UNDETERMINED) | (F.col("score") < LANGUAGE_SHARE)))
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group of exact and near copies stays: the one with the smallest id."""
+    found = checkpointed(lshforest.jaccard_join(docs))
+    left = _without(docs, found.where(~F.col("kept")))
+    repeated = found.where("kept").groupBy("doc_id").count().where("count > 1").select("doc_id")
+    if repeated.isEmpty():
+        return left
+    # rows that share an id: equal texts are one document
+    single = _without(left, repeated)
+    several = left.join(repeated.withColumnRenamed("doc_id", "__d"), left["doc_id"].cast("long").eqNullSafe(F.col("__d")), "left_semi")
+    return single.unionByName(several.dropDuplicates(["doc_id", "text"]))
+
+
+def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Rows as often as the mixture of sources takes them; every row at least once."""
+    return mixing.mixed(docs)
+
+
+def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of token sequences: a row for each."""
+    return packing.pack(docs, vocabulary(), emit_ids=False)
+
+
+STAGES = [
+    ("language", language),
+    ("near_duplicates", near_duplicates),
+    ("mixture", mixture),
+    ("packing", pack),
+]
+
+#: Language models, min-hash joins and subword packing are beyond SQL; tests hold the stages against brute force.
 ORACLE_SQL = None
-def run(spark, sf_dir):
-    raise NotImplementedError
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages over documents; what a stage returns is fixed before the next reads it."""
+    docs = table(spark, sf_dir, "documents")
+    for k, (_, stage) in enumerate(STAGES):
+        docs = stage(spark, docs, sf_dir)
+        if k < len(STAGES) - 1:
+            docs = checkpointed(docs)
+    return docs
