@@ -531,10 +531,10 @@ _SKEW_GRID = 16
     "b_minskew_first_split",
     f"WITH {S.held('event', WINDOWS)}, cells AS (SELECT query_id, CAST(least(floor((x - qxlo) / (qxhi - qxlo) * {_SKEW_GRID}), {_SKEW_GRID - 1}) AS BIGINT) AS gx, "
     f"CAST(least(floor((y - qylo) / (qyhi - qylo) * {_SKEW_GRID}), {_SKEW_GRID - 1}) AS BIGINT) AS gy, count(*) AS f FROM held GROUP BY ALL), "
-    f"cuts AS (SELECT axis, at FROM (VALUES (0), (1)) a(axis), range(1, {_SKEW_GRID}) r(at)), "
-    "sums AS (SELECT query_id, axis, at, sum(f * f) AS two, sum(f) AS one, coalesce(sum(f) FILTER (WHERE CASE WHEN axis = 0 THEN gx ELSE gy END < at), 0) AS low FROM cells, cuts GROUP BY ALL), "
-    f"falls AS (SELECT *, low * low / (at * {_SKEW_GRID}.0) + (one - low) * (one - low) / (({_SKEW_GRID} - at) * {_SKEW_GRID}.0) - one * one / ({_SKEW_GRID * _SKEW_GRID}.0) AS fall FROM sums) "
-    "SELECT query_id, CAST(axis AS INTEGER) AS axis, CAST(at AS INTEGER) AS at, CAST(low AS DOUBLE) AS low FROM falls QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY round(fall, 6) DESC, axis, at) = 1",
+    f"cuts AS (SELECT axis, cut_at FROM (VALUES (0), (1)) a(axis), range(1, {_SKEW_GRID}) r(cut_at)), "
+    "sums AS (SELECT query_id, axis, cut_at, sum(f * f) AS two, sum(f) AS one, coalesce(sum(f) FILTER (WHERE CASE WHEN axis = 0 THEN gx ELSE gy END < cut_at), 0) AS low FROM cells, cuts GROUP BY ALL), "
+    f"falls AS (SELECT *, low * low / (cut_at * {_SKEW_GRID}.0) + (one - low) * (one - low) / (({_SKEW_GRID} - cut_at) * {_SKEW_GRID}.0) - one * one / ({_SKEW_GRID * _SKEW_GRID}.0) AS fall FROM sums) "
+    "SELECT query_id, CAST(axis AS INTEGER) AS axis, CAST(cut_at AS INTEGER) AS cut_at, CAST(low AS DOUBLE) AS low FROM falls QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY round(fall, 6) DESC, axis, cut_at) = 1",
 )
 def _first_split(spark, sf_dir):
     """The first split of each query's min-skew histogram: axis, cut, and the count before it."""
@@ -549,9 +549,9 @@ def _first_split(spark, sf_dir):
         first = baselines.minskew_splits(density, 2)[0]
         axis = 0 if first[1] < _SKEW_GRID else 1
         a, b, c, d = first
-        return pd.DataFrame([(int(rows["query_id"].iloc[0]), axis, b if axis == 0 else d, density[a:b, c:d].sum())], columns=["query_id", "axis", "at", "low"])
+        return pd.DataFrame([(int(rows["query_id"].iloc[0]), axis, b if axis == 0 else d, density[a:b, c:d].sum())], columns=["query_id", "axis", "cut_at", "low"])
 
-    return cells.groupBy("query_id").applyInPandas(kernel, "query_id long, axis int, at int, low double")
+    return cells.groupBy("query_id").applyInPandas(kernel, "query_id long, axis int, cut_at int, low double")
 
 
 @query("b_minskew")
