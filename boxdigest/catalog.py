@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from boxdigest import digest, regions
 from boxdigest.operators.registry import QUERIES, SQL, Query
+from boxdigest.operators import relational  # noqa: F401
 from boxdigest.plans import methods
 
 
