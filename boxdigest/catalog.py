@@ -6,8 +6,11 @@ from pyspark.sql import DataFrame, SparkSession
 
 from boxdigest import digest, regions
 from boxdigest.operators.registry import QUERIES, SQL, Query
+from boxdigest.functions import sqlapi  # noqa: F401
 from boxdigest.operators import relational  # noqa: F401
 from boxdigest.plans import methods
+from boxdigest.sources import pyramid_source  # noqa: F401
+from boxdigest.streaming import streams  # noqa: F401
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

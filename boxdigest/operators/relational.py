@@ -286,7 +286,11 @@ def _collect(spark, sf_dir):
 
 
 _ORDERS_BY = "PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey"
-_BY = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+
+
+def _by():
+    return Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+
 
 
 @query(
@@ -297,7 +301,7 @@ _BY = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
 def _rank(spark, sf_dir):
     w = Window.partitionBy("o_custkey").orderBy("o_orderpriority")
     return t(spark, sf_dir, "orders").select(
-        "o_orderkey", F.row_number().over(_BY).alias("rn"), F.rank().over(w).alias("rk"), F.dense_rank().over(w).alias("dr"),
+        "o_orderkey", F.row_number().over(_by()).alias("rn"), F.rank().over(w).alias("rk"), F.dense_rank().over(w).alias("dr"),
         F.round(F.percent_rank().over(w), 9).alias("pr"), F.round(F.cume_dist().over(w), 9).alias("cd"),
     )
 
@@ -312,13 +316,13 @@ def _ntile(spark, sf_dir):
     f"SELECT o_orderkey, date_diff('day', lag(o_orderdate) OVER ({_ORDERS_BY}), o_orderdate) AS gap, lead(o_orderkey) OVER ({_ORDERS_BY}) AS following FROM orders",
 )
 def _lag(spark, sf_dir):
-    gap = F.datediff(F.col("o_orderdate"), F.lag("o_orderdate").over(_BY)).cast("long")
-    return t(spark, sf_dir, "orders").select("o_orderkey", gap.alias("gap"), F.lead("o_orderkey").over(_BY).alias("following"))
+    gap = F.datediff(F.col("o_orderdate"), F.lag("o_orderdate").over(_by())).cast("long")
+    return t(spark, sf_dir, "orders").select("o_orderkey", gap.alias("gap"), F.lead("o_orderkey").over(_by()).alias("following"))
 
 
 @query("o_win_prefix", f"SELECT o_orderkey, CAST(sum(CAST(round(o_totalprice * 100) AS BIGINT)) OVER ({_ORDERS_BY} ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS BIGINT) AS cents FROM orders")
 def _prefix(spark, sf_dir):
-    upto = _BY.rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    upto = _by().rowsBetween(Window.unboundedPreceding, Window.currentRow)
     return t(spark, sf_dir, "orders").select("o_orderkey", F.sum(F.round(F.col("o_totalprice") * 100).cast("long")).over(upto).alias("cents"))
 
 
@@ -333,8 +337,8 @@ def _range_frame(spark, sf_dir):
     f"last_value(o_orderkey) OVER ({_ORDERS_BY} ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS l FROM orders",
 )
 def _first_last(spark, sf_dir):
-    every = _BY.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    return t(spark, sf_dir, "orders").select("o_orderkey", F.first("o_orderkey").over(_BY).alias("f"), F.nth_value("o_orderkey", 2).over(every).alias("second"), F.last("o_orderkey").over(every).alias("l"))
+    every = _by().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return t(spark, sf_dir, "orders").select("o_orderkey", F.first("o_orderkey").over(_by()).alias("f"), F.nth_value("o_orderkey", 2).over(every).alias("second"), F.last("o_orderkey").over(every).alias("l"))
 
 
 @query("o_win_share", "SELECT p_brand, p_type, round(n / sum(n) OVER (PARTITION BY p_brand), 9) AS share FROM (SELECT p_brand, p_type, count(*) AS n FROM part GROUP BY ALL)")
