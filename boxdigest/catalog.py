@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from boxdigest import digest, regions
+from boxdigest import digest, regions, workloads  # noqa: F401
 from boxdigest.operators.registry import QUERIES, SQL, Query
 from boxdigest.functions import sqlapi  # noqa: F401
 from boxdigest.operators import relational  # noqa: F401
