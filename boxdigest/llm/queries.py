@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from boxdigest.llm import chat, langid, license_scan, lm, lshforest, media, mixing, packing, sharding, vectors
-from boxdigest.llm.common import table
+from boxdigest.llm.common import WORD, table
 
 
 def vocabulary(name: str = "word_bpe_49k.json") -> str:
@@ -90,6 +90,42 @@ FROM sized GROUP BY conv_id
 """
 
 
+def _components_sql(steps: int = 12) -> str:
+    """CTEs: reach{steps}(a, c) from links(a, b), both directions; c is the smallest node within 2 ** steps or so."""
+    parts = ["reach0 AS (SELECT a, least(a, min(b)) AS c FROM links GROUP BY a)"]
+    for i in range(steps):
+        parts.append(
+            f"near{i} AS (SELECT l.a, least(min(r.c), min(o.c)) AS c FROM links l JOIN reach{i} r ON r.a = l.b JOIN reach{i} o ON o.a = l.a GROUP BY l.a),\n"
+            f"reach{i + 1} AS (SELECT n.a, least(n.c, coalesce(m.c, n.c)) AS c FROM near{i} n LEFT JOIN near{i} m ON m.a = n.c)"
+        )
+    return ",\n".join(parts)
+
+
+VECTOR_SQL = f"""
+WITH v AS (SELECT vec_id, label, CAST(embedding AS DOUBLE[]) AS e FROM embeddings
+  WHERE label IS NOT NULL AND embedding IS NOT NULL),
+w AS (SELECT *, sqrt(list_sum(list_transform(e, lambda x: x * x))) AS n FROM v),
+links AS (SELECT x.vec_id AS a, y.vec_id AS b FROM w x JOIN w y ON x.label = y.label AND x.vec_id <> y.vec_id AND len(x.e) = len(y.e)
+  WHERE x.n > 0 AND y.n > 0 AND list_inner_product(x.e, y.e) / (x.n * y.n) >= 0.93),
+{_components_sql()}
+SELECT d.vec_id, coalesce(k.n, 0) AS n_links, coalesce(r.c, d.vec_id) AS component_id, coalesce(r.c, d.vec_id) = d.vec_id AS kept
+FROM embeddings d LEFT JOIN reach12 r ON r.a = d.vec_id LEFT JOIN (SELECT a, count(*) AS n FROM links GROUP BY a) k ON k.a = d.vec_id
+"""
+
+JACCARD_SQL = f"""
+WITH cut AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '{WORD}') AS words FROM documents),
+s AS (SELECT DISTINCT doc_id, array_to_string(words[i : i + least(5, len(words)) - 1], ' ') AS shingle
+  FROM cut, range(1, greatest(2, len(words) - 3)) r(i) WHERE len(words) > 0),
+sizes AS (SELECT doc_id, count(*) AS n FROM s GROUP BY 1),
+shared AS (SELECT x.doc_id AS a, y.doc_id AS b, count(*) AS common FROM s x JOIN s y ON x.shingle = y.shingle AND x.doc_id <> y.doc_id GROUP BY 1, 2),
+links AS (SELECT a, b FROM shared JOIN sizes p ON p.doc_id = a JOIN sizes q ON q.doc_id = b WHERE common >= 0.8 * (p.n + q.n - common) - 1e-9),
+{_components_sql()}
+SELECT d.doc_id, coalesce(z.n, 0) AS n_shingles, coalesce(r.c, d.doc_id) AS class_id, coalesce(k.n, 0) AS n_links, coalesce(r.c, d.doc_id) = d.doc_id AS kept
+FROM documents d LEFT JOIN sizes z ON z.doc_id = d.doc_id LEFT JOIN reach12 r ON r.a = d.doc_id
+LEFT JOIN (SELECT a, count(*) AS n FROM links GROUP BY a) k ON k.a = d.doc_id
+"""
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_rendezvous_sharding": op1,
@@ -109,4 +145,6 @@ def oracle_sql() -> dict[str, str]:
     return {
         "op2_license_scan": license_scan.reference_sql(),
         "op4_chat_format": CHAT_SQL,
+        "op5_embedding_near_dedup": VECTOR_SQL,
+        "op8_jaccard_join": JACCARD_SQL,
     }
