@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from boxdigest.curve import ORDER, with_hilbert
@@ -89,7 +89,11 @@ def minskew_splits(density: np.ndarray, k: int) -> list[tuple[int, int, int, int
 def minskew_cells(points: DataFrame, queries: DataFrame, grid: int = 64) -> DataFrame:
     """Counts and tight boxes of the cells of a grid over each query box: one scan, grid squared rows a query."""
     held = points.select("query_id", "x", "y").join(F.broadcast(queries), "query_id")
-    cell = lambda v, lo, hi: F.least(F.floor((F.col(v) - F.col(lo)) / (F.col(hi) - F.col(lo)) * grid), F.lit(grid - 1)).cast("int")
+
+    def cell(v: str, lo: str, hi: str) -> Column:
+        side = F.when(F.col(hi) > F.col(lo), F.col(hi) - F.col(lo)).otherwise(1.0)
+        return F.least(F.floor((F.col(v) - F.col(lo)) / side * grid), F.lit(grid - 1)).cast("int")
+
     return held.groupBy("query_id", cell("x", "qxlo", "qxhi").alias("gx"), cell("y", "qylo", "qyhi").alias("gy")).agg(
         F.min("x").alias("xlo"), F.min("y").alias("ylo"), F.max("x").alias("xhi"), F.max("y").alias("yhi"), F.count("*").cast("double").alias("weight")
     )

@@ -9,10 +9,10 @@ from boxdigest.planes import days, load
 
 
 def objects_to_items(df: DataFrame, x1: Column, y1: Column, x2: Column, y2: Column) -> DataFrame:
-    """The boxes of objects given by two opposite corners in any order."""
-    made = df.select(F.least(x1, x2).alias("xlo"), F.least(y1, y2).alias("ylo"), F.greatest(x1, x2).alias("xhi"), F.greatest(y1, y2).alias("yhi"))
-    ok = lambda c: F.col(c).isNotNull() & ~F.isnan(c)
-    return made.where(ok("xlo") & ok("ylo") & ok("xhi") & ok("yhi"))
+    """The boxes of objects given by two opposite corners in any order; objects without a coordinate are left out."""
+    given = x1.isNotNull() & y1.isNotNull() & x2.isNotNull() & y2.isNotNull()
+    made = df.where(given).select(F.least(x1, x2).alias("xlo"), F.least(y1, y2).alias("ylo"), F.greatest(x1, x2).alias("xhi"), F.greatest(y1, y2).alias("yhi"))
+    return made.where(~F.isnan("xhi") & ~F.isnan("yhi"))  # NaN is the greatest value
 
 
 def spans(spark, sf_dir: str) -> DataFrame:
