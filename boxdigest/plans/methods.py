@@ -349,12 +349,32 @@ def _predicted(spark, sf_dir):
 # ---- the four methods, and unindexed ones
 
 
-for _descent in ("level", "budget"):
+def _grouped_sql(descent_sql: str) -> str:
+    """Curve grouping of emitted items (more than k of them a query) after their descent's CTEs."""
+    body = _base("event").replace("WITH ", "WITH RECURSIVE ", 1) + descent_sql
+    return (
+        f"{body},\nheavy AS (SELECT *, (xlo + xhi) / 2 AS x, (ylo + yhi) / 2 AS y FROM emitted WHERE weight > 0),\n{_renamed(curve.sql_hilbert('heavy', 16))},\n"
+        "cells AS (SELECT query_id AS grp, key, min(xlo) AS xlo, min(ylo) AS ylo, max(xhi) AS xhi, max(yhi) AS yhi, sum(weight) AS m, bool_and(is_exact) AS e FROM ckeyed GROUP BY ALL),\n"
+        "line AS (SELECT grp, row_number() OVER (PARTITION BY grp ORDER BY key) AS i, key AS p, sum(m) OVER (PARTITION BY grp ORDER BY key) AS w, xlo, ylo, xhi, yhi, m, e FROM cells),\n"
+        f"{S.line_program('line', K)}\n"
+        "SELECT l.grp AS query_id, CAST(r.j - 1 AS INTEGER) AS box_no, min(xlo) AS xlo, min(ylo) AS ylo, max(xhi) AS xhi, max(yhi) AS yhi, round(sum(m), 6) AS cnt, bool_and(e) AS is_exact "
+        "FROM runs r JOIN line l ON l.grp = r.grp AND l.i BETWEEN r.first AND r.last GROUP BY l.grp, r.j"
+    )
+
+
+def _renamed(ctes: str) -> str:
+    """The key CTEs under names of their own (the pyramid's CTEs have used the plain ones)."""
+    import re
+
+    return re.sub(r"\b(h\d+|b\d+|keyed)\b", r"c\1", ctes)
+
+
+for _descent, _sql in (("level", S.level_descent), ("budget", S.budget_descent)):
     for _grouping in ("curve", "greedy"):
 
-        @query(f"m_digest_{_descent}_{_grouping}")
+        @query(f"m_digest_{_descent}_{_grouping}", _grouped_sql(_sql(K, ALPHA)) if _grouping == "curve" else None)
         def _method(spark, sf_dir, how=(_descent, _grouping)):
-            return digest.digest(windows(spark), built(spark, sf_dir, "event"), K, ALPHA, *how)[0]
+            return digest.digest(windows(spark), built(spark, sf_dir, "event"), K, ALPHA, *how)[0].withColumn("cnt", F.round("cnt", 6))
 
 
 @query("m_digest_exact_counts", f"WITH {S.held('event', WINDOWS)} SELECT query_id, CAST(count(*) AS DOUBLE) AS cnt, TRUE AS is_exact FROM held GROUP BY 1")
