@@ -9,11 +9,11 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from boxdigest.pyramid import Pyramid
-from boxdigest.regions import clipped, covered_share, inside, meets
+from boxdigest.regions import Region, clipped, covered_share, inside, meets, overlap_area
 from boxdigest.session import checkpointed
 
 #: Frontier rows (48 bytes each) sent to every executor; larger frontiers are joined by shuffle.
@@ -41,13 +41,18 @@ def start(pyramid: Pyramid, queries: DataFrame) -> DataFrame:
     return queries.select(*QUERY_COLUMNS).join(F.broadcast(root), meets()).select(*QUERY_COLUMNS, "node_id")
 
 
-def children(pyramid: Pyramid, frontier: DataFrame, rows: int, level: int, rule: str) -> DataFrame:
-    """The entries of the opened nodes (of this level) that meet the query: clipped box, weight, exactness."""
+def children(pyramid: Pyramid, frontier: DataFrame, rows: int, level: int, rule: str, region: Region | None = None) -> DataFrame:
+    """The entries of the opened nodes (of this level) that meet the query: clipped box, weight, exactness.
+
+    With a region, the queries are its bounding box, and nodes count the share of their area within it.
+    """
     if level:
         below = pyramid.level(level - 1).select(F.col("parent_id").alias("__p"), F.col("node_id").alias("child"), *CORNERS, "n")
     else:
         below = pyramid.items.select(F.col("leaf_id").alias("__p"), F.lit(None).cast("long").alias("child"), *CORNERS, F.col("weight").alias("n"))
     pairs = below.join(small(frontier, rows), (F.col("__p") == F.col("node_id")) & meets())
+    if region is not None:
+        return _in_region(pairs, frontier, level, region)
     # leaf entries are objects: one that meets the query counts in full
     n = F.col("n") * covered_share(rule) if level else F.col("n")
     exact = inside() if level else F.lit(True)
@@ -57,6 +62,24 @@ def children(pyramid: Pyramid, frontier: DataFrame, rows: int, level: int, rule:
     )
 
 
+def _in_region(pairs: DataFrame, frontier: DataFrame, level: int, region: Region) -> DataFrame:
+    """Entries within a region of any shape: objects by their centres, nodes by the common area."""
+    corners = [F.col(c) for c in CORNERS]
+    held = region.contains((F.col("xlo") + F.col("xhi")) / 2, (F.col("ylo") + F.col("yhi")) / 2)
+    area = (F.col("xhi") - F.col("xlo")) * (F.col("yhi") - F.col("ylo"))
+    if level:
+        rated = pairs.withColumn("__area", area).withColumn("__common", overlap_area(region)(*corners))
+        flat = F.when(held, 1.0).otherwise(0.0)
+        rated = rated.withColumn("__share", F.when(F.col("__area") > 0, F.least(F.lit(1.0), F.col("__common") / F.col("__area"))).otherwise(flat))
+        rated = rated.where("__share > 0").withColumn("__exact", F.col("__share") >= 1 - EPS)
+    else:
+        rated = pairs.where(held).withColumns({"__share": F.lit(1.0), "__exact": F.lit(True)})
+    return rated.select(
+        *QUERY_COLUMNS, *(c for c in frontier.columns if c not in (*QUERY_COLUMNS, "node_id")), F.col("node_id").alias("parent"), "child",
+        *(c.alias(k) for k, c in clipped().items()), (F.col("n") * F.col("__share")).alias("weight"), F.col("__exact").alias("is_exact"),
+    )
+
+
 def _item_columns(level: int) -> list:
     return ["query_id", *CORNERS, "weight", "is_exact", F.lit(level - 1).alias("level"), F.col("child").alias("node_id")]
 
@@ -68,7 +91,7 @@ def _union(parts: list[DataFrame]) -> DataFrame:
     return out
 
 
-def level_descent(pyramid: Pyramid, queries: DataFrame, k: int, alpha: float = 8.0, count_rule: str = "node_area") -> Descent:
+def level_descent(pyramid: Pyramid, queries: DataFrame, k: int, alpha: float = 8.0, count_rule: str = "node_area", region: Region | None = None) -> Descent:
     """Emits, for each query, the first level with alpha * k boxes in it at least (or the objects)."""
     frontier = checkpointed(start(pyramid, queries))
     items, traces = [], []
@@ -76,7 +99,7 @@ def level_descent(pyramid: Pyramid, queries: DataFrame, k: int, alpha: float = 8
         rows = frontier.count()
         if not rows and items:
             break
-        found = checkpointed(children(pyramid, frontier, rows, level, count_rule))
+        found = checkpointed(children(pyramid, frontier, rows, level, count_rule, region))
         counts = found.groupBy("query_id").agg(F.count("*").alias("b"))
         stops = counts.select("query_id", ((F.col("b") >= alpha * k) | F.lit(level == 0)).alias("stop"))
         marked = found.join(F.broadcast(stops), "query_id")  # a row for each query
@@ -112,7 +135,7 @@ def predicted_loss(children: DataFrame, by: list[str], n: str = "weight", area:
     return children.groupBy(*by).agg(F.sum(each).alias("predicted_loss"))
 
 
-def budget_descent(pyramid: Pyramid, queries: DataFrame, k: int, alpha: float = 8.0, count_rule: str = "node_area") -> Descent:
+def budget_descent(pyramid: Pyramid, queries: DataFrame, k: int, alpha: float = 8.0, count_rule: str = "node_area", region: Region | None = None) -> Descent:
     """Splits a budget of alpha * k boxes top-down; a node with enough children in the query emits them all."""
     budget = F.ceil(F.lit(alpha * k) - EPS).cast("int")
     frontier = checkpointed(start(pyramid, queries).withColumn("kappa", budget))
@@ -121,7 +144,7 @@ def budget_descent(pyramid: Pyramid, queries: DataFrame, k: int, alpha: float =
         rows = frontier.count()
         if not rows and items:
             break
-        found = checkpointed(children(pyramid, frontier, rows, level, count_rule))
+        found = checkpointed(children(pyramid, frontier, rows, level, count_rule, region))
         traces.append(_opened(frontier, found, level))
         if level == 0:
             items.append(found.select(*_item_columns(0)))
@@ -149,4 +172,11 @@ def exact_range(pyramid: Pyramid, queries: DataFrame) -> Descent:
     return Descent(found.select(*_item_columns(0)), checkpointed(_union(traces)))
 
 
+def region_query(spark: SparkSession, region: Region) -> DataFrame:
+    """The query of a region's bounding box."""
+    from boxdigest.regions import queries
+
+    return queries(spark, [tuple(float(v) for v in region.bounds())])
+
+
 DESCENTS = {"level": level_descent, "budget": budget_descent}

@@ -115,13 +115,14 @@ def group_items(
 
 def digest(
     queries: DataFrame, pyramid: Pyramid, k: int, alpha: float = 8.0, descent: str = "budget", grouping: str = "greedy",
-    *, count_rule: str = "node_area", counts: str = "estimate", **how,
+    *, count_rule: str = "node_area", counts: str = "estimate", region=None, **how,
 ) -> tuple[DataFrame, DataFrame]:
     """(digest, trace): an early-stopping descent, then a grouping of what it emits.
 
-    With ``counts='exact'`` boxes cut by the query are counted from their objects.
+    With ``counts='exact'`` boxes cut by the query are counted from their objects. With a region, queries is its
+    bounding box (``descent.region_query``).
     """
-    went = DESCENTS[descent](pyramid, queries, k, alpha, count_rule)
+    went = DESCENTS[descent](pyramid, queries, k, alpha, count_rule, region)
     items = refine_counts(went.items, pyramid, queries) if counts == "exact" else went.items
     return group_items(items, k, grouping, **how), went.trace
 

@@ -74,3 +74,29 @@ def cpu_ms(action) -> tuple[object, float]:
 
     began = time.process_time()
     return action(), (time.process_time() - began) * 1000
+
+
+def spark_io(df: DataFrame) -> dict[str, int]:
+    """Runs a DataFrame without keeping its rows: bytes and rows read, bytes shuffled, tasks and stages of the run."""
+    import uuid
+
+    context = df.sparkSession.sparkContext
+    group = f"boxdigest-{uuid.uuid4().hex}"
+    context.setJobGroup(group, "spark_io")
+    try:
+        df.write.format("noop").mode("overwrite").save()
+    finally:
+        context.setLocalProperty("spark.jobGroup.id", None)
+    context._jsc.sc().listenerBus().waitUntilEmpty()
+    tracker, store = context.statusTracker(), context._jsc.sc().statusStore()
+    stages = {s for job in tracker.getJobIdsForGroup(group) for s in tracker.getJobInfo(job).stageIds}
+    found = {"bytes_read": 0, "rows_read": 0, "shuffle_bytes": 0, "tasks": 0, "stages": 0}
+    for stage in stages:
+        data = store.lastStageAttempt(stage)
+        done = data.numCompleteTasks()
+        found["bytes_read"] += data.inputBytes()
+        found["rows_read"] += data.inputRecords()
+        found["shuffle_bytes"] += data.shuffleWriteBytes()
+        found["tasks"] += done
+        found["stages"] += done > 0
+    return found

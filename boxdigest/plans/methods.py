@@ -491,6 +491,37 @@ def _box_overlap(spark, sf_dir):
     return boxes.select("query_id", F.col("box_no").cast("int").alias("box_no"), F.round(area(F.col("xlo"), F.col("ylo"), F.col("xhi"), F.col("yhi")), 12).alias("area"))
 
 
+@query("m_shape_descent")
+def _shape_descent(spark, sf_dir):
+    """Digests of a circle and of a rotated box through the pyramid, by both descents."""
+    tree, out = built(spark, sf_dir, "order"), None
+    for i, region in enumerate((regions.Region.circle(0.5, 0.4, 0.15), regions.Region.rotated(0.5, 0.4, 0.4, 0.1, 0.5))):
+        for kind in ("level", "budget"):
+            made, _ = digest.digest(descent.region_query(spark, region), tree, K, ALPHA, kind, "curve", region=region)
+            made = made.withColumns({"region": F.lit(i), "descent": F.lit(kind), "cnt": F.round("cnt", 6)})
+            out = made if out is None else out.unionByName(made)
+    return out
+
+
+@query("c_spark_io")
+def _spark_io(spark, sf_dir):
+    """What one aggregation of two columns reads and shuffles."""
+    found = measures.spark_io(spark.read.parquet(f"{sf_dir}/lineitem.parquet").groupBy("l_returnflag").agg(F.max("l_tax")))
+    return spark.createDataFrame([(found["rows_read"], found["bytes_read"] > 0, found["shuffle_bytes"] > 0)], "rows_read long, reads boolean, shuffles boolean")
+
+
+@query("c_cpu")
+def _cpu(spark, sf_dir):
+    """Whether grouping kernels take CPU time at all: greedy grouping of one window's items on the driver."""
+    import numpy as np
+
+    from boxdigest.greedy import greedy_grouping
+
+    pts = np.random.Generator(np.random.PCG64(1)).random((300, 2))
+    group, ms = measures.cpu_ms(lambda: greedy_grouping(pts, k=8, seeds=3))
+    return spark.createDataFrame([(len(set(group.tolist())), ms > 0)], "groups long, took boolean")
+
+
 # ---- baselines
 
 

@@ -52,7 +52,8 @@ def covered_share(rule: str = "node_area") -> Column:
         part = lambda over, lo, hi: F.when(F.col(hi) > F.col(lo), over / (F.col(hi) - F.col(lo))).otherwise(1.0)
         share = part(width, "xlo", "xhi") * part(height, "ylo", "yhi")
     elif rule == "query_area":
-        share = width * height / ((F.col("qxhi") - F.col("qxlo")) * (F.col("qyhi") - F.col("qylo")))
+        area = (F.col("qxhi") - F.col("qxlo")) * (F.col("qyhi") - F.col("qylo"))
+        share = F.when(area > 0, width * height / area).otherwise(0.0)
     else:
         raise ValueError(f"count rule must be one of {COUNT_RULES}")
     return F.when(inside(), F.lit(1.0)).otherwise(share)

@@ -218,6 +218,22 @@ def test_shape_columns(spark):
     assert box.select(regions.overlap_area(regions.Region.box(0.5, 0.5, 1, 1))(*c)).first()[0] == pytest.approx(0.02)
 
 
+@pytest.mark.parametrize("kind", ["level", "budget"])
+def test_regions_in_descents(spark, trees, points, kind):
+    for region in (regions.Region.circle(0.4, 0.4, 0.3), regions.Region.rotated(0.4, 0.4, 0.5, 0.2, 0.5), regions.Region.of_polygon([(0.1, 0.1), (0.9, 0.2), (0.4, 0.8)])):
+        exact = points.where(region.contains(F.col("x"), F.col("y"))).count()
+        batch = descent.region_query(spark, region)
+        fine = descent.DESCENTS[kind](trees["curve"], batch, 1000, 8.0, region=region).items.agg(F.sum("weight")).first()[0]
+        assert fine == exact
+        coarse = descent.DESCENTS[kind](trees["curve"], batch, 3, 4.0, region=region).items.agg(F.sum("weight")).first()[0]
+        assert abs(coarse - exact) < 0.3 * exact
+
+
+def test_spark_io(spark, sf_dir):
+    found = measures.spark_io(spark.read.parquet(f"{sf_dir}/orders.parquet").groupBy("o_orderstatus").count())
+    assert found["rows_read"] == 1500 and found["shuffle_bytes"] > 0 and found["stages"] >= 2
+
+
 def test_objects(spark, batch):
     df = spark.createDataFrame([(0.3, 0.3, 0.1, 0.2), (None, 0.0, 1.0, 1.0)], "a double, b double, c double, d double")
     boxes = objects.objects_to_items(df, *(F.col(n) for n in "abcd"))
