@@ -1,7 +1,8 @@
 """Early-stopping descents of a box pyramid, for a whole batch of queries at once.
 
 Both go level by level: the frontier (query, node to open) joins the next level's nodes,
-and what is emitted leaves the loop. The frontier's rows follow budget and queries, not
+and what is emitted leaves the loop. What a level finds is checkpointed once; frontier,
+items and trace are filters of it. The frontier's rows follow budget and queries, not
 the data; it is sent to the executors only up to a checked size.
 """
 
@@ -99,22 +100,28 @@ def level_descent(pyramid: Pyramid, queries: DataFrame, k: int, alpha: float = 8
         rows = frontier.count()
         if not rows and items:
             break
-        found = checkpointed(children(pyramid, frontier, rows, level, count_rule, region))
-        counts = found.groupBy("query_id").agg(F.count("*").alias("b"))
-        stops = counts.select("query_id", ((F.col("b") >= alpha * k) | F.lit(level == 0)).alias("stop"))
-        marked = found.join(F.broadcast(stops), "query_id")  # a row for each query
-        items.append(marked.where("stop").select(*_item_columns(level)))
+        found = children(pyramid, frontier, rows, level, count_rule, region)
+        if level:
+            # fewer than alpha * k nodes were opened for a query, so a window holds fan-outs of these at most
+            found = found.withColumn("stop", F.count("*").over(Window.partitionBy("query_id")) >= alpha * k)
+        found = checkpointed(found)
+        items.append((found.where("stop") if level else found).select(*_item_columns(level)))
         traces.append(_opened(frontier, found, level))
         if level == 0:
             break
-        frontier = checkpointed(marked.where(~F.col("stop")).select(*QUERY_COLUMNS, F.col("child").alias("node_id")))
-    return Descent(checkpointed(_union(items)), checkpointed(_union(traces)))
+        frontier = found.where(~F.col("stop")).select(*QUERY_COLUMNS, F.col("child").alias("node_id"))
+    return Descent(_union(items), _traced(traces))
 
 
 def _opened(frontier: DataFrame, found: DataFrame, level: int) -> DataFrame:
-    pages = frontier.groupBy("query_id").agg(F.count("*").alias("pages"))
-    boxes = found.groupBy("query_id").agg(F.count("*").alias("boxes"))
-    return pages.join(boxes, "query_id", "left").select("query_id", F.lit(level).alias("level"), "pages", F.coalesce("boxes", F.lit(0)).cast("long").alias("boxes"))
+    """Single events of a level: nodes opened and boxes found."""
+    at = F.lit(level).alias("level")
+    opened = frontier.select("query_id", at, F.lit(1).alias("pages"), F.lit(0).alias("boxes"))
+    return opened.unionByName(found.select("query_id", at, F.lit(0).alias("pages"), F.lit(1).alias("boxes")))
+
+
+def _traced(events: list[DataFrame]) -> DataFrame:
+    return _union(events).groupBy("query_id", "level").agg(F.sum("pages").alias("pages"), F.sum("boxes").alias("boxes"))
 
 
 def allocate_budget(children: DataFrame, by: list[str], n: str = "weight", area: str = "area", kappa: str = "kappa", dims: int = 2, column: str = "share") -> DataFrame:
@@ -144,20 +151,20 @@ def budget_descent(pyramid: Pyramid, queries: DataFrame, k: int, alpha: float =
         rows = frontier.count()
         if not rows and items:
             break
-        found = checkpointed(children(pyramid, frontier, rows, level, count_rule, region))
+        found = children(pyramid, frontier, rows, level, count_rule, region)
+        if level:
+            by = ["query_id", "parent"]
+            counted = found.withColumn("b", F.count("*").over(Window.partitionBy(*by))).withColumn(
+                "area", (F.col("xhi") - F.col("xlo")) * (F.col("yhi") - F.col("ylo"))
+            )
+            found = allocate_budget(counted, by).withColumn("emits", (F.col("b") >= F.col("kappa")) | (F.col("share") <= 1))
+        found = checkpointed(found)
+        items.append((found.where("emits") if level else found).select(*_item_columns(level)))
         traces.append(_opened(frontier, found, level))
         if level == 0:
-            items.append(found.select(*_item_columns(0)))
             break
-        by = ["query_id", "parent"]
-        counted = found.withColumn("b", F.count("*").over(Window.partitionBy(*by))).withColumn(
-            "area", (F.col("xhi") - F.col("xlo")) * (F.col("yhi") - F.col("ylo"))
-        )
-        split = allocate_budget(counted, by)
-        emitted = (F.col("b") >= F.col("kappa")) | (F.col("share") <= 1)
-        items.append(split.where(emitted).select(*_item_columns(level)))
-        frontier = checkpointed(split.where(~emitted).select(*QUERY_COLUMNS, F.col("child").alias("node_id"), F.col("share").alias("kappa")))
-    return Descent(checkpointed(_union(items)), checkpointed(_union(traces)))
+        frontier = found.where(~F.col("emits")).select(*QUERY_COLUMNS, F.col("child").alias("node_id"), F.col("share").alias("kappa"))
+    return Descent(_union(items), _traced(traces))
 
 
 def exact_range(pyramid: Pyramid, queries: DataFrame) -> Descent:
@@ -166,10 +173,11 @@ def exact_range(pyramid: Pyramid, queries: DataFrame) -> Descent:
     traces = []
     for level in range(pyramid.height, -1, -1):
         found = children(pyramid, frontier, frontier.count(), level, "node_area")
+        found = checkpointed(found) if level else found
         traces.append(_opened(frontier, found, level))
         if level:
-            frontier = checkpointed(found.select(*QUERY_COLUMNS, F.col("child").alias("node_id")))
-    return Descent(found.select(*_item_columns(0)), checkpointed(_union(traces)))
+            frontier = found.select(*QUERY_COLUMNS, F.col("child").alias("node_id"))
+    return Descent(found.select(*_item_columns(0)), _traced(traces))
 
 
 def region_query(spark: SparkSession, region: Region) -> DataFrame:
