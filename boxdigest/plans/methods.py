@@ -59,6 +59,19 @@ def _avg_loss(spark, sf_dir):
     return measures.avg_loss(grid_of(spark, sf_dir)).withColumn("avg_loss", F.round("avg_loss", 9))
 
 
+@query(
+    "c_audited_loss",
+    _GRID + "SELECT query_id, round(sum(extent), 6) AS audited_loss FROM (SELECT h.query_id, h.x, h.y, h.at, min(g.xhi - g.xlo + g.yhi - g.ylo) AS extent "
+    "FROM (SELECT query_id, x, y, row_number() OVER () AS at FROM held) h JOIN grid g ON g.query_id = h.query_id AND h.x BETWEEN g.xlo AND g.xhi AND h.y BETWEEN g.ylo AND g.yhi "
+    "GROUP BY ALL) GROUP BY query_id",
+)
+def _audited(spark, sf_dir):
+    """The loss of the points themselves, each in the smallest box that holds it."""
+    points = held(spark, sf_dir, "event").select("query_id", "x", "y")
+    found = measures.audited_loss(points, grid_of(spark, sf_dir))
+    return found.withColumn("audited_loss", F.round("audited_loss", 6))
+
+
 @query(
     "c_size",
     _GRID + "SELECT query_id, n * 8 AS exact_bytes, k * 20 AS digest_bytes, round(n * 8 / (k * 20), 6) AS reduction FROM "
@@ -114,12 +127,12 @@ def _line_sql(source: str, weight: str, k: int) -> str:
     return f"WITH RECURSIVE {_LINE.format(source=source, w=weight)}, {S.line_program('line', k)}, {_OWN} {_RUNS}"
 
 
-def _run_rows(points: DataFrame, k: int, method: str) -> DataFrame:
+def _run_rows(points: DataFrame, k: int, method: str, min_size: float = 0.0) -> DataFrame:
     """Runs of one line (x, weight), grouped inside one task: the line is collapsed to its distinct points before."""
 
     def kernel(rows):
         rows = rows.sort_values("x")
-        group, _ = line.line_grouping(rows["x"].to_numpy(), rows["weight"].to_numpy(), k, method)
+        group, _ = line.line_grouping(rows["x"].to_numpy(), rows["weight"].to_numpy(), k, method, min_size)
         out = rows.assign(run=(group + 1).astype("int32")).groupby("run").agg(lo=("x", "min"), hi=("x", "max"), points=("x", "size"), weight=("weight", "sum"))
         return out.reset_index()
 
@@ -144,6 +157,29 @@ def _line_weighted(spark, sf_dir):
     return _run_rows(line.collapse_ties(part.select(F.col("p_size").cast("double").alias("x"))), 6, "monotone")
 
 
+_LEAST = 50
+_BOUNDED = f"""WITH RECURSIVE {_LINE.format(source=_SIZES, w='weight')},
+dp AS (
+  SELECT 1 AS j, i, w * (p - (SELECT min(p) FROM line)) AS loss, CAST(1 AS BIGINT) AS start FROM line WHERE w >= {_LEAST}
+  UNION ALL
+  SELECT j, i, b.loss, b.start FROM (
+    SELECT d.j + 1 AS j, e.i AS i, min(struct_pack(loss := d.loss + (e.w - t.w) * (e.p - s.p), start := d.i + 1)) AS b
+    FROM dp d JOIN line t ON t.i = d.i JOIN line s ON s.i = d.i + 1 JOIN line e ON e.i > d.i AND e.w - t.w >= {_LEAST}
+    WHERE d.j < 8 GROUP BY d.j, e.i)),
+runs AS (
+  SELECT j, start AS first, i AS last FROM (SELECT * FROM dp WHERE i = (SELECT max(i) FROM line) ORDER BY loss, j LIMIT 1)
+  UNION ALL
+  SELECT d.j, d.start, d.i FROM runs r JOIN dp d ON d.j = r.j - 1 AND d.i = r.first - 1),
+{_OWN} {_RUNS}"""
+
+
+@query("m_line_min_size", _BOUNDED)
+def _line_min_size(spark, sf_dir):
+    """At most 8 runs of 50 objects at least."""
+    part = spark.read.parquet(f"{sf_dir}/part.parquet").where("p_size is not null")
+    return _run_rows(line.collapse_ties(part.select(F.col("p_size").cast("double").alias("x"))), 8, "quadratic", _LEAST)
+
+
 @query("m_line_ties", _SIZES)
 def _ties(spark, sf_dir):
     part = spark.read.parquet(f"{sf_dir}/part.parquet").where("p_size is not null")
@@ -349,19 +385,38 @@ def _predicted(spark, sf_dir):
 # ---- the four methods, and unindexed ones
 
 
-def _grouped_sql(descent_sql: str) -> str:
-    """Curve grouping of emitted items (more than k of them a query) after their descent's CTEs."""
+def _lines_sql(descent_sql: str) -> str:
+    """The curve lines of emitted items, after their descent's CTEs."""
     body = _base("event").replace("WITH ", "WITH RECURSIVE ", 1) + descent_sql
     return (
         f"{body},\nheavy AS (SELECT *, (xlo + xhi) / 2 AS x, (ylo + yhi) / 2 AS y FROM emitted WHERE weight > 0),\n{_renamed(curve.sql_hilbert('heavy', 16))},\n"
         "cells AS (SELECT query_id AS grp, key, min(xlo) AS xlo, min(ylo) AS ylo, max(xhi) AS xhi, max(yhi) AS yhi, sum(weight) AS m, bool_and(is_exact) AS e FROM ckeyed GROUP BY ALL),\n"
         "line AS (SELECT grp, row_number() OVER (PARTITION BY grp ORDER BY key) AS i, key AS p, sum(m) OVER (PARTITION BY grp ORDER BY key) AS w, xlo, ylo, xhi, yhi, m, e FROM cells),\n"
-        f"{S.line_program('line', K)}\n"
-        "SELECT l.grp AS query_id, CAST(r.j - 1 AS INTEGER) AS box_no, min(xlo) AS xlo, min(ylo) AS ylo, max(xhi) AS xhi, max(yhi) AS yhi, round(sum(m), 6) AS cnt, bool_and(e) AS is_exact "
-        "FROM runs r JOIN line l ON l.grp = r.grp AND l.i BETWEEN r.first AND r.last GROUP BY l.grp, r.j"
     )
 
 
+def _run_boxes(runs: str = "runs", extra: str = "") -> str:
+    return (
+        f"SELECT {extra} l.grp AS query_id, CAST(r.j - 1 AS INTEGER) AS box_no, min(xlo) AS xlo, min(ylo) AS ylo, max(xhi) AS xhi, max(yhi) AS yhi, round(sum(m), 6) AS cnt, bool_and(e) AS is_exact "
+        f"FROM {runs} r JOIN line l ON l.grp = r.grp AND l.i BETWEEN r.first AND r.last GROUP BY l.grp, r.j"
+    )
+
+
+def _grouped_sql(descent_sql: str) -> str:
+    """Curve grouping of emitted items (more than k of them a query) after their descent's CTEs."""
+    return f"{_lines_sql(descent_sql)}{S.line_program('line', K)}\n{_run_boxes()}"
+
+
+#: k of each step of the progressive digests.
+_STEPS = (10, 20, 40)
+
+
+def _progressive_sql() -> str:
+    found = ",\n".join(S.line_runs("line", k, f"runs{k}") for k in _STEPS[:-1])
+    parts = [_run_boxes("runs" if k == _STEPS[-1] else f"runs{k}", f"{step} AS step, {k} AS k,") for step, k in enumerate(_STEPS)]
+    return f"{_lines_sql(S.budget_descent(_STEPS[-1], ALPHA))}{S.line_program('line', _STEPS[-1])},\n{found}\n" + "\nUNION ALL ".join(parts)
+
+
 def _renamed(ctes: str) -> str:
     """The key CTEs under names of their own (the pyramid's CTEs have used the plain ones)."""
     import re
@@ -389,6 +444,24 @@ def _greedy_points(spark, sf_dir):
     return digest.digest_points(held(spark, sf_dir, "event").select("query_id", "x", "y"), K, "greedy", seeds=3)
 
 
+_CELL = 64
+
+
+@query(
+    "m_greedy_pair",
+    f"WITH RECURSIVE {S.held('event', WINDOWS)},\ncells AS (SELECT query_id, floor(x * {_CELL}) / {_CELL} AS gx, floor(y * {_CELL}) / {_CELL} AS gy, CAST(count(*) AS DOUBLE) AS w FROM held GROUP BY ALL),\n"
+    f"items AS (SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY gx, gy) AS no, gx AS x, gy AS y, w FROM cells),{S.greedy_pair('items')}\n"
+    "SELECT query_id, CAST(CASE WHEN list_contains(members, no) THEN 0 ELSE 1 END AS INTEGER) AS box_no, min(x) AS xlo, min(y) AS ylo, max(x) AS xhi, max(y) AS yhi, sum(w) AS cnt, TRUE AS is_exact "
+    "FROM items JOIN pair USING (query_id) GROUP BY 1, 2",
+)
+def _greedy_pair(spark, sf_dir):
+    """Greedy grouping of lattice cells into two, grown from the first cell."""
+    cell = lambda v: F.floor(F.col(v) * _CELL) / _CELL
+    cells = held(spark, sf_dir, "event").groupBy("query_id", cell("x").alias("xlo"), cell("y").alias("ylo")).agg(F.count("*").cast("double").alias("weight"))
+    items = cells.select("query_id", "xlo", "ylo", F.col("xlo").alias("xhi"), F.col("ylo").alias("yhi"), "weight")
+    return digest.group_items(items, 2, "greedy", seeds=1, seed_policy="first")
+
+
 @query("m_curve_box_cost")
 def _box_cost(spark, sf_dir):
     return digest.curve_grouping(held(spark, sf_dir, "event").select("query_id", "x", "y"), K, 8, cost="box")
@@ -400,12 +473,12 @@ def _capped(spark, sf_dir):
     return digest.digest_for_loss(items, 20.0, "curve", "binary")
 
 
-@query("m_progressive")
+@query("m_progressive", _progressive_sql())
 def _progressive(spark, sf_dir):
-    items = descent.budget_descent(built(spark, sf_dir, "event"), windows(spark), 40, ALPHA).items
+    items = descent.budget_descent(built(spark, sf_dir, "event"), windows(spark), _STEPS[-1], ALPHA).items
     out = None
-    for step, k, made in digest.progressive(items, 10, 2, 3, "curve"):
-        made = made.withColumn("step", F.lit(step)).withColumn("k", F.lit(k))
+    for step, k, made in digest.progressive(items, _STEPS[0], 2, len(_STEPS), "curve"):
+        made = made.withColumn("cnt", F.round("cnt", 6)).withColumn("step", F.lit(step)).withColumn("k", F.lit(k))
         out = made if out is None else out.unionByName(made)
     return out
 

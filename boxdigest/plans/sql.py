@@ -54,11 +54,39 @@ dp AS (
       JOIN {line} s ON s.grp = d.grp AND s.i = d.i + 1
       JOIN {line} e ON e.grp = d.grp AND e.i > d.i
     WHERE d.j < {k} AND d.i >= d.j GROUP BY d.grp, d.j, e.i)),
-runs AS (
+{line_runs(line, k)}"""
+
+
+def line_runs(line: str, k: int, name: str = "runs") -> str:
+    """The CTE of the best k runs, read back from dp."""
+    return f"""{name} AS (
   SELECT d.grp, d.j, d.start AS first, d.i AS last FROM dp d JOIN (SELECT grp, max(i) AS n FROM {line} GROUP BY grp) m
     ON m.grp = d.grp AND d.i = m.n AND d.j = least({k}, m.n)
   UNION ALL
-  SELECT d.grp, d.j, d.start, d.i FROM runs r JOIN dp d ON d.grp = r.grp AND d.j = r.j - 1 AND d.i = r.first - 1)"""
+  SELECT d.grp, d.j, d.start, d.i FROM {name} r JOIN dp d ON d.grp = r.grp AND d.j = r.j - 1 AND d.i = r.first - 1)"""
+
+
+def greedy_pair(items: str) -> str:
+    """CTEs grown and pair(query_id, members): one group grown from the first item (query_id, no, x, y, w), beside the rest."""
+    around = "(greatest(g.xh, c.x) - least(g.xl, c.x) + greatest(g.yh, c.y) - least(g.yl, c.y)) * (g.gw + c.w)"
+    rest = "coalesce(2 * sqrt((max(r.x) - min(r.x)) * (max(r.y) - min(r.y))) * sum(r.w), 0)"
+    group = "g.query_id, g.estimate, g.members, g.gw, g.xl, g.yl, g.xh, g.yh, c.no, c.x, c.y, c.w"
+    return f"""
+grown AS (
+  SELECT c.query_id, [c.no] AS members, c.w AS gw, c.x AS xl, c.y AS yl, c.x AS xh, c.y AS yh, {rest} AS estimate
+  FROM {items} c LEFT JOIN {items} r ON r.query_id = c.query_id AND r.no <> c.no WHERE c.no = 1 GROUP BY c.query_id, c.no, c.w, c.x, c.y
+  UNION ALL
+  SELECT query_id, b.members, b.gw, b.xl, b.yl, b.xh, b.yh, b.score FROM (
+    SELECT query_id, estimate, min(struct_pack(score := score, no := no, members := list_append(members, no), gw := gw + w,
+      xl := least(xl, x), yl := least(yl, y), xh := greatest(xh, x), yh := greatest(yh, y))) AS b
+    FROM (
+      SELECT {group}, {around} + {rest} AS score
+      FROM grown g JOIN {items} c ON c.query_id = g.query_id AND NOT list_contains(g.members, c.no)
+        LEFT JOIN {items} r ON r.query_id = g.query_id AND r.no <> c.no AND NOT list_contains(g.members, r.no)
+      GROUP BY {group}) t
+    GROUP BY query_id, estimate) u
+  WHERE b.score < estimate),
+pair AS (SELECT query_id, arg_max(members, len(members)) AS members FROM grown GROUP BY query_id)"""
 
 
 COLLAPSED = "items AS (SELECT x AS xlo, y AS ylo, x AS xhi, y AS yhi, x, y, CAST(count(*) AS DOUBLE) AS weight FROM pts GROUP BY x, y)"
