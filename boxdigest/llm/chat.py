@@ -24,6 +24,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 START, END, SEP, NL = "<|im_start|>", "<|im_end|>", "<|im_sep|>", "<|im_nl|>"
+#: Running sums go over chunks of so many turns.
+CHUNK = 512
 
 
 def escape(text: Column) -> Column:
@@ -42,20 +44,76 @@ def _role(escaped: Column) -> Column:
     return unescape(F.replace(escaped, F.lit(NL), F.lit("\n")))
 
 
+def _let(value: Column, body) -> Column:
+    """``body`` of a value that is computed once for the row, however often ``body`` names it."""
+    return F.element_at(F.transform(F.array(value), body), 1)
+
+
 def _messages(turns: Column) -> Column:
-    """Adjacent turns of one role merged: an array of (role, texts)."""
-    one = lambda t: F.struct(t["role"].alias("role"), F.array(t["text"]).alias("texts"))
-    empty = F.array().cast("array<struct<role:string,texts:array<string>>>")
-
-    def merge(done: Column, t: Column) -> Column:
-        last = F.element_at(done, -1)
-        longer = F.struct(last["role"].alias("role"), F.concat(last["texts"], F.array(t["text"])).alias("texts"))
-        joins = (F.size(done) > 0) & (F.try_element_at(done, F.lit(-1))["role"] == t["role"])
-        return F.when(joins, F.concat(F.slice(done, 1, F.size(done) - 1), F.array(longer))).otherwise(
-            F.concat(done, F.array(one(t)))
+    """Adjacent turns of one role merged: an array of (role, texts), escaped; linear in the turns."""
+
+    def merged(ts: Column, firsts: Column) -> Column:
+        ends = F.concat(F.slice(firsts, 2, F.size(firsts)), F.array(F.size(ts)))
+        texts = lambda a, b: F.transform(F.slice(ts, a + 1, b - a), lambda t: escape(t["text"]))
+        return F.zip_with(
+            firsts, ends, lambda a, b: F.struct(_escaped_role(F.get(ts, a)["role"]).alias("role"), texts(a, b).alias("texts"))
         )
 
-    return F.aggregate(turns, empty, merge)
+    def cut(ts: Column) -> Column:
+        roles = F.transform(ts, lambda t: t["role"])
+        before = F.concat(F.array(F.lit(None).cast("string")), F.slice(roles, 1, F.size(ts) - 1))
+        changed = F.zip_with(roles, before, lambda role, old: ~role.eqNullSafe(old))
+        firsts = F.filter(F.transform(changed, lambda new, i: F.when(new, i)), lambda i: i.isNotNull())
+        return _let(firsts, lambda f: merged(ts, f))
+
+    return _let(turns, cut)
+
+
+def _sums(values: Column, first: Column) -> Column:
+    """``first``, then the sum of it and each beginning of the values; for short arrays."""
+    return F.aggregate(values, F.array(first), lambda done, x: F.concat(done, F.array(F.element_at(done, -1) + x)))
+
+
+def _starts(lengths: Column) -> Column:
+    """The sum of what precedes each length; sums go over chunks first, so long arrays are not copied for each element."""
+
+    def placed(chunks: Column) -> Column:
+        totals = F.transform(chunks, lambda c: F.aggregate(c, F.lit(0).cast("long"), lambda s, x: s + x))
+        offsets = F.slice(_sums(totals, F.lit(0).cast("long")), 1, F.size(chunks))
+        return F.flatten(F.zip_with(chunks, offsets, lambda c, o: F.slice(_sums(c, o), 1, F.size(c))))
+
+    def cut(all_of: Column) -> Column:
+        at = F.sequence(F.lit(0), F.size(all_of) - 1, F.lit(CHUNK))
+        return _let(F.transform(at, lambda i: F.slice(all_of, i + 1, CHUNK)), placed)
+
+    return _let(lengths, cut)
+
+
+def _spans(messages: Column, loss_role: Column) -> Column:
+    """The place and length in bytes of each text under the loss mask."""
+    length = lambda text: F.octet_length(text).cast("long")
+
+    def pieces(m: Column) -> Column:
+        return F.transform(
+            m["texts"],
+            lambda text, i: F.struct(
+                F.when(i == 0, length(m["role"]) + len(START) + 1).otherwise(len(SEP)).alias("lead"),
+                length(text).alias("length"),
+                F.when(i == F.size(m["texts"]) - 1, len(END) + 1).otherwise(0).alias("tail"),
+                (m["role"] == loss_role).alias("loss"),
+            ),
+        )
+
+    def spans(ps: Column) -> Column:
+        starts = _starts(F.transform(ps, lambda p: p["lead"] + p["length"] + p["tail"]))
+        masked = F.zip_with(
+            ps, starts, lambda p, s: F.struct(p["loss"].alias("loss"), (s + p["lead"]).alias("start"), p["length"].alias("length"))
+        )
+        return F.transform(
+            F.filter(masked, lambda p: p["loss"]), lambda p: F.struct(p["start"].alias("start"), p["length"].alias("length"))
+        )
+
+    return _let(F.flatten(F.transform(messages, pieces)), spans)
 
 
 def format_conversations(
@@ -71,40 +129,16 @@ def format_conversations(
     narrow = turns.select(
         turns[conv_col].alias("conv_id"),
         turns[turn_col].alias("turn"),
-        _escaped_role(F.coalesce(turns[role_col], F.lit(""))).alias("role"),
-        escape(F.coalesce(turns[text_col], F.lit(""))).alias("text"),
+        F.coalesce(turns[role_col], F.lit("")).alias("role"),
+        F.coalesce(turns[text_col], F.lit("")).alias("text"),
     )
     collected = narrow.groupBy("conv_id").agg(F.sort_array(F.collect_list(F.struct("turn", "role", "text"))).alias("turns"))
     merged = collected.select("conv_id", _messages(F.col("turns")).alias("messages"))
     shown = lambda m: F.concat(F.lit(START), m["role"], F.lit("\n"), F.array_join(m["texts"], SEP), F.lit(END + "\n"))
-    length = lambda text: F.octet_length(text).cast("long")
-
-    def spans_of(done: Column, m: Column) -> Column:
-        head = done["at"] + len(START) + 1 + length(m["role"])
-        inner = F.aggregate(
-            m["texts"],
-            F.struct(head.alias("at"), F.array().cast("array<struct<start:bigint,length:bigint>>").alias("spans")),
-            lambda s, text: F.struct(
-                (s["at"] + length(text) + len(SEP)).alias("at"),
-                F.when(
-                    m["role"] == loss_role,
-                    F.concat(s["spans"], F.array(F.struct(s["at"].alias("start"), length(text).alias("length")))),
-                )
-                .otherwise(s["spans"])
-                .alias("spans"),
-            ),
-        )
-        return F.struct(
-            (inner["at"] - len(SEP) + len(END) + 1).alias("at"), F.concat(done["spans"], inner["spans"]).alias("spans")
-        )
-
-    begin = F.struct(
-        F.lit(0).cast("long").alias("at"), F.array().cast("array<struct<start:bigint,length:bigint>>").alias("spans")
-    )
     return merged.select(
         "conv_id",
         F.array_join(F.transform("messages", shown), "").alias("formatted"),
-        F.aggregate("messages", begin, spans_of, lambda s: s["spans"]).alias("loss_spans"),
+        _spans(F.col("messages"), _escaped_role(F.lit(loss_role))).alias("loss_spans"),
     )
 
 
@@ -121,12 +155,14 @@ def read_back(formatted: DataFrame) -> DataFrame:
             lambda t: F.struct(_role(head).alias("role"), unescape(t).alias("text")),
         )
 
-    raw = F.col("formatted").cast("binary")
-    cut = lambda s: unescape(F.substr(raw, (s["start"] + 1).cast("int"), s["length"].cast("int")).cast("string"))
+    def cut(raw: Column) -> Column:
+        piece = lambda s: F.substr(raw, (s["start"] + 1).cast("int"), s["length"].cast("int"))
+        return F.transform("loss_spans", lambda s: unescape(piece(s).cast("string")))
+
     return formatted.select(
         "conv_id",
         F.flatten(F.transform(parts, turns_of)).alias("turns"),
-        F.transform("loss_spans", cut).alias("loss_texts"),
+        _let(F.col("formatted").cast("binary"), cut).alias("loss_texts"),
         "formatted",
     )
 

@@ -231,6 +231,19 @@ def test_chat_of_odd_rows(spark):
     assert chat.format_conversations(df.limit(0)).collect() == []
 
 
+@pytest.mark.parametrize("turns", [chat.CHUNK - 1, chat.CHUNK, 2 * chat.CHUNK + 1])
+def test_chat_of_a_long_conversation(spark, turns):
+    roles = lambda i: "assistant" if i % 5 in (0, 1) or 700 < i < 900 else "user"
+    rows = [(1, i, roles(i), "é<|" * (i % 4) + str(i)) for i in range(turns)]
+    formatted = chat.format_conversations(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string"))
+    check_chat(rows, chat.conversation_digest(formatted).collect())
+
+
+def test_chat_ties_follow_the_texts_themselves(spark):
+    rows = [(1, 0, "user", "<|"), (1, 0, "user", "<a"), (1, 0, "user", "<\\")]
+    check_chat(rows, chat.conversation_digest(chat.format_conversations(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string"))).collect())
+
+
 # ---- language model
 
 
