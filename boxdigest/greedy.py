@@ -3,7 +3,7 @@
 The estimate is the loss of the group plus what the rest would lose if it were spread
 evenly over as many cubes as groups are left. All scores of a step come from one pass
 over arrays: the box of the rest without one item is known from the two outermost
-values of each side.
+items of each side, which are followed in sorted order.
 """
 
 from __future__ import annotations
@@ -13,14 +13,6 @@ import numpy as np
 MAX_ITEMS = 20_000
 
 
-def _without(values: np.ndarray) -> np.ndarray:
-    """For each value, the least of the others."""
-    if len(values) == 1:
-        return np.full(1, np.inf)
-    first, second = np.partition(values, 1)[:2]
-    return np.where(values == first, second, first)
-
-
 def rest_estimate(lo: np.ndarray, hi: np.ndarray, weight: np.ndarray, left: int) -> np.ndarray:
     """Loss expected of rests (boxes lo..hi, rows) of these weights over ``left`` groups."""
     d = lo.shape[1]
@@ -28,40 +20,92 @@ def rest_estimate(lo: np.ndarray, hi: np.ndarray, weight: np.ndarray, left: int)
     return d * np.power(volume / left, 1 / d) * weight
 
 
+class _Side:
+    """The two outermost values of one side of the rest's box, while items leave it."""
+
+    def __init__(self, values: np.ndarray, sign: float):
+        self.sign, self.values = sign, values
+        self.order = np.argsort(sign * values, kind="stable").tolist()
+        self.at = 0
+
+    def outermost(self, here: bytearray) -> tuple[int, float, float]:
+        """(an outermost item, its value, the value of the side without it)."""
+        order, n = self.order, len(self.order)
+        while not here[order[self.at]]:
+            self.at += 1
+        i = order[self.at]
+        second = self.at + 1
+        while second < n and not here[order[second]]:
+            second += 1
+        return i, self.values[i], self.values[order[second]] if second < n else self.sign * np.inf
+
+
 class _Growth:
-    """One attempt: a group grown from a seed, and the rest."""
+    """One attempt: a group grown from a seed, and the rest.
+
+    The box of the rest changes only with one of its outermost items, so all others share one estimate.
+    """
 
     def __init__(self, lo, hi, w, rest: np.ndarray, seed: int, left: int):
-        self.lo, self.hi, self.w, self.left = lo, hi, w, left
-        self.rest = rest[rest != seed]
+        self.left, self.rest = left, rest[rest != seed]
         self.members = [seed]
         self.glo, self.ghi, self.gw = lo[seed].copy(), hi[seed].copy(), w[seed]
-        self.estimate = (self.ghi - self.glo).sum() * self.gw + self._rest_now()
-
-    def _rest_now(self) -> float:
-        if not len(self.rest):
-            return 0.0
-        lo, hi = self.lo[self.rest].min(axis=0)[None], self.hi[self.rest].max(axis=0)[None]
-        return float(rest_estimate(lo, hi, self.w[self.rest].sum(), self.left)[0])
+        self.lo, self.hi = (np.ascontiguousarray(side[self.rest].T) for side in (lo, hi))
+        self.w = w[self.rest]
+        self.total = self.w.sum()
+        self.estimate = (self.ghi - self.glo).sum() * self.gw
+        if len(self.rest):
+            self.estimate += float(rest_estimate(self.lo.min(axis=1)[None], self.hi.max(axis=1)[None], self.total, left)[0])
+
+    def _estimates(self, sides: list[_Side], here: bytearray) -> tuple[float, list[int], np.ndarray]:
+        """(estimate for one unit of the rest's weight without any inner item, outermost items, the same without these)."""
+        d = len(self.lo)
+        found = [side.outermost(here) for side in sides]
+        box = np.array([value for _, value, _ in found])
+        items = list(dict.fromkeys(i for i, _, _ in found))
+        boxes = np.repeat(box[None], len(items) + 1, axis=0)
+        for row, item in enumerate(items, 1):
+            for c, (i, _, second) in enumerate(found):
+                if i == item:
+                    boxes[row, c] = second
+        unit = rest_estimate(boxes[:, :d], boxes[:, d:], 1.0, self.left)
+        return float(unit[0]), items, unit[1:]
 
     def grow(self) -> None:
-        while len(self.rest):
-            lo, hi, w = self.lo[self.rest], self.hi[self.rest], self.w[self.rest]
-            extent = (np.maximum(hi, self.ghi) - np.minimum(lo, self.glo)).sum(axis=1)
-            own = extent * (self.gw + w)
-            if len(self.rest) > 1:
-                rlo = np.stack([_without(c) for c in lo.T], axis=1)
-                rhi = -np.stack([_without(-c) for c in hi.T], axis=1)
-                own = own + rest_estimate(rlo, rhi, w.sum() - w, self.left)
+        n = len(self.rest)
+        if not n:
+            return
+        lo, hi, w, d = self.lo, self.hi, self.w, len(self.lo)
+        sides = [_Side(c, 1.0) for c in lo] + [_Side(c, -1.0) for c in hi]
+        here, gone, count = bytearray(b"\1") * n, np.zeros(n), n
+        own, part, low = np.empty(n), np.empty(n), np.empty(n)
+        while count:
+            own[:] = 0.0
+            for c in range(d):
+                np.maximum(hi[c], self.ghi[c], out=part)
+                part -= np.minimum(lo[c], self.glo[c], out=low)
+                own += part
+            own *= np.add(w, self.gw, out=part)
+            if count > 1:
+                unit, items, units = self._estimates(sides, here)
+                alone = own[items] + units * (self.total - w[items])
+                np.subtract(self.total, w, out=part)
+                part *= unit
+                own += part
+                own[items] = alone
+            own += gone
             at = int(np.argmin(own))
             if not own[at] < self.estimate:
-                return
+                break
             self.estimate = float(own[at])
-            item = self.rest[at]
-            self.members.append(int(item))
-            self.glo, self.ghi = np.minimum(self.glo, self.lo[item]), np.maximum(self.ghi, self.hi[item])
-            self.gw += self.w[item]
-            self.rest = np.delete(self.rest, at)
+            self.members.append(int(self.rest[at]))
+            np.minimum(self.glo, lo[:, at], out=self.glo)
+            np.maximum(self.ghi, hi[:, at], out=self.ghi)
+            self.gw += w[at]
+            self.total -= w[at]
+            here[at], gone[at] = 0, np.inf
+            count -= 1
+        self.rest = self.rest[np.frombuffer(here, np.uint8) == 1]
 
 
 def _seeds(policy: str, rest: np.ndarray, w: np.ndarray, count: int, key: tuple) -> np.ndarray:
