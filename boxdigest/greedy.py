@@ -10,7 +10,7 @@ from __future__ import annotations
 
 import numpy as np
 
-MAX_ITEMS = 20_000
+MAX_ITEMS = 100_000
 
 
 def rest_estimate(lo: np.ndarray, hi: np.ndarray, weight: np.ndarray, left: int) -> np.ndarray:
