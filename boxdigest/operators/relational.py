@@ -264,6 +264,18 @@ def _percentile(spark, sf_dir):
     )
 
 
+@query(
+    "o_agg_quantiles",
+    f"WITH {S.points('ship')}\nSELECT attr, round(quantile_cont(x, 0.1), 9) AS low, round(quantile_cont(x, 0.5), 9) AS middle, round(quantile_cont(x, 0.9), 9) AS high, count(DISTINCT x) AS n_distinct FROM pts GROUP BY attr",
+)
+def _quantiles(spark, sf_dir):
+    """The exact form of o_agg_percentile."""
+    exact = lambda share: F.round(F.percentile("x", F.lit(share)), 9)
+    return planes.load(spark, sf_dir, "ship").groupBy("attr").agg(
+        exact(0.1).alias("low"), exact(0.5).alias("middle"), exact(0.9).alias("high"), F.count_distinct("x").alias("n_distinct")
+    )
+
+
 @query(
     "o_agg_by_extreme",
     "SELECT c_mktsegment, arg_max(c_name, (c_acctbal, c_custkey)) AS richest, arg_min(c_name, (c_acctbal, c_custkey)) AS poorest, round(corr(c_acctbal, c_nationkey), 9) AS r, round(stddev_samp(c_acctbal), 6) AS sd FROM customer GROUP BY 1",

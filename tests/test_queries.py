@@ -12,7 +12,7 @@ import __spark_entry__ as entry
 from boxdigest import catalog
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-FEW = ["m_line_dp_weighted", "m_line_min_size", "m_greedy_pair", "c_audited_loss", "m_curve_grouping", "m_pyramid_nodes", "m_level_descent", "m_budget_descent", "b_kmeans_lloyd", "o_join_asof", "o_win_rank", "o_agg_rollup_levels", "s_tumbling", "s_late", "o_pyramid_source", "u_sql_surface", "m_attr_counts"]
+FEW = ["m_line_dp_weighted", "m_line_min_size", "m_greedy_pair", "c_audited_loss", "m_curve_grouping", "o_agg_quantiles", "m_pyramid_nodes", "m_level_descent", "m_budget_descent", "b_kmeans_lloyd", "o_join_asof", "o_win_rank", "o_agg_rollup_levels", "s_tumbling", "s_late", "o_pyramid_source", "u_sql_surface", "m_attr_counts"]
 
 
 @pytest.fixture(scope="module")
