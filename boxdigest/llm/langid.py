@@ -250,3 +250,17 @@ def identify(docs: DataFrame, per_language: int = SAMPLE_PER_LANGUAGE) -> DataFr
     return label_documents(docs, model).select(
         "doc_id", (fold(F.col("doc_id")) == 2).alias("held_out"), "lang_pred", "score", "spans"
     )
+
+
+def spoken(docs: DataFrame, least: float, *, per_language: int = SAMPLE_PER_LANGUAGE, text_col: str = "text") -> DataFrame:
+    """The rows of docs, with all columns, in which one language holds this share of the letters: each row by its own text."""
+    model = train(training_rows(docs, fold(docs["doc_id"]) != 2, per_language))
+    at = docs.columns.index(text_col)
+
+    def kept(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = WordTable(model)
+        for batch in (whole.slice(a, 256) for whole in batches for a in range(0, whole.num_rows, 256)):
+            found = table.label_all(batch.column(at).to_pylist())
+            yield batch.filter(pa.array([f[0] != UNDETERMINED and f[1] >= least for f in found], pa.bool_()))
+
+    return docs.mapInArrow(kept, docs.schema)

@@ -26,7 +26,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from boxdigest.llm.cells import by_cell, star_edges
@@ -123,8 +123,14 @@ class Signatures:
         return mixed((mixed(least).reshape(self.trees, self.length) * self.fold).sum(axis=1, dtype=np.uint64)).view(np.int64)
 
 
-def signatures(docs: DataFrame, made: Signatures, words: int, id_col: str, text_col: str) -> DataFrame:
-    """doc_id, n (shingles), f1, f2 and the prefix keys of every document."""
+def text_marks(text: Column) -> list[Column]:
+    """128 bits of a text: two hashes of different seeds."""
+    return [F.xxhash64(text), F.xxhash64(F.lit(1), text)]
+
+
+def signatures(docs: DataFrame, made: Signatures, words: int, id_col: str, text_col: str, marked: bool = False) -> DataFrame:
+    """doc_id, n (shingles), f1, f2 and the prefix keys of every document; if asked, also the text's marks t1, t2."""
+    marks = ["t1", "t2"] if marked else []
 
     def signed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -137,12 +143,13 @@ def signatures(docs: DataFrame, made: Signatures, words: int, id_col: str, text_
                 prints[i] = fingerprint(found)
                 keys.append(made.keys(found) if len(found) else None)
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(n), pa.array(prints[:, 0]), pa.array(prints[:, 1]), pa.array(keys, pa.list_(pa.int64()))],
-                ["doc_id", "n", "f1", "f2", "keys"],
+                [batch.column(0), pa.array(n), pa.array(prints[:, 0]), pa.array(prints[:, 1]), pa.array(keys, pa.list_(pa.int64())), *batch.columns[2:]],
+                ["doc_id", "n", "f1", "f2", "keys", *marks],
             )
 
-    source = docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].alias("text"))
-    return source.mapInArrow(signed, "doc_id long, n long, f1 long, f2 long, keys array<long>")
+    held = [mark.alias(m) for mark, m in zip(text_marks(docs[text_col]), marks)]
+    source = docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].alias("text"), *held)
+    return source.mapInArrow(signed, "doc_id long, n long, f1 long, f2 long, keys array<long>" + "".join(f", {m} long" for m in marks))
 
 
 def _sets(docs: DataFrame, wanted: DataFrame, words: int, id_col: str, text_col: str) -> DataFrame:
@@ -246,11 +253,17 @@ def jaccard_join(
     block: int = BLOCK,
     id_col: str = "doc_id",
     text_col: str = "text",
+    per_row: bool = False,
 ) -> DataFrame:
-    """One row per document: doc_id, n_shingles, class_id, n_links, kept (it is its class's document)."""
+    """One row per document: doc_id, n_shingles, class_id, n_links, kept (it is its class's document).
+
+    ``kept`` goes by ids. With ``per_row`` there are also the text's marks t1, t2 and ``stays``, which holds for one
+    id and text of each group (the smallest id, null ids last, then the least marks) and for wordless rows.
+    """
     made = Signatures(trees, prefix_length(threshold, recall, trees, depth))
-    signed = signatures(docs, made, words, id_col, text_col).withColumn("row_no", F.monotonically_increasing_id())
+    signed = signatures(docs, made, words, id_col, text_col, per_row).withColumn("row_no", F.monotonically_increasing_id())
     signed = checkpointed(signed)
+    place = F.struct(F.col("doc_id").isNull().alias("unnamed"), "doc_id", *(["t1", "t2"] if per_row else []))
     classes = checkpointed(
         signed.where("n > 0")
         .groupBy("f1", "f2")
@@ -260,6 +273,7 @@ def jaccard_join(
             F.count("*").alias("times"),
             F.first("n").alias("n"),
             F.first("keys").alias("keys"),
+            *([F.min(place).alias("first")] if per_row else []),
         )
     )
     entries = classes.select("cid", "n", F.posexplode("keys").alias("tree", "key"))
@@ -283,7 +297,7 @@ def jaccard_join(
             "tree", "key", "cid", "parts", F.pmod(F.xxhash64("cid", F.lit(2)), F.col("parts")).cast("int").alias("block")
         )
     )
-    found = checkpointed(members.select("cid").distinct().join(classes, "cid"))
+    found = checkpointed(members.select("cid").distinct().join(classes.drop("first"), "cid"))
     sets = checkpointed(_sets(docs, found, words, id_col, text_col).join(found, "cid").select("cid", "times", "n", "keys", "shingles"))
     cells = members.select(
         "tree", "key", "cid", "block", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("with")
@@ -292,15 +306,17 @@ def jaccard_join(
     verified = checkpointed(by_cell(filled, ["tree", "key", "i", "j"], _kernel(threshold), "cid long, other long, links long"))
     group = components(verified.where("cid <> other").select(F.col("cid").alias("u"), F.col("other").alias("v")))
     links = verified.groupBy("cid").agg(F.sum("links").alias("links"))
+    first = ["first"] if per_row else []
     placed = (
         classes.join(links, "cid", "left")
         .join(group.withColumnRenamed("node", "cid"), "cid", "left")
-        .select("f1", "f2", "doc_id", "times", F.coalesce("links", F.lit(0)).alias("links"), F.coalesce("component", "cid").alias("component"))
+        .select("f1", "f2", "doc_id", "times", F.coalesce("links", F.lit(0)).alias("links"), F.coalesce("component", "cid").alias("component"), *first)
     )
-    smallest = placed.groupBy("component").agg(F.min("doc_id").alias("class_id"))
-    known = placed.join(smallest, "component").select("f1", "f2", "class_id", (F.col("links") + F.col("times") - 1).alias("n_links"))
+    smallest = placed.groupBy("component").agg(F.min("doc_id").alias("class_id"), *(F.min(c).alias("chosen") for c in first))
+    chosen, marks = (["chosen"], ["t1", "t2"]) if per_row else ([], [])
+    known = placed.join(smallest, "component").select("f1", "f2", "class_id", (F.col("links") + F.col("times") - 1).alias("n_links"), *chosen)
     alone = F.col("n") == 0
-    joined = signed.select("doc_id", "n", "f1", "f2").join(known, ["f1", "f2"], "left")
+    joined = signed.select("doc_id", "n", "f1", "f2", *marks).join(known, ["f1", "f2"], "left")
     class_id = F.when(alone, F.col("doc_id")).otherwise(F.col("class_id"))
     return joined.select(
         "doc_id",
@@ -308,4 +324,6 @@ def jaccard_join(
         class_id.alias("class_id"),
         F.when(alone, F.lit(0)).otherwise(F.col("n_links")).cast("long").alias("n_links"),
         F.col("doc_id").eqNullSafe(class_id).alias("kept"),
+        *marks,
+        *([(alone | place.eqNullSafe(F.col("chosen"))).alias("stays")] if per_row else []),
     )

@@ -6,7 +6,10 @@ all but the last return the columns of documents.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from functools import reduce
+from operator import and_
+
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from boxdigest.llm import langid, lshforest, mixing, packing
@@ -15,33 +18,38 @@ from boxdigest.llm.queries import vocabulary
 
 #: A document stays if one language holds this share of its letters.
 LANGUAGE_SHARE = 0.5
-#: Up to so many ids (8 bytes each) are sent to all executors; beyond, they are joined.
+#: Up to so many marks (24 bytes each) are sent to all executors; beyond, they are joined.
 BROADCAST_IDS = 1_000_000
 
 
-def _without(docs: DataFrame, dropped: DataFrame) -> DataFrame:
-    """The rows of docs whose id is not among the dropped ids (doc_id)."""
-    dropped = checkpointed(dropped.select(F.col("doc_id").alias("__d")).distinct())
-    side = F.broadcast(dropped) if dropped.count() <= BROADCAST_IDS else dropped
-    return docs.join(side, docs["doc_id"].cast("long").eqNullSafe(side["__d"]), "left_anti")
+def _marks(docs: DataFrame) -> list[Column]:
+    """What a decision holds for: id and 128 bits of the text, so rows that share an id are told apart."""
+    return [docs["doc_id"].cast("long"), *lshforest.text_marks(docs["text"])]
+
+
+def _matched(docs: DataFrame, rows: DataFrame, how: str) -> DataFrame:
+    """The rows of docs whose id and text are (left_semi) or are not (left_anti) among rows (doc_id, t1, t2)."""
+    keys = ["__d", "__t1", "__t2"]
+    side = checkpointed(rows.select("doc_id", "t1", "t2").distinct().toDF(*keys))
+    side = F.broadcast(side) if side.count() <= BROADCAST_IDS else side
+    same = reduce(and_, (mark.eqNullSafe(side[key]) for mark, key in zip(_marks(docs), keys, strict=True)))
+    return docs.join(side, same, how)
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without a letter, and those in which no language holds half of the letters, go."""
-    found = langid.identify(docs)
-    return _without(docs, found.where((F.col("lang_pred") == langid.UNDETERMINED) | (F.col("score") < LANGUAGE_SHARE)))
+    return langid.spoken(docs, LANGUAGE_SHARE)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of exact and near copies stays: the one with the smallest id."""
-    found = checkpointed(lshforest.jaccard_join(docs))
-    left = _without(docs, found.where(~F.col("kept")))
-    repeated = found.where("kept").groupBy("doc_id").count().where("count > 1").select("doc_id")
+    found = checkpointed(lshforest.jaccard_join(docs, per_row=True))
+    left = _matched(docs, found.where(~F.col("stays")), "left_anti")
+    repeated = found.where("stays").groupBy("doc_id", "t1", "t2").count().where("count > 1")
     if repeated.isEmpty():
         return left
-    # rows that share an id: equal texts are one document
-    single = _without(left, repeated)
-    several = left.join(repeated.withColumnRenamed("doc_id", "__d"), left["doc_id"].cast("long").eqNullSafe(F.col("__d")), "left_semi")
+    # rows of equal id and text are one document
+    single, several = _matched(left, repeated, "left_anti"), _matched(left, repeated, "left_semi")
     return single.unionByName(several.dropDuplicates(["doc_id", "text"]))
 
 

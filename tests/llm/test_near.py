@@ -201,3 +201,19 @@ def test_repeated_rows_leave_one(spark, make_docs, sf_dir):
     text = "one text that is long enough to have many shingles in it"
     out = p.near_duplicates(spark, make_docs([(1, text), (1, text), (2, text), (3, "another one with other words entirely so")]), sf_dir)
     assert sorted(r.doc_id for r in out.collect()) == [1, 3]
+
+
+def test_rows_that_share_an_id_are_decided_one_by_one(spark, make_docs, sf_dir):
+    import corpus_pipeline as p
+
+    rng = np.random.default_rng(8)
+    english = "the and with this that which were from have been they their would there about".split()
+    a, b, c, d, e = (" ".join(rng.choice(english, 60)) for _ in range(5))
+    rows = [(5, a), (7, a + " more"), (5, b), (3, b + " more"), (None, c), (9, c + " more"), (None, d), (None, None), (None, e), (None, e + " more"), (None, e)]
+    docs = make_docs(rows + [(20, "12 34 ..."), (20, d + " the and with " + a)])
+    one = p.language(spark, docs, sf_dir)
+    assert collections.Counter((r.doc_id, r.text) for r in one.collect()) == collections.Counter(rows[:7] + rows[8:] + [(20, d + " the and with " + a)])
+    two = [(r.doc_id, r.text) for r in p.near_duplicates(spark, one, sf_dir).collect()]
+    left = [t for t in two if t not in ((None, e), (None, e + " more"))]
+    assert sorted(left, key=str) == sorted([(5, a), (3, b + " more"), (9, c + " more"), (None, d), (20, d + " the and with " + a)], key=str)
+    assert len(two) == len(left) + 1
