@@ -283,3 +283,37 @@ def test_lm_query_scores_every_document(spark, sf_dir):
     rows = op9(spark, sf_dir).collect()
     assert len(rows) == spark.read.parquet(f"{sf_dir}/documents.parquet").count()
     assert all(r.logprob <= 0 for r in rows)
+
+
+@pytest.mark.parametrize("held", [1 << 19, 40, 0])
+def test_words_of_a_class_are_scored_by_their_counts(make_docs, monkeypatch, held):
+    monkeypatch.setattr(lm, "HELD_WORDS", held)
+    rows = [(i, " ".join(f"w{(i * 37 + j * j) % (50 + 9 * i)}" for j in range(80))) for i in range(60)] + [(None, "w1 w2 once"), (None, "w590 w590 " * 9)]
+    docs = make_docs(rows)
+    counts = collections.Counter(w for _, t in rows for w in t.split())
+    assert len(counts) > 2 * lm.FREQUENT
+    classes, network = lm.fit(docs)
+    which = {w: int(classes.of(lm.word_hashes(w))[0]) for w in counts}
+    total = collections.Counter()
+    for w, n in counts.items():
+        total[which[w]] += n
+    _, prior = lm.fit_classes(docs)
+    assert all(abs(prior[c] - prior[which["w1"]] - np.log((total[c] + 1) / (total[which["w1"]] + 1))) < 1e-9 for c in total)
+    unseen = "neverseen"
+    got = lm.score(make_docs(rows + [(99, unseen)]), classes, network).collect()
+    want = []
+    for key, text in rows + [(99, unseen)]:
+        line, place, _ = lm.windows([text], classes)
+        own = [classes.of(lm.word_hashes(w))[0] for w in text.split()]
+        share = [0.0 if c < len(classes.sorted) else np.log(counts.get(w, 1) / (total[c] + 1)) for w, c in zip(text.split(), own)]
+        want.append((key, len(own), round(float(network.log_probabilities(line, place).sum() + sum(share)), 3)))
+    assert collections.Counter((r.doc_id, r.n_tokens) for r in got) == collections.Counter(w[:2] for w in want)
+    assert np.allclose(sorted(r.logprob for r in got), sorted(w[2] for w in want), atol=2e-3)
+
+
+def test_training_reads_every_window_once(monkeypatch):
+    network, seen = lm.Network(4), []
+    monkeypatch.setattr(network, "step", lambda line, place, rate: seen.extend(place.tolist()))
+    place = np.arange(2, 2 + 3 * lm.BATCH // 2)
+    assert network.sweep(np.zeros(len(place) + 4, np.int64), place, np.random.default_rng(0), 0.1) == len(place)
+    assert sorted(seen) == place.tolist() and lm.TRAIN_SHARE == 1
