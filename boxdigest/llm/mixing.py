@@ -194,3 +194,35 @@ def mixed(docs: DataFrame, *, id_col: str = "doc_id", source_col: str = "source"
         .withColumn("__k", F.explode(F.array_repeat(F.lit(1), copies.cast("int"))))
         .select(*(docs[c] for c in docs.columns))
     )
+
+
+def mixed_stream(docs: DataFrame, *, block_tokens: int = BLOCK_TOKENS, id_col: str = "doc_id", source_col: str = "source", text_col: str = "text", **limits) -> DataFrame:
+    """The rows of docs, with all columns, in the order of :func:`stream`: partitions hold whole blocks, in order of slots.
+
+    Rows of equal ids, sources and lengths are told apart by their texts. Texts are shuffled twice: to their places and
+    to their blocks.
+    """
+    placed, sources = plan(docs, id_col=id_col, source_col=source_col, text_col=text_col, **limits)
+    total = sources.agg(F.sum("quota")).first()[0] or 0
+    blocks = max(1, -int(-total // block_tokens))
+    keys = ["__m_none", "__m_id", "__m_source", "__m_tokens"]
+    named = [F.col("doc_id").isNull(), F.coalesce("doc_id", F.lit(0)), F.col("source"), F.col("tokens")]
+    known = _with_sources(placed, sources).withColumn("copies", F.col("full") + F.when(F.col("v") <= F.col("until"), 1).otherwise(0))
+    places = known.where("copies > 0").select(
+        *(c.alias(k) for c, k in zip(named, keys, strict=True)),
+        *(F.col(c).alias(f"__m_{c}") for c in ("at", "n", "quota")),
+        F.col("copies").cast("long").alias("__m_copies"),
+    )
+    own = docs[id_col].cast("long")
+    whole = [own.isNull(), F.coalesce(own, F.lit(0)), source_name(docs[source_col]), tokens_of(docs[text_col])]
+    rows = docs.select(*(docs[c] for c in docs.columns), *(c.alias(k) for c, k in zip(whole, keys, strict=True)))
+    text = rows[text_col]
+    numbered = rows.withColumn("__m_i", F.row_number().over(Window.partitionBy(*keys).orderBy(F.xxhash64(text), F.xxhash64(F.lit(1), text))) - 1)
+    copied = numbered.join(places, keys).withColumn("__m_epoch", F.explode(F.sequence(F.lit(0).cast("long"), F.col("__m_copies") - 1)))
+    place = F.col("__m_epoch") * F.col("__m_n") + F.col("__m_at") + F.col("__m_i") * F.col("__m_tokens")
+    block = F.least(F.floor(place / F.col("__m_quota") * blocks), F.lit(blocks - 1))
+    parts = min(blocks, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    doc_id = F.when(~F.col("__m_none"), F.col("__m_id"))
+    slot = [F.xxhash64(doc_id, "__m_epoch", F.col("__m_i").cast("long")), doc_id, "__m_epoch", "__m_i", "__m_tokens", "__m_source"]
+    dealt = copied.withColumn("__m_block", block.cast("long")).repartitionById(parts, F.floor(F.col("__m_block") * parts / blocks).cast("int"))
+    return dealt.sortWithinPartitions("__m_block", *slot).select(*(dealt[c] for c in docs.columns))

@@ -54,8 +54,8 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rows as often as the mixture of sources takes them; every row at least once."""
-    return mixing.mixed(docs)
+    """Rows as often as the mixture of sources takes them, every row at least once, in permuted blocks of all sources."""
+    return mixing.mixed_stream(docs)
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -1,6 +1,7 @@
 """Sharding, mixing and packing."""
 
 import collections
+import re
 import math
 import zlib
 
@@ -179,3 +180,24 @@ def test_budget_takes_beginnings(make_docs):
     rows = [(i, "one two three", "en", "a") for i in range(400)]
     out = mixing.stream(make_docs(rows), budget=800.0, max_repeat=2.0).collect()
     assert sum(r.tokens for r in out) == 800
+
+
+def test_mixed_rows_follow_the_stream(make_docs, odd_rows):
+    rows = [(i if i % 5 else None, f"w{i} " * (1 + i % 7), "en", "abc"[min(2, i * 4 // 400)]) for i in range(400)] + odd_rows
+    docs = make_docs(rows, clash=True)
+    stream = sorted(mixing.stream(docs, block_tokens=400).collect(), key=lambda r: (r.block, r.slot))
+    mixed = mixing.mixed_stream(docs, block_tokens=400)
+    got = mixed.collect()
+    assert mixed.columns == docs.columns and len({r.block for r in stream}) > 3
+    assert [(r.doc_id, r.source) for r in got] == [(r.doc_id, r.source) for r in stream]
+    count = lambda df: collections.Counter((r.doc_id, r.text, r.source) for r in df)
+    assert set(count(got)) == set(count(docs.collect()))
+    assert mixing.mixed_stream(make_docs([])).collect() == []
+
+
+def test_pipeline_mixes_the_order(spark, make_docs, sf_dir):
+    import corpus_pipeline as p
+
+    docs = make_docs([(i, f"w{i} x y z", "en", "ab"[i >= 300]) for i in range(400)])
+    sources = [r.source for r in p.mixture(spark, docs, sf_dir).collect()]
+    assert max(len(run) for run in re.findall("a+|b+", "".join(sources))) < 60
