@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import math
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -128,32 +129,47 @@ def _tiled(df: DataFrame, cap: int, column: str, tie: str | None = None) -> Data
     return slabbed.withColumn(column, F.col("__s") * slabs + F.floor(inside / cap)).drop("__r", "__s")
 
 
-def append_points(pyramid: Pyramid, points: DataFrame, order: int = ORDER, leaf_order: int = 8) -> Pyramid:
-    """A ``prefix`` pyramid with more points: new leaves are merged and counts added along their paths."""
+def append_points(pyramid: Pyramid, points: DataFrame, order: int = ORDER, leaf_order: int = 8, fanout: int = FANOUT) -> Pyramid:
+    """A ``prefix`` pyramid with more points: new leaves are merged and counts added along their paths.
+
+    Paths follow from ids alone, so new points may lie where there is no node yet, or need more levels.
+    """
     if pyramid.packing != "prefix":
         raise ValueError("only prefix pyramids are appended to in place; rebuild the others")
-    more = build_pyramid(points, packing="prefix", order=order, leaf_order=leaf_order)
-    if more.height > pyramid.height:
-        raise ValueError("the new points need more levels")
-    by = ["level", "node_id", "parent_id"]
-    new = more.nodes
-    for level in range(more.height, pyramid.height):  # the top of a small delta is carried up by id
-        up = new.where(F.col("level") == level)
-        ids = pyramid.nodes.where(F.col("level") == level).select("node_id", F.col("parent_id").alias("p"))
-        new = new.where(F.col("level") != level).unionByName(up.join(ids, "node_id").withColumn("parent_id", F.col("p")).drop("p"))
-        new = new.unionByName(up.join(ids, "node_id").select(F.lit(level + 1).alias("level"), F.col("p").alias("node_id"), F.lit(None).cast("long").alias("parent_id"), "xlo", "ylo", "xhi", "yhi", "n", "child_count"))
-    both = pyramid.nodes.unionByName(new)
-    merged = both.groupBy(*by).agg(
+    corners, columns = ["xlo", "ylo", "xhi", "yhi"], ["level", "node_id", "parent_id", "xlo", "ylo", "xhi", "yhi", "n", "child_count"]
+    bits = max(1, round(math.log2(fanout) / 2))
+    above = F.shiftright("node_id", 2 * bits)
+    if not pyramid.nodes.where(F.col("parent_id") != above).isEmpty():
+        raise ValueError("the pyramid was built with another fan-out")
+    more = build_pyramid(points, fanout=fanout, packing="prefix", order=order, leaf_order=leaf_order)
+    tops = [p for p in (pyramid, more) if not p.nodes.isEmpty()]
+    if len(tops) < 2:
+        return tops[0] if tops else pyramid
+    height = max(p.height for p in tops)
+    heads = [p.level(p.height).select("node_id").first().node_id for p in tops]  # a root each
+    shifts = [2 * bits * (height - p.height) for p in tops]
+    while heads[0] >> shifts[0] != heads[1] >> shifts[1]:  # one root above both
+        height, shifts = height + 1, [s + 2 * bits for s in shifts]
+
+    def carried(one: Pyramid) -> DataFrame:
+        """The nodes of a pyramid up to the common height, each with the parent its prefix tells."""
+        nodes, top = one.nodes.select(columns), one.level(one.height)
+        for level in range(one.height + 1, height + 1):
+            top = top.select(F.lit(level).alias("level"), above.alias("node_id"), F.lit(None).cast("long").alias("parent_id"), *corners, "n", F.lit(1).alias("child_count"))
+            nodes = nodes.unionByName(top)
+        return nodes.withColumn("parent_id", F.when(F.col("level") < height, above))
+
+    merged = reduce(DataFrame.unionByName, map(carried, tops)).groupBy("level", "node_id", "parent_id").agg(
         F.min("xlo").alias("xlo"), F.min("ylo").alias("ylo"), F.max("xhi").alias("xhi"), F.max("yhi").alias("yhi"), F.sum("n").alias("n"), F.max("child_count").alias("child_count")
     )
-    kids = merged.groupBy((F.col("level") + 1).alias("level"), F.col("parent_id").alias("node_id")).count()
+    kids = merged.where(F.col("level") < height).groupBy((F.col("level") + 1).alias("level"), F.col("parent_id").alias("node_id")).count()
     items = collapse_points(pyramid.items.drop("leaf_id").unionByName(more.items.drop("leaf_id")))
     placed = with_hilbert(_centred(items), order).withColumn("leaf_id", F.shiftright("key", 2 * (order - leaf_order)))
     placed = checkpointed(placed.select("leaf_id", "xlo", "ylo", "xhi", "yhi", "weight"))
     leaf = placed.groupBy(F.col("leaf_id").alias("node_id")).count().withColumn("level", F.lit(0)).select("level", "node_id", "count")
     counts = kids.unionByName(leaf)
     nodes = merged.join(counts, ["level", "node_id"], "left").withColumn("child_count", F.coalesce(F.col("count").cast("int"), "child_count")).drop("count")
-    return Pyramid(checkpointed(nodes.select(pyramid.nodes.columns)), placed, pyramid.height, "prefix")
+    return Pyramid(checkpointed(nodes.select(pyramid.nodes.columns)), placed, height, "prefix")
 
 
 def attribute_counts(pyramid: Pyramid, points: DataFrame, attr: str = "attr", max_values: int = 1000) -> DataFrame:

@@ -268,3 +268,19 @@ def test_observed_counts(spark):
     df.observe(seen, F.count_if(F.col("x").isNull()).alias("unusable")).collect()
     assert seen.get["unusable"] == 1
     assert planes.observed(df).count() == 2
+
+
+def test_append_reaches_empty_regions_and_more_levels(spark):
+    few = [(0.99, 0.98), (0.9901, 0.9801)]
+    many = [(0.001 + 0.24 * (i % 20) / 20, 0.001 + 0.24 * (i // 20) / 20) for i in range(400)]
+    frame = lambda rows: spark.createDataFrame(rows, "x double, y double")
+    columns = ["level", "node_id", "parent_id", "xlo", "ylo", "xhi", "yhi", "n", "child_count"]
+    rows = lambda p: sorted(map(tuple, p.nodes.select(columns).collect()), key=str)
+    whole = pyramid.build_pyramid(frame(few + many), packing="prefix")
+    for old, new in ((many, few), (few, many)):
+        grown = pyramid.append_points(pyramid.build_pyramid(frame(old), packing="prefix"), frame(new))
+        assert grown.height == whole.height and rows(grown) == rows(whole)
+        found = descent.exact_range(grown, regions.queries(spark, [(0.98, 0.97, 1.0, 1.0)])).items
+        assert found.agg(F.sum("weight")).first()[0] == 2
+    with pytest.raises(ValueError, match="fan-out"):
+        pyramid.append_points(pyramid.build_pyramid(frame(many), fanout=4, packing="prefix"), frame(few))
