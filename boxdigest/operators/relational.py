@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
-
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -11,20 +9,13 @@ from boxdigest import planes
 from boxdigest.operators.registry import query
 from boxdigest.plans import sql as S
 from boxdigest.plans.methods import WINDOWS, windows
+from boxdigest.session import shared_folder
 
 
 def t(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_folder(spark: SparkSession) -> str:
-    """A fresh folder that driver and executors share: in the checkpoint folder, else (tests) a temporary one."""
-    import uuid
-
-    root = spark.sparkContext.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="boxdigest-")
-    return f"{root.rstrip('/')}/{uuid.uuid4().hex}"
-
-
 # ---- scans and round trips
 
 

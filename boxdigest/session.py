@@ -3,13 +3,38 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 
 
-def checkpointed(df: DataFrame) -> DataFrame:
-    """A reliable checkpoint in the session's ``spark.checkpoint.dir``; sessions without one get a folder (tests)."""
-    context = df.sparkSession.sparkContext
+def shared_root(spark: SparkSession) -> str:
+    """The folder that driver and executors share, ``spark.checkpoint.dir``.
+
+    Only a session on one machine (tests) may lack it and gets a folder of its own; on a cluster that is an error.
+    """
+    context = spark.sparkContext
+    root = context.getConf().get("spark.checkpoint.dir") or context.getCheckpointDir()
+    if root is None:
+        if not (context.master == "local" or context.master.startswith("local[")):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
+        root = tempfile.mkdtemp(prefix="boxdigest-checkpoint-")
+    return root
+
+
+def prepared(spark: SparkSession) -> None:
+    """Sees to a checkpoint folder."""
+    context = spark.sparkContext
     if context.getCheckpointDir() is None:
-        context.setCheckpointDir(context.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="boxdigest-checkpoint-"))
+        context.setCheckpointDir(shared_root(spark))
+
+
+def shared_folder(spark: SparkSession) -> str:
+    """A fresh folder that driver and executors share."""
+    return f"{shared_root(spark).rstrip('/')}/{uuid.uuid4().hex}"
+
+
+def checkpointed(df: DataFrame) -> DataFrame:
+    """A reliable checkpoint in the session's shared folder."""
+    prepared(df.sparkSession)
     return df.checkpoint(eager=True)
