@@ -12,6 +12,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from boxdigest.llm.common import tidy
+
 
 def by_cell(
     rows: DataFrame, keys: list[str], kernel: Callable[[tuple, pa.Table], dict[str, np.ndarray] | None], schema: str
@@ -49,7 +51,7 @@ def by_cell(
                 held.append(batch.slice(a, b - a))
         yield from done()
 
-    return rows.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(streamed, schema)
+    return rows.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(tidy(streamed), schema)
 
 
 def star_edges(linked: np.ndarray, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:

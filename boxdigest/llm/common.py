@@ -2,11 +2,17 @@
 
 from __future__ import annotations
 
-import tempfile
+import contextlib
+import ctypes
+import gc
+from collections.abc import Callable, Iterator
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from boxdigest.session import prepared
+
 #: A word: a maximal run of digits, ASCII letters (lower-cased before) and non-ASCII characters.
 WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 NOT_WORD = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
@@ -18,19 +24,26 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def checkpointed(df: DataFrame) -> DataFrame:
-    """A reliable checkpoint: later steps see fixed rows even if executors are lost.
-
-    The folder is the session's ``spark.checkpoint.dir``; only a session without
-    one (tests) gets a folder of its own.
-    """
-    context = df.sparkSession.sparkContext
-    if context.getCheckpointDir() is None:
-        context.setCheckpointDir(
-            context.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="boxdigest-checkpoint-")
-        )
+    """A reliable checkpoint: later steps see fixed rows even if executors are lost."""
+    prepared(df.sparkSession)
     return df.checkpoint(eager=True)
 
 
+def tidy(kernel: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """A kernel of ``mapInArrow`` that hands its memory back at its end: workers are used again for many tasks."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from kernel(batches)
+        finally:
+            gc.collect()
+            pa.default_memory_pool().release_unused()
+            with contextlib.suppress(OSError, AttributeError):  # not every platform has it
+                ctypes.CDLL(None).malloc_trim(0)
+
+    return run
+
+
 def ascii_lower(text: Column) -> Column:
     """Lower-cases A-Z only, so that every engine agrees on the result."""
     return F.translate(text, UPPER, UPPER.lower())
