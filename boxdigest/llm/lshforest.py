@@ -2,18 +2,24 @@
 
 * A text is a set of five-word shingles (64-bit hashes; a shorter text with words is
   one shingle). Texts with equal sets form a class, counted before anything else.
-* Each class has ``trees`` signatures of min-hashes. A tree is the sorted trie of one
-  signature; two classes are candidates when they share a prefix in some tree. The
-  prefix is shortened, from the whole signature on, until the chance to miss a pair
-  at the threshold is within ``1 - recall``.
-* Buckets with the same members in several trees are checked once. Large buckets are
-  dealt to pairs of blocks, so no task holds a whole bucket.
+* Each class has ``trees`` signatures of ``depth`` min-hashes, 16 bits of each, so that a
+  signature's number order is the order of a trie. Each tree is sorted as a whole; the
+  prefix that a class shares with its neighbours is the longest it shares with any class.
+* A class's prefix is shortened, from the whole signature on, until the chance to miss its
+  least similar partner is within ``1 - recall``. How similar that partner is at least
+  follows from the threshold and the class's own size (three shingles have no other
+  partner than themselves, seven need 6/7). A class that shares less in a tree has
+  no candidates there; a pair needs the longer of the two prefixes.
+* Subtries with the same members in several trees are checked once. Large ones are
+  dealt to pairs of blocks, so no task holds a whole subtrie.
 * A kernel computes exact similarities of a block pair as products of incidence
   matrices. A pair counts only in the first tree that holds it, so links are counted
   without listing pairs: a kernel returns a number of links for each class and at
   most one edge for each, both linear in the block.
 
-Texts are read again for candidates only; no sets are kept of the rest.
+Texts are read again for candidates only; no sets are kept of the rest. In the sorted
+forest, a partition's first and last class may have their neighbours elsewhere; these are
+kept whatever they share, and single members of a subtrie are dropped when it is counted.
 
 Defined results: null, empty and wordless texts link with nothing; repeated rows and
 equal texts are links of each other; the class id is the smallest doc_id of all
@@ -22,6 +28,7 @@ documents reachable by links; an empty table gives no rows; extra columns are le
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -30,14 +37,18 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from boxdigest.llm.cells import by_cell, star_edges
-from boxdigest.llm.common import checkpointed
-from boxdigest.llm.components import components
+from boxdigest.llm.common import checkpointed, tidy
+from boxdigest.llm.components import components, heavy_keys, joined_evenly
 
 WORDS, THRESHOLD = 5, 0.8
 TREES, DEPTH, RECALL = 24, 8, 0.99999
-BLOCK, BLOCK_SHINGLES = 1024, 2_000_000
+BLOCK, BLOCK_SHINGLES = 384, 2_000_000
 #: Up to so many candidate ids (8 bytes each) are sent to all executors to pick texts; beyond, they are joined.
-BROADCAST_IDS = 1_000_000
+BROADCAST_IDS = 200_000
+#: Bits of a min-hash in a signature, and how many of them one number of the signature holds.
+HASH_BITS, HALF = 16, 4
+#: Classes of more shingles are taken to have partners right at the threshold.
+SMALL_SETS = 256
 
 _M1, _M2 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 _LOWER = np.arange(256, dtype=np.uint64)
@@ -105,22 +116,83 @@ def prefix_length(threshold: float, recall: float, trees: int, depth: int) -> in
     raise ValueError("more trees are needed for this recall")
 
 
+def least_similarity(n: int, threshold: float) -> float | None:
+    """The least similarity, the threshold or more, that a set of n elements can have to another set; None if there is none."""
+    found = []
+    for m in range(math.ceil(threshold * n - 1e-9), math.floor(n / threshold + 1e-9) + 1):
+        common = math.ceil(threshold * (n + m) / (1 + threshold) - 1e-9)
+        if common <= min(n, m) and not n == m == common:
+            found.append(common / (n + m - common))
+    return min(found, default=None)
+
+
+def prefix_needs(threshold: float, recall: float, trees: int, depth: int) -> np.ndarray:
+    """For 0, 1, ... shingles the prefix that must be shared; depth + 1 for sets without any partner. The last stands for more."""
+    needs = [depth + 1]
+    for n in range(1, SMALL_SETS):
+        least = least_similarity(n, threshold)
+        needs.append(depth + 1 if least is None else prefix_length(least, recall, trees, depth))
+    return np.array([*needs, prefix_length(threshold, recall, trees, depth)], np.int8)
+
+
 class Signatures:
-    """Prefix keys of sets: for each tree a hash of its first ``length`` min-hashes."""
+    """Signatures of sets: two numbers a tree, of HALF min-hashes each (16 bits of a hash)."""
 
-    def __init__(self, trees: int, length: int, seed: int = 7):
+    def __init__(self, trees: int, depth: int, seed: int = 7):
+        if not 0 < depth <= 2 * HALF:
+            raise ValueError(f"a signature holds {2 * HALF} min-hashes at most")
         rng = np.random.Generator(np.random.PCG64(seed))
-        self.trees, self.length = trees, length
-        self.a = rng.integers(0, 1 << 63, trees * length, np.uint64) * np.uint64(2) + np.uint64(1)
-        self.b = rng.integers(0, 1 << 63, trees * length, np.uint64)
-        self.fold = _powers(0xD1342543DE82EF95, length)
+        self.trees = trees
+        self.a = rng.integers(0, 1 << 31, trees * 2 * HALF, np.uint32) * np.uint32(2) + np.uint32(1)
+        self.b = rng.integers(0, 1 << 32, trees * 2 * HALF, np.uint32)
 
     def keys(self, found: np.ndarray) -> np.ndarray:
-        least = np.full(len(self.a), np.iinfo(np.uint64).max)
-        for start in range(0, len(found), 2048):
-            some = found[start : start + 2048]
-            np.minimum(least, (self.a[:, None] * some + self.b[:, None]).min(axis=1), out=least)
-        return mixed((mixed(least).reshape(self.trees, self.length) * self.fold).sum(axis=1, dtype=np.uint64)).view(np.int64)
+        """The first numbers of all trees, then the second ones."""
+        low = (found >> np.uint64(32)).astype(np.uint32)
+        least = np.full(len(self.a), np.iinfo(np.uint32).max)
+        for start in range(0, len(low), 1024):
+            tried = self.a[:, None] * low[start : start + 1024]
+            tried += self.b[:, None]
+            np.minimum(least, tried.min(axis=1), out=least)
+        parts = (mixed(least.astype(np.uint64)) >> np.uint64(64 - HASH_BITS)).reshape(2, self.trees, HALF)
+        places = np.arange(HALF - 1, -1, -1, dtype=np.uint64) * np.uint64(HASH_BITS)
+        return (parts << places).sum(axis=2, dtype=np.uint64).ravel().view(np.int64)
+
+
+def _masks(length: int) -> tuple[np.int64, np.int64]:
+    """The bits of a prefix in both numbers of a signature."""
+    ones = lambda k: np.uint64(((1 << (HASH_BITS * k)) - 1) << (64 - HASH_BITS * k)).view(np.int64)
+    return ones(min(length, HALF)), ones(max(length - HALF, 0))
+
+
+def _common_prefix(hi: np.ndarray, lo: np.ndarray, depth: int) -> np.ndarray:
+    """Of each row and the next: how many leading min-hashes are equal."""
+    first, second = hi[1:] ^ hi[:-1], lo[1:] ^ lo[:-1]
+    found = np.zeros(len(first), np.int8)
+    for length in range(1, depth + 1):
+        a, b = _masks(length)
+        found += ((first & a) == 0) & ((second & b) == 0)
+    return found
+
+
+def _shares_prefix(depth: int):
+    """Keeps the rows of a sorted forest (tree, hi, lo, cid, n, need) that share the needed prefix with a neighbour."""
+
+    def shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, before = None, depth + 1  # the last row, and what it shares with the one before
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            rows = pa.Table.from_batches([batch] if held is None else [held, batch]).combine_chunks().to_batches()[0]
+            tree, hi, lo, need = (rows.column(c).to_numpy() for c in ("tree", "hi", "lo", "need"))
+            after = np.where(tree[1:] == tree[:-1], _common_prefix(hi, lo, depth), 0)
+            most = np.maximum(np.r_[before, after[:-1]], after) if len(after) else after
+            yield rows.slice(0, len(after)).filter(pa.array(most >= need[:-1]))
+            held, before = rows.slice(len(after)), after[-1] if len(after) else before
+        if held is not None:
+            yield held
+
+    return shared
 
 
 def text_marks(text: Column) -> list[Column]:
@@ -129,11 +201,11 @@ def text_marks(text: Column) -> list[Column]:
 
 
 def signatures(docs: DataFrame, made: Signatures, words: int, id_col: str, text_col: str, marked: bool = False) -> DataFrame:
-    """doc_id, n (shingles), f1, f2 and the prefix keys of every document; if asked, also the text's marks t1, t2."""
+    """doc_id, n (shingles), f1, f2 and the signatures of every document; if asked, also the text's marks t1, t2."""
     marks = ["t1", "t2"] if marked else []
 
     def signed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in (whole.slice(a, 1024) for whole in batches for a in range(0, whole.num_rows, 1024)):
             n = np.zeros(batch.num_rows, np.int64)
             prints = np.zeros((batch.num_rows, 2), np.int64)
             keys = []
@@ -149,7 +221,7 @@ def signatures(docs: DataFrame, made: Signatures, words: int, id_col: str, text_
 
     held = [mark.alias(m) for mark, m in zip(text_marks(docs[text_col]), marks)]
     source = docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].alias("text"), *held)
-    return source.mapInArrow(signed, "doc_id long, n long, f1 long, f2 long, keys array<long>" + "".join(f", {m} long" for m in marks))
+    return source.mapInArrow(tidy(signed), "doc_id long, n long, f1 long, f2 long, keys array<long>" + "".join(f", {m} long" for m in marks))
 
 
 def _sets(docs: DataFrame, wanted: DataFrame, words: int, id_col: str, text_col: str) -> DataFrame:
@@ -170,7 +242,7 @@ def _sets(docs: DataFrame, wanted: DataFrame, words: int, id_col: str, text_col:
     if wanted.count() <= BROADCAST_IDS:
         ids = F.broadcast(ids)
     texts = docs.join(ids, docs[id_col].cast("long").eqNullSafe(ids["__id"]), "left_semi").select(docs[text_col].alias("text"))
-    sets = texts.mapInArrow(made, "f1 long, f2 long, shingles binary")
+    sets = texts.mapInArrow(tidy(made), "f1 long, f2 long, shingles binary")
     return sets.join(wanted.select("cid", "f1", "f2"), ["f1", "f2"]).groupBy("cid").agg(F.first("shingles").alias("shingles"))
 
 
@@ -206,13 +278,24 @@ def _overlaps(a: list[np.ndarray], b: list[np.ndarray], pairs: np.ndarray) -> np
     return out
 
 
+def _share(keys_a: np.ndarray, keys_b: np.ndarray, tree: int, need: np.ndarray) -> np.ndarray:
+    """Which pairs share the needed prefix (a length for each pair) in a tree."""
+    trees, out = keys_a.shape[1] // 2, np.zeros(need.shape, bool)
+    first = keys_a[:, tree][:, None] ^ keys_b[:, tree][None, :]
+    second = keys_a[:, trees + tree][:, None] ^ keys_b[:, trees + tree][None, :]
+    for length in np.unique(need):
+        a, b = _masks(int(length))
+        out |= (need == length) & ((first & a) == 0) & ((second & b) == 0)
+    return out
+
+
 def _kernel(threshold: float):
     def kernel(key: tuple, rows: pa.Table) -> dict[str, np.ndarray] | None:
         tree, _, i, j = key
         ids = rows["cid"].to_numpy()
         order = np.argsort(ids)
         ids, block = ids[order], rows["block"].to_numpy()[order]
-        times, n = rows["times"].to_numpy()[order], rows["n"].to_numpy()[order]
+        times, n, need = (rows[c].to_numpy()[order] for c in ("times", "n", "need"))
         keys = rows["keys"].combine_chunks().flatten().to_numpy().reshape(len(ids), -1)[order]
         buffers = rows["shingles"].to_pylist()
         sets = [np.frombuffer(buffers[o], np.uint64) for o in order]
@@ -220,8 +303,10 @@ def _kernel(threshold: float):
         pairs = np.minimum(n[a][:, None], n[b][None, :]) >= threshold * np.maximum(n[a][:, None], n[b][None, :]) - 1e-9
         if i == j:
             pairs &= a[:, None] < b[None, :]
+        longer = np.maximum(need[a][:, None], need[b][None, :])
+        pairs &= _share(keys[a], keys[b], tree, longer)
         for t in range(tree):  # an earlier tree that holds a pair counts it
-            pairs &= keys[a, t][:, None] != keys[b, t][None, :]
+            pairs &= ~_share(keys[a], keys[b], t, longer)
         if not pairs.any():
             return None
         shared = _overlaps([sets[x] for x in a], [sets[x] for x in b], pairs)
@@ -260,7 +345,8 @@ def jaccard_join(
     ``kept`` goes by ids. With ``per_row`` there are also the text's marks t1, t2 and ``stays``, which holds for one
     id and text of each group (the smallest id, null ids last, then the least marks) and for wordless rows.
     """
-    made = Signatures(trees, prefix_length(threshold, recall, trees, depth))
+    made, needs = Signatures(trees, depth), prefix_needs(threshold, recall, trees, depth)
+    shortest = prefix_length(threshold, recall, trees, depth)
     signed = signatures(docs, made, words, id_col, text_col, per_row).withColumn("row_no", F.monotonically_increasing_id())
     signed = checkpointed(signed)
     place = F.struct(F.col("doc_id").isNull().alias("unnamed"), "doc_id", *(["t1", "t2"] if per_row else []))
@@ -276,34 +362,45 @@ def jaccard_join(
             *([F.min(place).alias("first")] if per_row else []),
         )
     )
-    entries = classes.select("cid", "n", F.posexplode("keys").alias("tree", "key"))
+    need = F.get(F.lit([int(v) for v in needs]), F.least(F.col("n"), F.lit(len(needs) - 1)).cast("int")).cast("byte")
+    both = F.arrays_zip(F.slice("keys", 1, trees).alias("hi"), F.slice("keys", trees + 1, trees).alias("lo"))
+    entries = classes.select("cid", "n", need.alias("need"), F.posexplode(both).alias("tree", "key")).where(F.col("need") <= depth)
+    order = ["tree", "hi", "lo", "cid"]
+    forest = entries.select("tree", "key.hi", "key.lo", "cid", "n", "need").repartitionByRange(*order).sortWithinPartitions(*order)
+    schema = "tree int, hi long, lo long, cid long, n long, need byte"
+    first_bits, second_bits = (int(m) for m in _masks(shortest))
+    node = [F.col("hi").bitwiseAND(F.lit(first_bits)).alias("p1"), F.col("lo").bitwiseAND(F.lit(second_bits)).alias("p2")]
+    sharing = checkpointed(forest.mapInArrow(_shares_prefix(depth), schema).select("tree", *node, "cid", "n", "need"))
+    key = ["tree", "p1", "p2"]
     buckets = (
-        entries.groupBy("tree", "key")
+        sharing.groupBy(*key)
         .agg(
             F.count("*").alias("m"),
             F.sum("n").alias("size"),
+            F.max("need").alias("longest"),
             F.min("cid").alias("least"),
             F.sum(F.xxhash64("cid").cast("decimal(20,0)")).alias("s1"),
             F.bit_xor(F.xxhash64("cid", F.lit(1))).alias("s2"),
         )
         .where("m > 1")
     )
-    # of the buckets with the same members, the one of the first tree stays
-    once = buckets.groupBy("m", "size", "least", "s1", "s2").agg(F.min(F.struct("tree", "key")).alias("at"))
+    # of the subtries with the same members, all of which need no more than the shortest prefix, the one of the first tree stays
+    own = F.when(F.col("longest") > shortest, F.col("tree")).otherwise(-1).alias("own")
+    once = buckets.groupBy("m", "size", "least", "s1", "s2", own).agg(F.min(F.struct(*key)).alias("at"))
     parts = F.greatest(F.ceil(F.col("m") / block), F.ceil(F.col("size") / BLOCK_SHINGLES)).cast("int")
-    once = checkpointed(once.select("at.tree", "at.key", parts.alias("parts")))
+    once = checkpointed(once.select("at.*", parts.alias("parts")).withColumn("bucket", F.monotonically_increasing_id()))
     members = checkpointed(
-        entries.join(once, ["tree", "key"]).select(
-            "tree", "key", "cid", "parts", F.pmod(F.xxhash64("cid", F.lit(2)), F.col("parts")).cast("int").alias("block")
+        sharing.join(once, key).select(
+            "tree", "bucket", "cid", "need", "parts", F.pmod(F.xxhash64("cid", F.lit(2)), F.col("parts")).cast("int").alias("block")
         )
     )
-    found = checkpointed(members.select("cid").distinct().join(classes.drop("first"), "cid"))
-    sets = checkpointed(_sets(docs, found, words, id_col, text_col).join(found, "cid").select("cid", "times", "n", "keys", "shingles"))
+    found = checkpointed(members.select("cid", "need").distinct().join(classes.drop("first"), "cid"))
+    sets = checkpointed(_sets(docs, found, words, id_col, text_col).join(found, "cid").select("cid", "times", "n", "need", "keys", "shingles"))
     cells = members.select(
-        "tree", "key", "cid", "block", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("with")
-    ).select("tree", "key", F.least("block", "with").alias("i"), F.greatest("block", "with").alias("j"), "cid", "block")
-    filled = cells.join(sets, "cid").select("tree", "key", "i", "j", "cid", "block", "times", "n", "keys", "shingles")
-    verified = checkpointed(by_cell(filled, ["tree", "key", "i", "j"], _kernel(threshold), "cid long, other long, links long"))
+        "tree", "bucket", "cid", "block", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("with")
+    ).select("tree", "bucket", F.least("block", "with").alias("i"), F.greatest("block", "with").alias("j"), "cid", "block")
+    filled = cells.join(sets, "cid").select("tree", "bucket", "i", "j", "cid", "block", "times", "n", "need", "keys", "shingles")
+    verified = checkpointed(by_cell(filled, ["tree", "bucket", "i", "j"], _kernel(threshold), "cid long, other long, links long"))
     group = components(verified.where("cid <> other").select(F.col("cid").alias("u"), F.col("other").alias("v")))
     links = verified.groupBy("cid").agg(F.sum("links").alias("links"))
     first = ["first"] if per_row else []
@@ -312,11 +409,14 @@ def jaccard_join(
         .join(group.withColumnRenamed("node", "cid"), "cid", "left")
         .select("f1", "f2", "doc_id", "times", F.coalesce("links", F.lit(0)).alias("links"), F.coalesce("component", "cid").alias("component"), *first)
     )
+    placed = checkpointed(placed)
     smallest = placed.groupBy("component").agg(F.min("doc_id").alias("class_id"), *(F.min(c).alias("chosen") for c in first))
     chosen, marks = (["chosen"], ["t1", "t2"]) if per_row else ([], [])
-    known = placed.join(smallest, "component").select("f1", "f2", "class_id", (F.col("links") + F.col("times") - 1).alias("n_links"), *chosen)
+    large = heavy_keys(placed, "component", placed.count())
+    known = joined_evenly(placed, smallest, ["component"], large).select("f1", "f2", "class_id", (F.col("links") + F.col("times") - 1).alias("n_links"), *chosen)
     alone = F.col("n") == 0
-    joined = signed.select("doc_id", "n", "f1", "f2", *marks).join(known, ["f1", "f2"], "left")
+    copied = heavy_keys(signed, "f1", signed.count())
+    joined = joined_evenly(signed.select("doc_id", "n", "f1", "f2", *marks), known, ["f1", "f2"], copied, "left")
     class_id = F.when(alone, F.col("doc_id")).otherwise(F.col("class_id"))
     return joined.select(
         "doc_id",
