@@ -31,13 +31,15 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from boxdigest.llm.common import tidy
+
 UNDETERMINED = "und"
 BUCKET_BITS = 15
 SAMPLE_PER_LANGUAGE = 1500
 PENALTY = 15.0
 WORST = 12.0
 SCRIPT_SHARE = 0.01
-CACHED_WORDS = 300_000
+CACHED_WORDS = 150_000
 
 #: First code points of the ranges of common scripts (others count as one script, 0).
 SCRIPTS = [
@@ -173,13 +175,14 @@ class WordTable:
 
 
 def training_rows(docs: DataFrame, allowed: Column, per_language: int = SAMPLE_PER_LANGUAGE) -> DataFrame:
-    """About ``per_language`` labelled rows of each language, chosen by a hash of the id alone."""
+    """About ``per_language`` labelled rows of each language, chosen by a hash of id and text, so that rows without
+    an id or with a repeated one are not chosen together. Equal rows are."""
     labelled = docs.where(docs["lang"].isNotNull() & allowed)
     counts = {r["lang"]: r["count"] for r in labelled.groupBy("lang").count().collect()}  # a row for each language
     if not counts:
         return labelled.select("lang", "text")
     share = F.create_map(*[F.lit(x) for lang, n in sorted(counts.items()) for x in (lang, min(1.0, per_language / n))])
-    u = F.shiftrightunsigned(F.xxhash64("doc_id"), 11).cast("double") / float(1 << 53)
+    u = F.shiftrightunsigned(F.xxhash64("doc_id", "text"), 11).cast("double") / float(1 << 53)
     return labelled.where(u < F.element_at(share, F.col("lang"))).select("lang", "text")
 
 
@@ -206,7 +209,7 @@ def train(rows: DataFrame, penalty: float = PENALTY) -> Model:
                 ["lang", "bucket", "n"],
             )
 
-    sums = rows.mapInArrow(counted, "lang string, bucket int, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n"))
+    sums = rows.mapInArrow(tidy(counted), "lang string, bucket int, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n"))
     got = sums.toPandas()  # languages x buckets at most
     languages = sorted(got["lang"].unique())
     counts = np.zeros((len(languages), (1 << BUCKET_BITS) + N_SCRIPTS))
@@ -235,7 +238,7 @@ def label_documents(docs: DataFrame, model: Model, *, id_col: str = "doc_id", te
 
     source = docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].alias("text"))
     return source.mapInArrow(
-        labelled, "doc_id long, lang_pred string, score double, spans array<struct<first:bigint,last:bigint,lang:string>>"
+        tidy(labelled), "doc_id long, lang_pred string, score double, spans array<struct<first:bigint,last:bigint,lang:string>>"
     )
 
 
@@ -263,4 +266,4 @@ def spoken(docs: DataFrame, least: float, *, per_language: int = SAMPLE_PER_LANG
             found = table.label_all(batch.column(at).to_pylist())
             yield batch.filter(pa.array([f[0] != UNDETERMINED and f[1] >= least for f in found], pa.bool_()))
 
-    return docs.mapInArrow(kept, docs.schema)
+    return docs.mapInArrow(tidy(kept), docs.schema)

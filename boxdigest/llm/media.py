@@ -20,6 +20,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from boxdigest.llm.common import tidy
+
 WIDTH = 64
 SIDE, KEPT = 32, 8
 #: Fixed values of the image format: its signature, and the numbers of its filters.
@@ -155,7 +157,7 @@ def with_media(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text
                 )
 
     source = docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].alias("text"))
-    return source.mapInArrow(written, "doc_id long, n_bytes long, media binary")
+    return source.mapInArrow(tidy(written), "doc_id long, n_bytes long, media binary")
 
 
 def media_features(media: DataFrame) -> DataFrame:
@@ -189,7 +191,7 @@ def media_features(media: DataFrame) -> DataFrame:
             )
 
     return media.mapInArrow(
-        features,
+        tidy(features),
         "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, "
         "media_bytes long, media_sha256 string, phash binary",
     )

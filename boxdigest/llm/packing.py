@@ -23,9 +23,11 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
+from boxdigest.llm.common import tidy
+
 CAPACITY = 2048
 OPEN_BINS = 4096
-CACHED_WORDS = 400_000
+CACHED_WORDS = 150_000
 
 
 class OpenBins:
@@ -84,7 +86,8 @@ class WordEncoder:
 
     The vocabulary's pre-tokenizer never joins what white space parts, so the ids of
     the parts between white space are kept in a bounded table. Texts with characters beyond U+024F,
-    unusual controls or a possible special token go to the library as a whole.
+    unusual controls or a possible special token go to the library as a whole; so do all texts if the
+    vocabulary's own rules give other ids for a probe of all simple characters (``fast`` is False then).
     """
 
     def __init__(self, path: str, cached: int = CACHED_WORDS):
@@ -95,13 +98,19 @@ class WordEncoder:
         self.parts: dict[str, bytes] = {}
         letters, numbers, known = _simple_classes()
         self.simple = re.compile(rf"[\t\n\r {known}]*")
-        # 0x2C65 and 0x2C66 are the only lower-case letters beyond U+024F of letters up to it.
-        low = letters + "ⱥⱦ"
+        # lower-case letters beyond U+024F of letters up to it count as letters, too
+        low = letters + "".join(sorted({chr(c).lower() for c in range(0xA1, 0x250) if chr(c) != "İ" and ord(chr(c).lower()) > 0x24F}))
         self.cut = re.compile(rf"[{low}]+|'s|'t|'re|'ve|'m|'ll|'d|[{numbers}]|[^\s{low}{numbers}]+")
+        self.fast = self.library.pre_tokenizer is not None and hasattr(self.library.model, "tokenize")
+        self.fast = self.fast and all(self.encode(p) == self._whole(p) for p in _probes())
+        self.parts.clear()
+
+    def _whole(self, text: str) -> bytes:
+        return _packed(self.library.encode(text, add_special_tokens=False).ids)
 
     def encode(self, text: str) -> bytes:
-        if "<|" in text or "İ" in text or not self.simple.fullmatch(text):
-            return _packed(self.library.encode(text, add_special_tokens=False).ids)
+        if not self.fast or "<|" in text or "İ" in text or not self.simple.fullmatch(text):
+            return self._whole(text)
         parts = text.lower().split()
         try:
             return b"".join([self.parts[p] for p in parts])
@@ -121,6 +130,13 @@ class WordEncoder:
                 )
 
 
+def _probes() -> list[str]:
+    """Texts in which every simple character stands alone, in a word, in a number and beside punctuation."""
+    span = [chr(c) for c in (*range(0x21, 0x7F), *range(0xA1, 0x250)) if c != 0xAD and chr(c) != "İ"]
+    words = "The don't we'll I'm they've 're 'S it'd 1234 12ab ab12 a1b2 x--y ...! snake_case CamelCase e-mail (see) \"so\" 3.14 $5,000 ÀÉÎõü straße"
+    return [words, " " + words + " ", words.replace(" ", "\n\t  "), " ".join(span), *(" ".join(f"{a}{c}{b}" for c in span) for a, b in (("a", "b"), ("1", "2"), ("", "s"), ("'", "'"), (".", "?")))]
+
+
 def _packed(ids: list[int]) -> bytes:
     return b"".join([i.to_bytes(4, "little") for i in ids])
 
@@ -146,7 +162,7 @@ def pack(
     def packed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = WordEncoder(tokenizer_path)
         bins = OpenBins(capacity, open_bins, TaskContext.get().partitionId() << 36)
-        for batch in batches:
+        for batch in (whole.slice(a, 1024) for whole in batches for a in range(0, whole.num_rows, 1024)):
             keys, texts = batch.column(0).to_pylist(), batch.column(1)
             rows: list[tuple] = []
             for key, text in zip(keys, texts, strict=True):
@@ -168,4 +184,4 @@ def pack(
 
     schema = "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long"
     source = docs.select(docs[id_col].cast("long"), docs[text_col])
-    return source.mapInArrow(packed, schema + (", ids binary" if emit_ids else ""))
+    return source.mapInArrow(tidy(packed), schema + (", ids binary" if emit_ids else ""))
