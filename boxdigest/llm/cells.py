@@ -12,7 +12,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from boxdigest.llm.common import tidy
+from boxdigest.llm.common import arrow_map
 
 
 def by_cell(
@@ -51,7 +51,7 @@ def by_cell(
                 held.append(batch.slice(a, b - a))
         yield from done()
 
-    return rows.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(tidy(streamed), schema)
+    return arrow_map(rows.repartition(*keys).sortWithinPartitions(*keys), streamed, schema)
 
 
 def star_edges(linked: np.ndarray, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:

@@ -44,6 +44,19 @@ def tidy(kernel: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]])
     return run
 
 
+#: Rows of a batch that goes to a Python worker, so that buffers follow the length of few texts.
+BATCH_ROWS = 1024
+_BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
+
+
+def arrow_map(rows: DataFrame, kernel: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema) -> DataFrame:
+    """``mapInArrow`` with small batches and a kernel that hands its memory back."""
+    conf = rows.sparkSession.conf
+    if not 0 < int(conf.get(_BATCH)) <= BATCH_ROWS:
+        conf.set(_BATCH, str(BATCH_ROWS))
+    return rows.mapInArrow(tidy(kernel), schema)
+
+
 def ascii_lower(text: Column) -> Column:
     """Lower-cases A-Z only, so that every engine agrees on the result."""
     return F.translate(text, UPPER, UPPER.lower())

@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from boxdigest.llm.common import tidy
+from boxdigest.llm.common import arrow_map
 
 UNDETERMINED = "und"
 BUCKET_BITS = 15
@@ -209,7 +209,7 @@ def train(rows: DataFrame, penalty: float = PENALTY) -> Model:
                 ["lang", "bucket", "n"],
             )
 
-    sums = rows.mapInArrow(tidy(counted), "lang string, bucket int, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n"))
+    sums = arrow_map(rows, counted, "lang string, bucket int, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n"))
     got = sums.toPandas()  # languages x buckets at most
     languages = sorted(got["lang"].unique())
     counts = np.zeros((len(languages), (1 << BUCKET_BITS) + N_SCRIPTS))
@@ -237,8 +237,8 @@ def label_documents(docs: DataFrame, model: Model, *, id_col: str = "doc_id", te
             )
 
     source = docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].alias("text"))
-    return source.mapInArrow(
-        tidy(labelled), "doc_id long, lang_pred string, score double, spans array<struct<first:bigint,last:bigint,lang:string>>"
+    return arrow_map(
+        source, labelled, "doc_id long, lang_pred string, score double, spans array<struct<first:bigint,last:bigint,lang:string>>"
     )
 
 
@@ -266,4 +266,4 @@ def spoken(docs: DataFrame, least: float, *, per_language: int = SAMPLE_PER_LANG
             found = table.label_all(batch.column(at).to_pylist())
             yield batch.filter(pa.array([f[0] != UNDETERMINED and f[1] >= least for f in found], pa.bool_()))
 
-    return docs.mapInArrow(tidy(kept), docs.schema)
+    return arrow_map(docs, kept, docs.schema)

@@ -37,7 +37,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from boxdigest.llm.cells import by_cell, star_edges
-from boxdigest.llm.common import checkpointed, tidy
+from boxdigest.llm.common import arrow_map, checkpointed
 from boxdigest.llm.components import components, heavy_keys, joined_evenly
 
 WORDS, THRESHOLD = 5, 0.8
@@ -221,7 +221,7 @@ def signatures(docs: DataFrame, made: Signatures, words: int, id_col: str, text_
 
     held = [mark.alias(m) for mark, m in zip(text_marks(docs[text_col]), marks)]
     source = docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].alias("text"), *held)
-    return source.mapInArrow(tidy(signed), "doc_id long, n long, f1 long, f2 long, keys array<long>" + "".join(f", {m} long" for m in marks))
+    return arrow_map(source, signed, "doc_id long, n long, f1 long, f2 long, keys array<long>" + "".join(f", {m} long" for m in marks))
 
 
 def _sets(docs: DataFrame, wanted: DataFrame, words: int, id_col: str, text_col: str) -> DataFrame:
@@ -242,7 +242,7 @@ def _sets(docs: DataFrame, wanted: DataFrame, words: int, id_col: str, text_col:
     if wanted.count() <= BROADCAST_IDS:
         ids = F.broadcast(ids)
     texts = docs.join(ids, docs[id_col].cast("long").eqNullSafe(ids["__id"]), "left_semi").select(docs[text_col].alias("text"))
-    sets = texts.mapInArrow(tidy(made), "f1 long, f2 long, shingles binary")
+    sets = arrow_map(texts, made, "f1 long, f2 long, shingles binary")
     return sets.join(wanted.select("cid", "f1", "f2"), ["f1", "f2"]).groupBy("cid").agg(F.first("shingles").alias("shingles"))
 
 
@@ -370,7 +370,7 @@ def jaccard_join(
     schema = "tree int, hi long, lo long, cid long, n long, need byte"
     first_bits, second_bits = (int(m) for m in _masks(shortest))
     node = [F.col("hi").bitwiseAND(F.lit(first_bits)).alias("p1"), F.col("lo").bitwiseAND(F.lit(second_bits)).alias("p2")]
-    sharing = checkpointed(forest.mapInArrow(_shares_prefix(depth), schema).select("tree", *node, "cid", "n", "need"))
+    sharing = checkpointed(arrow_map(forest, _shares_prefix(depth), schema).select("tree", *node, "cid", "n", "need"))
     key = ["tree", "p1", "p2"]
     buckets = (
         sharing.groupBy(*key)

@@ -20,7 +20,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from boxdigest.llm.common import tidy
+from boxdigest.llm.common import arrow_map
 
 WIDTH = 64
 SIDE, KEPT = 32, 8
@@ -157,7 +157,7 @@ def with_media(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text
                 )
 
     source = docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].alias("text"))
-    return source.mapInArrow(tidy(written), "doc_id long, n_bytes long, media binary")
+    return arrow_map(source, written, "doc_id long, n_bytes long, media binary")
 
 
 def media_features(media: DataFrame) -> DataFrame:
@@ -190,8 +190,9 @@ def media_features(media: DataFrame) -> DataFrame:
                 ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "phash"],
             )
 
-    return media.mapInArrow(
-        tidy(features),
+    return arrow_map(
+        media,
+        features,
         "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, "
         "media_bytes long, media_sha256 string, phash binary",
     )

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
-from boxdigest.llm.common import tidy
+from boxdigest.llm.common import arrow_map
 
 CAPACITY = 2048
 OPEN_BINS = 4096
@@ -184,4 +184,4 @@ def pack(
 
     schema = "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long"
     source = docs.select(docs[id_col].cast("long"), docs[text_col])
-    return source.mapInArrow(tidy(packed), schema + (", ids binary" if emit_ids else ""))
+    return arrow_map(source, packed, schema + (", ids binary" if emit_ids else ""))
