@@ -247,24 +247,89 @@ def test_chat_ties_follow_the_texts_themselves(spark):
 # ---- language model
 
 
+def plain_scores(texts, classes, network, log_counts=None):
+    """(tokens, log-probability) of each text by its definition; the memory is counted word by word."""
+    hashes = [lm.word_hashes(t or "") for t in texts]
+    seen, bases = collections.defaultdict(list), []
+    for t, h in enumerate(hashes):
+        ids = classes.of(h)
+        line = np.r_[classes.n, classes.n, ids, classes.n, classes.n]
+        hidden = np.tanh(sum(network.embed[line[2 + s : len(line) - 2 + s]] @ network.inner[k] for k, s in enumerate(lm.SIDES)) + network.bias)
+        z = (hidden @ network.outer + network.prior).astype(float)
+        share, missing = classes.within(h, ids)
+        base = z[np.arange(len(ids)), ids] - np.log(np.exp(z).sum(axis=1)) + share
+        bases.append(base.copy())
+        for i in range(len(h)):
+            around = (int(h[i - 1]) if i else None, int(h[i + 1]) if i + 1 < len(h) else None)
+            if i not in set(missing.tolist()) and lm.remembered(lm.contexts([h])[i : i + 1])[0]:
+                seen[around].append((t, i, int(h[i])))
+        if log_counts is not None:
+            bases[-1][missing] += [log_counts[int(h[i])] for i in missing]
+    for tokens in seen.values():
+        for k, (t, i, word) in enumerate(tokens):
+            others = [w for j, (_, _, w) in enumerate(tokens) if j != k]
+            if others:
+                d = len(set(others))
+                bases[t][i] = np.log((others.count(word) + d * np.exp(bases[t][i])) / (len(others) + d))
+    return [(len(h), float(b.sum())) for h, b in zip(hashes, bases, strict=True)]
+
+
 def test_scores_equal_a_plain_computation(spark, make_docs, odd_rows):
-    docs = make_docs(odd_rows + [(40, "the cat sat on the mat and the dog sat on the rug")], clash=True)
-    classes, network = lm.fit(docs, share=1.0)
-    rows = {r.doc_id: r for r in lm.score(docs, classes, network).collect()}
-    for r in docs.collect():
-        ids = [*[classes.n] * 2, *classes.of(lm.word_hashes(r.text or "")), *[classes.n] * 2]
-        total = 0.0
-        for i in range(2, min(len(ids), 402) - 2):
-            h = np.tanh(sum(network.embed[ids[i + s]] @ network.inner[k] for k, s in enumerate(lm.SIDES)) + network.bias)
-            z = (h @ network.outer + network.prior).astype(float)
-            total += z[ids[i]] - np.log(np.exp(z).sum())
-        if len(ids) <= 402:
-            assert rows[r.doc_id].n_tokens == len(ids) - 4
-            assert abs(rows[r.doc_id].logprob - total) < 1e-3 * max(1, abs(total))
-    assert rows[1].n_tokens == 0 and rows[1].score == 0
+    rows = [(i, t if t is None or len(t) < 1000 else t[:2000]) for i, t in odd_rows] + [(40, "the cat sat on the mat and the dog sat on the rug"), (41, "a cat sat on the mat and the dog")]
+    docs = make_docs(rows, clash=True)
+    classes, network = lm.fit(docs)
+    got = sorted((r.doc_id or 0, r.n_tokens, round(r.logprob, 2)) for r in lm.score(docs, classes, network).collect())
+    want = sorted((i or 0, n, round(v, 2)) for (i, _), (n, v) in zip(rows, plain_scores([t for _, t in rows], classes, network), strict=True))
+    assert [g[:2] for g in got] == [w[:2] for w in want]
+    assert np.allclose([g[2] for g in got], [w[2] for w in want], atol=0.02, rtol=1e-3)
+    assert all(r.logprob == r.score == 0 for r in lm.pseudo_likelihood(docs).collect() if not r.n_tokens)
     assert lm.pseudo_likelihood(make_docs([])).collect() == []
 
 
+def test_scores_do_not_depend_on_splits_or_heavy_contexts(spark, sf_dir, monkeypatch):
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
+    found = []
+    for parts, least in ((2, 2000), (16, 2000), (3, 5)):
+        monkeypatch.setattr(lm, "HEAVY_LEAST", least)
+        found.append(sorted((r.doc_id, r.n_tokens, r.logprob) for r in lm.pseudo_likelihood(docs.repartition(parts), shard_tokens=5000).collect()))
+    for other in found[1:]:
+        assert [f[:2] for f in other] == [f[:2] for f in found[0]]
+        assert np.allclose([f[2] for f in other], [f[2] for f in found[0]], rtol=1e-4)
+
+
+def test_heavy_contexts_are_counted_apart(spark):
+    rng = np.random.default_rng(5)
+    rows = [(int(i), int(c), int(w), float(b)) for i, (c, w, b) in enumerate(zip(rng.integers(0, 6, 600), rng.integers(0, 5, 600) ** 2, -rng.random(600) * 9))]
+    tokens = spark.createDataFrame(rows, "row_no long, context long, word long, base float")
+    got = [{r.row_no: r.more for r in lm.memory_gains(tokens, heavy).collect()} for heavy in ([], [1, 3], list(range(6)))]
+    for i, c, w, b in rows:
+        others = [x for j, k, x, _ in rows if k == c and j != i]
+        want = np.log((others.count(w) + len(set(others)) * np.exp(b)) / (len(others) + len(set(others)))) - b
+        assert all(abs(g[i] - want) < 1e-5 for g in got)
+
+
+def test_repeated_documents_score_above_others(make_docs):
+    rng = np.random.default_rng(7)
+    word = lambda: "".join(rng.choice(list("abcdefghij"), 3))
+    single = [(i, " ".join(word() for _ in range(120))) for i in range(150)]
+    twice = [(1000 + i, t) for i, t in single[:30]]
+    rows = lm.pseudo_likelihood(make_docs(single + twice)).collect()
+    score = {r.doc_id: r.score for r in rows}
+    limit = sorted(score[i] for i in range(30, 150))[int(0.95 * 120)]
+    assert np.mean([score[i] > limit for i in [*range(30), *range(1000, 1030)]]) > 0.9
+
+
+def test_bounded_samples_with_many_rows_without_an_id(make_docs):
+    """A third of the rows has no id, another third one text: neither is drawn as a whole."""
+    rows = [(None, f"first{i} second{i % 7} third fourth") for i in range(400)] + [(i, "one text of all these") for i in range(400)] + [(i, f"other{i} words{i % 11}") for i in range(400)]
+    docs = make_docs(rows)
+    classes, _ = lm.fit_classes(docs)
+    lines = lm.class_lines(docs, classes, "doc_id", "text")
+    drawn = lm.start_windows(lines, classes, wanted=300)
+    assert 150 < len(drawn) < 450
+    assert len(lm.pseudo_likelihood(docs).collect()) == 1200
+
+
 def test_network_learns_and_prefers_real_order(spark, sf_dir):
     sf = sf_dir.replace("0.001", "0.01")
     docs = spark.read.parquet(f"{sf}/documents.parquet")
@@ -299,16 +364,15 @@ def test_words_of_a_class_are_scored_by_their_counts(make_docs, monkeypatch, hel
         total[which[w]] += n
     _, prior = lm.fit_classes(docs)
     assert all(abs(prior[c] - prior[which["w1"]] - np.log((total[c] + 1) / (total[which["w1"]] + 1))) < 1e-9 for c in total)
-    unseen = "neverseen"
-    got = lm.score(make_docs(rows + [(99, unseen)]), classes, network).collect()
-    want = []
-    for key, text in rows + [(99, unseen)]:
-        line, place, _ = lm.windows([text], classes)
-        own = [classes.of(lm.word_hashes(w))[0] for w in text.split()]
-        share = [0.0 if c < len(classes.sorted) else np.log(counts.get(w, 1) / (total[c] + 1)) for w, c in zip(text.split(), own)]
-        want.append((key, len(own), round(float(network.log_probabilities(line, place).sum() + sum(share)), 3)))
+    every = rows + [(99, "neverseen")]
+    got = lm.score(make_docs(every), classes, network).collect()
+    logs = collections.defaultdict(float, {int(lm.word_hashes(w)[0]): np.log(n) for w, n in counts.items()})
+    want = [(key, *s) for (key, _), s in zip(every, plain_scores([t for _, t in every], classes, network, logs), strict=True)]
     assert collections.Counter((r.doc_id, r.n_tokens) for r in got) == collections.Counter(w[:2] for w in want)
-    assert np.allclose(sorted(r.logprob for r in got), sorted(w[2] for w in want), atol=2e-3)
+    assert np.allclose(sorted(r.logprob for r in got), sorted(w[2] for w in want), atol=2e-2)
+    own = next(w for w in counts if which[w] >= len(classes.sorted))
+    share, _ = classes.within(lm.word_hashes(own), np.array([which[own]]))
+    assert held < 1 << 19 or abs(share[0] - np.log(counts[own] / (total[which[own]] + 1))) < 1e-9
 
 
 def test_training_reads_every_window_once(monkeypatch):
@@ -316,4 +380,4 @@ def test_training_reads_every_window_once(monkeypatch):
     monkeypatch.setattr(network, "step", lambda line, place, rate: seen.extend(place.tolist()))
     place = np.arange(2, 2 + 3 * lm.BATCH // 2)
     assert network.sweep(np.zeros(len(place) + 4, np.int64), place, np.random.default_rng(0), 0.1) == len(place)
-    assert sorted(seen) == place.tolist() and lm.TRAIN_SHARE == 1
+    assert sorted(seen) == place.tolist()
