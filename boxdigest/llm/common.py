@@ -5,6 +5,7 @@ from __future__ import annotations
 import contextlib
 import ctypes
 import gc
+import math
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
@@ -44,6 +45,15 @@ def tidy(kernel: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]])
     return run
 
 
+def spread(rows: DataFrame) -> DataFrame:
+    """Rows dealt evenly over the cores if they come in fewer partitions than there are cores (a table of one row group).
+
+    Large tables come in more partitions and stay where they are.
+    """
+    cores = rows.sparkSession.sparkContext.defaultParallelism
+    return rows if rows._jdf.queryExecution().toRdd().getNumPartitions() >= cores else rows.repartition(cores)
+
+
 #: Rows of a batch that goes to a Python worker, so that buffers follow the length of few texts.
 BATCH_ROWS = 1024
 _BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
@@ -57,6 +67,19 @@ def arrow_map(rows: DataFrame, kernel: Callable[[Iterator[pa.RecordBatch]], Iter
     return rows.mapInArrow(tidy(kernel), schema)
 
 
+def fresh(df: DataFrame, *names: str) -> list[str]:
+    """Names for helper columns that no column of df has (in any case)."""
+    taken, mark = {c.lower() for c in df.columns}, "__"
+    while any(f"{mark}{n}".lower() in taken for n in names):
+        mark += "_"
+    return [f"{mark}{n}" for n in names]
+
+
+def bucket_bits(rows: int, least: int = 12, of: int = 1 << 16) -> int:
+    """Bits of a bucket number, so that a bucket has about ``of`` rows at most."""
+    return min(40, max(least, math.ceil(math.log2(max(1, rows) / of))))
+
+
 def ascii_lower(text: Column) -> Column:
     """Lower-cases A-Z only, so that every engine agrees on the result."""
     return F.translate(text, UPPER, UPPER.lower())

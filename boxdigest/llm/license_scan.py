@@ -1,8 +1,10 @@
 """Exact set-similarity join of text blocks with license templates, by containment.
 
-A block is a window of ``2 * STRIDE`` words, every ``STRIDE`` words, so any run of up to
-``STRIDE`` words lies within one block. A block matches a template when it holds at least
-``threshold`` of the template's distinct words. The join is exact and filtered:
+A block is a window of ``2 * stride`` words, every ``stride`` words, so any run of up to
+``stride`` words lies within one block. A template's stride is 32 or, if it is longer, the
+next power of two, so each template is found wherever its words follow each other. A block
+matches a template when it holds at least ``threshold`` of the template's distinct words.
+The join is exact and filtered:
 
 * tokens are ordered by their frequency over all documents, rarest first;
 * prefix filter: of a template of m words of which o are needed, one of the first
@@ -64,6 +66,12 @@ def template_words(text: str) -> list[str]:
     return list(dict.fromkeys(re.findall(WORD, text.lower())))
 
 
+def stride_of(text: str) -> int:
+    """The stride of the blocks that a template is looked for in: its length in words at least."""
+    n = len(re.findall(WORD, text.lower()))
+    return max(STRIDE, 1 << (n - 1).bit_length() if n else STRIDE)
+
+
 def needed(words: int, threshold: float) -> int:
     return max(1, math.ceil(threshold * words - 1e-9))
 
@@ -74,18 +82,24 @@ def token_counts(docs: DataFrame, tokens: list[str], text_col: str = "text") ->
     return docs.select(F.explode(held).alias("token")).groupBy("token").agg(F.count("*").alias("n"))
 
 
-def ordered_templates(docs: DataFrame, templates=TEMPLATES, text_col: str = "text") -> tuple[list[str], list[tuple[str, list[str]]]]:
-    """All template tokens, rarest in the documents first, and each template's words in that order."""
-    cut = [(label, template_words(text)) for label, text in templates]
-    tokens = sorted({w for _, words in cut for w in words})
+def ordered_templates(docs: DataFrame, templates=TEMPLATES, text_col: str = "text") -> tuple[list[str], list[tuple[str, list[str], int]]]:
+    """All template tokens, rarest in the documents first, and each template's words in that order and its stride."""
+    cut = [(label, template_words(text), stride_of(text)) for label, text in templates]
+    tokens = sorted({w for _, words, _ in cut for w in words})
     seen = {r["token"]: r["n"] for r in token_counts(docs, tokens, text_col).collect()}  # bounded by the templates
     order = sorted(tokens, key=lambda w: (seen.get(w, 0), w))
     rank = {w: i for i, w in enumerate(order)}
-    return order, [(label, sorted(words, key=rank.__getitem__)) for label, words in cut]
+    return order, [(label, sorted(words, key=rank.__getitem__), stride) for label, words, stride in cut]
+
+
+def _matches(words: Column, order: list[str], templates: list[tuple[str, list[str], int]], threshold: float) -> Column:
+    """array<struct<label, score>> of the (block, template) pairs that meet the threshold: blocks of each stride meet its templates."""
+    strides = sorted({stride for _, _, stride in templates})
+    found = [_matches_of(words, order, [(label, ws) for label, ws, own in templates if own == stride], threshold, stride) for stride in strides]
+    return F.concat(*found)
 
 
-def _matches(words: Column, order: list[str], templates: list[tuple[str, list[str]]], threshold: float) -> Column:
-    """array<struct<label, score>> of the (block, template) pairs that meet the threshold."""
+def _matches_of(words: Column, order: list[str], templates: list[tuple[str, list[str]]], threshold: float, stride: int) -> Column:
     shape = "array<struct<label:string,words:array<string>,prefix:array<string>,need:int>>"
     index = F.array(
         *(
@@ -98,9 +112,9 @@ def _matches(words: Column, order: list[str], templates: list[tuple[str, list[st
             for label, ws in templates
         )
     ).cast(shape)
-    starts = F.sequence(F.lit(0), F.greatest(F.lit(0), F.floor((F.size(words) - STRIDE - 1) / STRIDE).cast("int")))
+    starts = F.sequence(F.lit(0), F.greatest(F.lit(0), F.floor((F.size(words) - stride - 1) / stride).cast("int")))
     # array_intersect keeps the order of its first side: the block's template words, rarest first
-    blocks = F.transform(starts, lambda b: F.array_intersect(F.lit(order), F.slice(words, b * STRIDE + 1, 2 * STRIDE)))
+    blocks = F.transform(starts, lambda b: F.array_intersect(F.lit(order), F.slice(words, b * stride + 1, 2 * stride)))
 
     def candidates(block: Column) -> Column:
         def passes(t: Column) -> Column:
@@ -155,7 +169,7 @@ def scan(
 ) -> DataFrame:
     """doc_id, n_words, n_base, first_word, last_word, base_labels, labels, score for every document."""
     order, cut = ordered_templates(docs, templates, text_col)
-    rare = sorted({w for _, ws in cut for w in ws[: len(ws) - needed(len(ws), threshold) + 1]})
+    rare = sorted({w for _, ws, _ in cut for w in ws[: len(ws) - needed(len(ws), threshold) + 1]})
     lines = docs.select(docs[id_col].cast("long").alias("doc_id"), word_line(docs[text_col]).alias("line"))
     held = lines.select("doc_id", word_count(F.col("line")).alias("n_words"), F.split("line", " ").alias("words"), "line")
     ends = sorted({p.split(" ")[-1] for p in PHRASES})
@@ -190,7 +204,8 @@ def scan(
 
 
 def reference_sql() -> str:
-    """The same rows in DuckDB SQL: every block is compared with every template, without filters."""
+    """The same rows in DuckDB SQL: every block is compared with every template, without filters. All templates here have one stride."""
+    assert {stride_of(text) for _, text in TEMPLATES} == {STRIDE}
     quote = lambda s: "'" + s.replace("'", "''") + "'"
     listed = lambda ws: "[" + ", ".join(map(quote, ws)) + "]"
     rows = ",\n ".join(

@@ -72,17 +72,37 @@ def _powers(base: int, n: int) -> np.ndarray:
 
 def word_hashes(text: str) -> np.ndarray:
     """A hash of each word, in order."""
-    data = np.frombuffer(text.encode("utf-8", "surrogatepass"), np.uint8)
+    return _hashes_and_starts(text.encode("utf-8", "surrogatepass"))[0]
+
+
+def _hashes_and_starts(data: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """(hash, first byte) of each word."""
+    data = np.frombuffer(data, np.uint8)
     inside = _IS_WORD[data]
     edge = np.diff(inside.astype(np.int8), prepend=0, append=0)
     starts, ends = np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
     if not len(starts):
-        return np.empty(0, np.uint64)
+        return np.empty(0, np.uint64), starts
     lengths = ends - starts
     first = np.cumsum(lengths) - lengths
     place = np.arange(int(lengths.sum())) - np.repeat(first, lengths)
     values = (_LOWER[data[inside]] + np.uint64(1)) * _powers(0x100000001B3, int(lengths.max()))[place]
-    return mixed(np.add.reduceat(values, first) + lengths.astype(np.uint64))
+    return mixed(np.add.reduceat(values, first) + lengths.astype(np.uint64)), starts
+
+
+def word_hashes_of(texts: list[str], together: int = 1 << 18) -> list[np.ndarray]:
+    """:func:`word_hashes` of each text; texts are joined up to some bytes, so that short ones cost little."""
+    out: list[np.ndarray] = []
+    held, size = [], 0
+    for i, text in enumerate(texts):
+        held.append(text.encode("utf-8", "surrogatepass"))
+        size += len(held[-1]) + 1
+        if size >= together or i == len(texts) - 1:
+            hashes, starts = _hashes_and_starts(b"\n".join(held))
+            ends = np.cumsum([len(h) + 1 for h in held])
+            out += np.split(hashes, np.searchsorted(starts, ends[:-1]))
+            held, size = [], 0
+    return out
 
 
 def shingles(text: str | None, words: int = WORDS) -> np.ndarray:

@@ -28,11 +28,10 @@ import math
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from boxdigest.llm.common import checkpointed, word_count, word_line
+from boxdigest.llm.common import bucket_bits, checkpointed, fresh, word_count, word_line
 
 MAX_REPEAT = 2.0
 BLOCK_TOKENS = 1 << 18
-BUCKET_BITS = 12
 CUTS, ROUNDS = 32, 7
 BROADCAST_SOURCES = 100_000
 CHUNK = 1 << 16
@@ -79,15 +78,21 @@ def passes(r: dict, budget: float | None) -> tuple[float, float]:
 def choose_exponent(
     sources: DataFrame, *, max_repeat: float | None = MAX_REPEAT, entropy: float | None = None, budget: float | None = None
 ) -> dict:
-    """The figures of the chosen exponent in [0, 1]; 1 (no flattening) where a limit cannot be met."""
+    """The figures of the chosen exponent in [0, 1]: the least that meets the limit.
+
+    A limit that even 1 (no flattening) does not meet is refused: a budget of more passes than allowed, or
+    an entropy below that of the sources themselves.
+    """
     low, high, best = 0.0, 1.0, None
     for _ in range(ROUNDS):
         tried = measures(sources, [low + (high - low) * i / CUTS for i in range(CUTS + 1)])
         if entropy is None:
             good = [passes(r, budget)[0] <= max_repeat * (1 + 1e-12) for r in tried]
         else:
-            good = [r["entropy"] <= entropy for r in tried]
-        at = good.index(True) if True in good else CUTS
+            good = [r["entropy"] <= entropy + 1e-12 for r in tried]
+        if True not in good:
+            raise ValueError(f"no exponent in [0, 1] meets max_repeat={max_repeat}, entropy={entropy}, budget={budget}")
+        at = good.index(True)
         best = tried[at]
         if at == 0:
             break
@@ -117,8 +122,8 @@ def plan(
         narrow.groupBy("doc_id", "source", "tokens")
         .agg(F.count("*").alias("times"))
         .withColumn("v", order_of(F.col("doc_id")))
-        .withColumn("b", F.shiftright("v", 63 - BUCKET_BITS))
     )
+    rows = rows.withColumn("b", F.shiftright("v", 63 - bucket_bits(rows.count())))
     buckets = checkpointed(rows.groupBy("source", "b").agg(F.sum(F.col("times") * F.col("tokens")).alias("n")))
     sources = checkpointed(buckets.groupBy("source").agg(F.sum("n").alias("n")))
     if sources.isEmpty():
@@ -186,12 +191,13 @@ def mixed(docs: DataFrame, *, id_col: str = "doc_id", source_col: str = "source"
     """The rows of docs, each as often as the mix takes it, with all columns; texts are not shuffled."""
     _, sources = plan(docs, id_col=id_col, source_col=source_col, **limits)
     few = sources.count() <= BROADCAST_SOURCES
-    side = sources.select(F.col("source").alias("__s"), F.col("full").alias("__f"), F.col("until").alias("__u"))
-    joined = docs.join(F.broadcast(side) if few else side, source_name(docs[source_col]) == F.col("__s"))
-    copies = F.col("__f") + F.when(order_of(docs[id_col].cast("long")) <= F.col("__u"), 1).otherwise(0)
+    name, full, until, one = fresh(docs, "source", "full", "until", "one")
+    side = sources.select(F.col("source").alias(name), F.col("full").alias(full), F.col("until").alias(until))
+    joined = docs.join(F.broadcast(side) if few else side, source_name(docs[source_col]) == F.col(name))
+    copies = F.col(full) + F.when(order_of(docs[id_col].cast("long")) <= F.col(until), 1).otherwise(0)
     return (
         joined.where(copies > 0)
-        .withColumn("__k", F.explode(F.array_repeat(F.lit(1), copies.cast("int"))))
+        .withColumn(one, F.explode(F.array_repeat(F.lit(1), copies.cast("int"))))
         .select(*(docs[c] for c in docs.columns))
     )
 
@@ -205,24 +211,23 @@ def mixed_stream(docs: DataFrame, *, block_tokens: int = BLOCK_TOKENS, id_col: s
     placed, sources = plan(docs, id_col=id_col, source_col=source_col, text_col=text_col, **limits)
     total = sources.agg(F.sum("quota")).first()[0] or 0
     blocks = max(1, -int(-total // block_tokens))
-    keys = ["__m_none", "__m_id", "__m_source", "__m_tokens"]
+    *keys, at, n, quota, copies, i, epoch, block = fresh(docs, "none", "id", "source", "tokens", "at", "n", "quota", "copies", "i", "epoch", "block")
+    none, known_id, source, tokens = keys
     named = [F.col("doc_id").isNull(), F.coalesce("doc_id", F.lit(0)), F.col("source"), F.col("tokens")]
-    known = _with_sources(placed, sources).withColumn("copies", F.col("full") + F.when(F.col("v") <= F.col("until"), 1).otherwise(0))
-    places = known.where("copies > 0").select(
-        *(c.alias(k) for c, k in zip(named, keys, strict=True)),
-        *(F.col(c).alias(f"__m_{c}") for c in ("at", "n", "quota")),
-        F.col("copies").cast("long").alias("__m_copies"),
+    known = _with_sources(placed, sources).select("*", (F.col("full") + F.when(F.col("v") <= F.col("until"), 1).otherwise(0)).cast("long").alias(copies))
+    places = known.where(F.col(copies) > 0).select(
+        *(c.alias(k) for c, k in zip(named, keys, strict=True)), *(F.col(c).alias(k) for c, k in (("at", at), ("n", n), ("quota", quota))), copies
     )
     own = docs[id_col].cast("long")
     whole = [own.isNull(), F.coalesce(own, F.lit(0)), source_name(docs[source_col]), tokens_of(docs[text_col])]
     rows = docs.select(*(docs[c] for c in docs.columns), *(c.alias(k) for c, k in zip(whole, keys, strict=True)))
     text = rows[text_col]
-    numbered = rows.withColumn("__m_i", F.row_number().over(Window.partitionBy(*keys).orderBy(F.xxhash64(text), F.xxhash64(F.lit(1), text))) - 1)
-    copied = numbered.join(places, keys).withColumn("__m_epoch", F.explode(F.sequence(F.lit(0).cast("long"), F.col("__m_copies") - 1)))
-    place = F.col("__m_epoch") * F.col("__m_n") + F.col("__m_at") + F.col("__m_i") * F.col("__m_tokens")
-    block = F.least(F.floor(place / F.col("__m_quota") * blocks), F.lit(blocks - 1))
+    numbered = rows.withColumn(i, F.row_number().over(Window.partitionBy(*keys).orderBy(F.xxhash64(text), F.xxhash64(F.lit(1), text))) - 1)
+    copied = numbered.join(places, keys).withColumn(epoch, F.explode(F.sequence(F.lit(0).cast("long"), F.col(copies) - 1)))
+    place = F.col(epoch) * F.col(n) + F.col(at) + F.col(i) * F.col(tokens)
+    of_place = F.least(F.floor(place / F.col(quota) * blocks), F.lit(blocks - 1))
     parts = min(blocks, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    doc_id = F.when(~F.col("__m_none"), F.col("__m_id"))
-    slot = [F.xxhash64(doc_id, "__m_epoch", F.col("__m_i").cast("long")), doc_id, "__m_epoch", "__m_i", "__m_tokens", "__m_source"]
-    dealt = copied.withColumn("__m_block", block.cast("long")).repartitionById(parts, F.floor(F.col("__m_block") * parts / blocks).cast("int"))
-    return dealt.sortWithinPartitions("__m_block", *slot).select(*(dealt[c] for c in docs.columns))
+    doc_id = F.when(~F.col(none), F.col(known_id))
+    slot = [F.xxhash64(doc_id, epoch, F.col(i).cast("long")), doc_id, epoch, i, tokens, source]
+    dealt = copied.withColumn(block, of_place.cast("long")).repartitionById(parts, F.floor(F.col(block) * parts / blocks).cast("int"))
+    return dealt.sortWithinPartitions(block, *slot).select(*(dealt[c] for c in docs.columns))

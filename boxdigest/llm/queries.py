@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from boxdigest.llm import chat, langid, license_scan, lm, lshforest, media, mixing, packing, sharding, vectors
-from boxdigest.llm.common import WORD, table
+from boxdigest.llm.common import WORD, spread, table
 
 
 def vocabulary(name: str = "word_bpe_49k.json") -> str:
@@ -23,11 +23,11 @@ def op1(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return license_scan.scan(table(spark, sf_dir, "documents"))
+    return license_scan.scan(spread(table(spark, sf_dir, "documents")))
 
 
 def op3(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return langid.identify(table(spark, sf_dir, "documents"))
+    return langid.identify(spread(table(spark, sf_dir, "documents")))
 
 
 #: Text that holds the template's own control strings, for the conversation that tests escaping.
@@ -50,20 +50,20 @@ def op5(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mixing.stream(table(spark, sf_dir, "documents"))
+    return mixing.stream(spread(table(spark, sf_dir, "documents")))
 
 
 def op7(spark: SparkSession, sf_dir: str) -> DataFrame:
-    read = media.media_features(media.with_media(table(spark, sf_dir, "documents")))
+    read = media.media_features(media.with_media(spread(table(spark, sf_dir, "documents"))))
     return read.withColumn("feature", F.lower(F.hex("phash"))).drop("phash")
 
 
 def op8(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return lshforest.jaccard_join(table(spark, sf_dir, "documents"))
+    return lshforest.jaccard_join(spread(table(spark, sf_dir, "documents")))
 
 
 def op9(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return lm.pseudo_likelihood(table(spark, sf_dir, "documents"))
+    return lm.pseudo_likelihood(spread(table(spark, sf_dir, "documents")))
 
 
 def op10(spark: SparkSession, sf_dir: str) -> DataFrame:

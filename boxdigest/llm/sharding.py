@@ -5,7 +5,8 @@ least ``-ln(u) / weight``. Key and shard count alone decide, so a further shard
 takes records into itself. DataFrame functions only.
 
 Slots number the rows of a shard from 0 without gaps and without a window over a
-whole shard: rows are counted by (shard, bucket), the counts' running sums are the
+whole shard: rows are counted by (shard, bucket), where buckets follow
+the number of rows, the counts' running sums are the
 buckets' offsets, and only rows of one bucket are ranked together. Equal rows are
 counted first and expanded last, in chunks, so a key with a third of all rows is
 neither ranked nor written by one task.
@@ -21,10 +22,9 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from boxdigest.llm.common import checkpointed
+from boxdigest.llm.common import bucket_bits, checkpointed
 
 SHARDS = 16
-BUCKETS = 4096
 CHUNK = 1 << 16
 
 
@@ -50,12 +50,11 @@ def with_shards(records: DataFrame, key: str, weights: Sequence[float], column:
     return records.withColumn(column, shard_of(records[key], weights))
 
 
-def with_slots(rows: DataFrame, group: str, column: str = "slot", buckets: int = BUCKETS) -> DataFrame:
-    """Numbers the rows of each group from 0 in an order set by all their columns."""
+def with_slots(rows: DataFrame, group: str, column: str = "slot") -> DataFrame:
+    """Numbers the rows of each group from 0 in an order set by all their columns. Buckets follow the number of rows."""
     keys = rows.columns
-    counted = checkpointed(
-        rows.groupBy(*keys).agg(F.count("*").alias("__n")).withColumn("__b", F.pmod(F.xxhash64(*keys), F.lit(buckets)))
-    )
+    counted = checkpointed(rows.groupBy(*keys).agg(F.count("*").alias("__n")))
+    counted = counted.withColumn("__b", F.pmod(F.xxhash64(*keys), F.lit(1 << bucket_bits(counted.count()))))
     in_group = Window.partitionBy(group).orderBy("__b").rowsBetween(Window.unboundedPreceding, -1)
     offsets = (
         counted.groupBy(group, "__b")

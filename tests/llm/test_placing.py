@@ -106,6 +106,28 @@ def test_packing_of_odd_rows(make_docs, odd_rows):
     assert packing.pack(make_docs([]), vocabulary()).collect() == []
 
 
+def test_other_vocabularies_give_the_library_s_ids():
+    """A vocabulary with other rules is left to the library; the fast path agrees on every simple character."""
+    from tokenizers import Tokenizer
+
+    texts = [*packing._probes(), "İ <|x|> 文字", "Ɓa ƁƆ Ɵɵ Ⱥ"]
+    for name, fast in (("word_bpe_49k.json", True), ("byte_bpe_50k.json", False)):
+        path = vocabulary(name)
+        encoder, library = packing.WordEncoder(path), Tokenizer.from_file(path)
+        assert encoder.fast == fast
+        for text in texts:
+            assert np.frombuffer(encoder.encode(text), "<u4").tolist() == library.encode(text, add_special_tokens=False).ids
+
+
+def test_fill_of_sequences(make_docs):
+    rng = np.random.default_rng(2)
+    docs = make_docs([(i, "word " * int(rng.integers(1, 900))) for i in range(1500)])
+    for parts, least in ((1, 0.97), (8, 0.93)):
+        rows = packing.pack(docs.repartition(parts), vocabulary(), emit_ids=False).collect()
+        used = len({r.sequence_id for r in rows})
+        assert sum(r.length for r in rows) / (2048 * used) > least
+
+
 def test_bins_are_best_fit_and_bounded():
     bins = packing.OpenBins(10, 2)
     assert bins.place(6) == (0, 0)
@@ -164,6 +186,58 @@ def test_exponent_meets_an_entropy(spark):
     assert mixing.choose_exponent(sources, max_repeat=1e9)["alpha"] == 0.0
 
 
+def test_limits_that_cannot_be_met_are_refused(spark):
+    sources = spark.createDataFrame([("a", 1000), ("b", 100)], "source string, n long")
+    with pytest.raises(ValueError):
+        mixing.choose_exponent(sources, entropy=0.01)
+    with pytest.raises(ValueError):
+        mixing.choose_exponent(sources, max_repeat=2.0, budget=5000.0)
+
+
+def rebuilt_stream(rows, keys, block_tokens, max_repeat):
+    """The stream by its definition; keys: the engine's hashes of ids and of (id, epoch, number)."""
+    by = collections.defaultdict(list)
+    for (doc_id, _, source, tokens), times in collections.Counter(rows).items():
+        by[source].append((keys[doc_id,], doc_id, tokens, times))
+    n = {s: sum(t * m for _, _, t, m in v) for s, v in by.items()}
+    low, high = 0.0, 1.0
+    repeat = lambda a: max((n[s] / max(n.values())) ** (a - 1) for s in n) / min((n[s] / max(n.values())) ** (a - 1) for s in n)
+    for _ in range(60):
+        middle = (low + high) / 2
+        low, high = (low, middle) if repeat(middle) <= max_repeat * (1 + 1e-12) else (middle, high)
+    alpha = high if repeat(0.0) > max_repeat else 0.0
+    power = {s: (n[s] / max(n.values())) ** (alpha - 1) for s in n}
+    passes = {s: power[s] / min(power.values()) for s in n}
+    total = sum(passes[s] * n[s] for s in n)
+    blocks, held = max(1, int(np.ceil(total / block_tokens - 1e-9))), collections.defaultdict(list)
+    for s, v in by.items():
+        full, at, ordered = int(passes[s] + 1e-6), 0, []
+        for key, doc_id, tokens, times in sorted(v, key=lambda x: (x[0], x[1] is not None, x[1] or 0, x[2])):
+            ordered.append((key, doc_id, tokens, times, at))
+            at += tokens * times
+        last = max((o[0] for o in ordered if o[4] < (passes[s] - full) * n[s] - 0.5), default=-1)
+        for key, doc_id, tokens, times, at in ordered:
+            for epoch in range(full + (key <= last)):
+                for i in range(times):
+                    place = epoch * n[s] + at + i * tokens
+                    held[min(int(place / (passes[s] * n[s]) * blocks), blocks - 1)].append((keys[doc_id, epoch, i], doc_id, epoch, s))
+    return {(b, slot): r[1:] for b, v in held.items() for slot, r in enumerate(sorted(v, key=lambda x: x[0]))}
+
+
+def test_stream_equals_its_definition(spark, make_docs):
+    from pyspark.sql import functions as F
+
+    rng = np.random.default_rng(12)
+    rows = [(i, "w " * int(rng.integers(0, 30)), "en", "aaaabbc"[i % 7]) for i in range(700)] + [(3, "w w", "en", "a")] * 4
+    out = mixing.stream(make_docs(rows), block_tokens=900, max_repeat=1.7).collect()
+    ids = spark.range(700).withColumn("id", F.col("id").cast("long"))
+    keys = {(r.id,): r.v for r in ids.select("id", mixing.order_of(F.col("id")).alias("v")).collect()}
+    many = ids.crossJoin(spark.range(3).select(F.col("id").alias("e"))).crossJoin(spark.range(6).select(F.col("id").alias("i")))
+    keys |= {(r.id, r.e, r.i): r.h for r in many.select("id", "e", "i", F.xxhash64("id", "e", "i").alias("h")).collect()}
+    want = rebuilt_stream([(i, None, s, t.count("w") + 1) for i, t, _, s in rows], keys, 900, 1.7)
+    assert {(r.block, r.slot): (r.doc_id, r.epoch, r.source) for r in out} == want
+
+
 def test_mixing_of_odd_rows(make_docs, odd_rows):
     rows = [(i, t, "en", s) for (i, t), s in zip(odd_rows, [None, "", "a", "b", "a", "a", "a", "b", "c", None, "c"], strict=True)]
     docs = make_docs(rows, clash=True)

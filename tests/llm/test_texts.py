@@ -43,6 +43,26 @@ def test_scan_equals_brute_force(spark, sf_dir):
     check_scan(spark.read.parquet(f"{sf_dir}/documents.parquet"))
 
 
+def test_long_templates_are_found_anywhere(make_docs):
+    """Templates of 20 to 300 words, whole or with a tenth of their words changed, at any place of a text."""
+    rng = np.random.default_rng(4)
+    words = [f"w{i}" for i in range(4000)]
+    templates = [(f"t{n}", " ".join(rng.choice(words, n, replace=False))) for n in (20, 32, 33, 60, 64, 100, 300)]
+    filler = lambda n: " ".join(f"f{i}" for i in rng.integers(0, 500, n))
+    rows, want = [], {}
+    for t, (label, text) in enumerate(templates):
+        parts = text.split()
+        changed = [("x" + w) if i % 12 == 5 else w for i, w in enumerate(parts)]
+        broken = [("x" + w) if i % 4 == 1 else w for i, w in enumerate(parts)]
+        for p, before in enumerate((0, 1, 17, 31, 63, 200)):
+            for v, (body, found) in enumerate(((parts, True), (changed, True), (broken, False))):
+                key = t * 100 + p * 10 + v
+                rows.append((key, f"{filler(before)} {' '.join(body)} {filler(p * 40)}"))
+                want[key] = label if found else ""
+    got = {r.doc_id: r.labels for r in license_scan.scan(make_docs(rows), templates).collect()}
+    assert got == want
+
+
 def test_scan_of_odd_rows(make_docs, odd_rows):
     fill = "lorem " * 57
     extra = [
