@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from boxdigest.llm import langid, lshforest, mixing, packing
-from boxdigest.llm.common import checkpointed, table
+from boxdigest.llm.common import checkpointed, fresh, table
 from boxdigest.llm.queries import vocabulary
 
 #: A document stays if one language holds this share of its letters.
@@ -29,7 +29,7 @@ def _marks(docs: DataFrame) -> list[Column]:
 
 def _matched(docs: DataFrame, rows: DataFrame, how: str) -> DataFrame:
     """The rows of docs whose id and text are (left_semi) or are not (left_anti) among rows (doc_id, t1, t2)."""
-    keys = ["__d", "__t1", "__t2"]
+    keys = fresh(docs, "doc", "t1", "t2")
     side = checkpointed(rows.select("doc_id", "t1", "t2").distinct().toDF(*keys))
     side = F.broadcast(side) if side.count() <= BROADCAST_IDS else side
     same = reduce(and_, (mark.eqNullSafe(side[key]) for mark, key in zip(_marks(docs), keys, strict=True)))
