@@ -3,14 +3,20 @@
 Both go level by level: the frontier (query, node to open) joins the next level's nodes,
 and what is emitted leaves the loop. What a level finds is checkpointed once; frontier,
 items and trace are filters of it. The frontier's rows follow budget and queries, not
-the data; it is sent to the executors only up to a checked size.
+the data; it is sent to the executors only up to a checked size. The ranges of ids it
+asks for are pushed into the scan of the level, so what is read follows the pages opened.
+
+k and alpha may differ from query to query: columns ``k`` and ``alpha`` of the queries
+come before the parameters, so one descent serves a whole grid of settings.
 """
 
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
+from operator import or_
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from boxdigest.pyramid import Pyramid
@@ -18,7 +24,9 @@ from boxdigest.regions import Region, clipped, covered_share, inside, meets, ove
 from boxdigest.session import checkpointed
 
 #: Frontier rows (48 bytes each) sent to every executor; larger frontiers are joined by shuffle.
-BROADCAST_ROWS = 5_000_000
+BROADCAST_ROWS = 200_000
+#: Ranges of ids that are pushed into a scan.
+RANGES = 48
 QUERY_COLUMNS = ("query_id", "qxlo", "qylo", "qxhi", "qyhi")
 CORNERS = ("xlo", "ylo", "xhi", "yhi")
 EPS = 1e-9
@@ -36,21 +44,38 @@ def small(df: DataFrame, rows: int) -> DataFrame:
     return F.broadcast(df) if rows <= BROADCAST_ROWS else df
 
 
-def start(pyramid: Pyramid, queries: DataFrame) -> DataFrame:
-    """The root of the pyramid for each query that it meets."""
+def start(pyramid: Pyramid, queries: DataFrame, k: int, alpha: float) -> DataFrame:
+    """The root of the pyramid for each query that it meets, with the boxes wanted (alpha * k)."""
+    given = lambda c, v: F.col(c).cast("double") if c in queries.columns else F.lit(float(v))
     root = pyramid.level(pyramid.height).select("node_id", *CORNERS)
-    return queries.select(*QUERY_COLUMNS).join(F.broadcast(root), meets()).select(*QUERY_COLUMNS, "node_id")
+    return queries.select(*QUERY_COLUMNS, (given("alpha", alpha) * given("k", k)).alias("want")).join(F.broadcast(root), meets()).select(*QUERY_COLUMNS, "want", "node_id")
+
+
+def asked(frontier: DataFrame, last: int) -> tuple[int, list[tuple[int, int]]]:
+    """(rows of the frontier, ranges of ids that hold its nodes): one row for each of RANGES stretches of ids."""
+    stretch = F.floor(F.col("node_id") * F.lit(RANGES) / F.lit(last + 1))
+    rows = frontier.groupBy(stretch.alias("s")).agg(F.min("node_id").alias("a"), F.max("node_id").alias("b"), F.count("*").alias("m")).collect()
+    return sum(r.m for r in rows), sorted((r.a, r.b) for r in rows)
+
+
+def within(column: str, ranges: list[tuple[int, int]]) -> Column:
+    """Whether ids lie in one of the ranges; simple enough for files and their pages to be left out by statistics."""
+    tests = [(F.col(column) >= a) & (F.col(column) <= b) for a, b in ranges]
+    while len(tests) > 1:  # a flat tree
+        tests = [reduce(or_, tests[i : i + 2]) for i in range(0, len(tests), 2)]
+    return tests[0] if tests else F.lit(False)
 
 
-def children(pyramid: Pyramid, frontier: DataFrame, rows: int, level: int, rule: str, region: Region | None = None) -> DataFrame:
+def children(pyramid: Pyramid, frontier: DataFrame, seen: tuple[int, list[tuple[int, int]]], level: int, rule: str, region: Region | None = None) -> DataFrame:
     """The entries of the opened nodes (of this level) that meet the query: clipped box, weight, exactness.
 
     With a region, the queries are its bounding box, and nodes count the share of their area within it.
     """
+    rows, ranges = seen
     if level:
-        below = pyramid.level(level - 1).select(F.col("parent_id").alias("__p"), F.col("node_id").alias("child"), *CORNERS, "n")
+        below = pyramid.level(level - 1).where(within("parent_id", ranges)).select(F.col("parent_id").alias("__p"), F.col("node_id").alias("child"), *CORNERS, "n")
     else:
-        below = pyramid.items.select(F.col("leaf_id").alias("__p"), F.lit(None).cast("long").alias("child"), *CORNERS, F.col("weight").alias("n"))
+        below = pyramid.items.where(within("leaf_id", ranges)).select(F.col("leaf_id").alias("__p"), F.lit(None).cast("long").alias("child"), *CORNERS, F.col("weight").alias("n"))
     pairs = below.join(small(frontier, rows), (F.col("__p") == F.col("node_id")) & meets())
     if region is not None:
         return _in_region(pairs, frontier, level, region)
@@ -94,22 +119,22 @@ def _union(parts: list[DataFrame]) -> DataFrame:
 
 def level_descent(pyramid: Pyramid, queries: DataFrame, k: int, alpha: float = 8.0, count_rule: str = "node_area", region: Region | None = None) -> Descent:
     """Emits, for each query, the first level with alpha * k boxes in it at least (or the objects)."""
-    frontier = checkpointed(start(pyramid, queries))
+    frontier = checkpointed(start(pyramid, queries, k, alpha))
     items, traces = [], []
     for level in range(pyramid.height, -1, -1):
-        rows = frontier.count()
-        if not rows and items:
+        seen = asked(frontier, pyramid.last[level] if pyramid.last else 0)
+        if not seen[0] and items:
             break
-        found = children(pyramid, frontier, rows, level, count_rule, region)
+        found = children(pyramid, frontier, seen, level, count_rule, region)
         if level:
             # fewer than alpha * k nodes were opened for a query, so a window holds fan-outs of these at most
-            found = found.withColumn("stop", F.count("*").over(Window.partitionBy("query_id")) >= alpha * k)
+            found = found.withColumn("stop", F.count("*").over(Window.partitionBy("query_id")) >= F.col("want"))
         found = checkpointed(found)
         items.append((found.where("stop") if level else found).select(*_item_columns(level)))
         traces.append(_opened(frontier, found, level))
         if level == 0:
             break
-        frontier = found.where(~F.col("stop")).select(*QUERY_COLUMNS, F.col("child").alias("node_id"))
+        frontier = found.where(~F.col("stop")).select(*QUERY_COLUMNS, "want", F.col("child").alias("node_id"))
     return Descent(_union(items), _traced(traces))
 
 
@@ -144,14 +169,13 @@ def predicted_loss(children: DataFrame, by: list[str], n: str = "weight", area:
 
 def budget_descent(pyramid: Pyramid, queries: DataFrame, k: int, alpha: float = 8.0, count_rule: str = "node_area", region: Region | None = None) -> Descent:
     """Splits a budget of alpha * k boxes top-down; a node with enough children in the query emits them all."""
-    budget = F.ceil(F.lit(alpha * k) - EPS).cast("int")
-    frontier = checkpointed(start(pyramid, queries).withColumn("kappa", budget))
+    frontier = checkpointed(start(pyramid, queries, k, alpha).withColumn("kappa", F.ceil(F.col("want") - EPS).cast("int")).drop("want"))
     items, traces = [], []
     for level in range(pyramid.height, -1, -1):
-        rows = frontier.count()
-        if not rows and items:
+        seen = asked(frontier, pyramid.last[level] if pyramid.last else 0)
+        if not seen[0] and items:
             break
-        found = children(pyramid, frontier, rows, level, count_rule, region)
+        found = children(pyramid, frontier, seen, level, count_rule, region)
         if level:
             by = ["query_id", "parent"]
             counted = found.withColumn("b", F.count("*").over(Window.partitionBy(*by))).withColumn(
@@ -169,10 +193,10 @@ def budget_descent(pyramid: Pyramid, queries: DataFrame, k: int, alpha: float =
 
 def exact_range(pyramid: Pyramid, queries: DataFrame) -> Descent:
     """All objects that meet each query, through every page that meets it."""
-    frontier = checkpointed(start(pyramid, queries))
+    frontier = checkpointed(start(pyramid, queries, 1, 1.0).drop("want"))
     traces = []
     for level in range(pyramid.height, -1, -1):
-        found = children(pyramid, frontier, frontier.count(), level, "node_area")
+        found = children(pyramid, frontier, asked(frontier, pyramid.last[level] if pyramid.last else 0), level, "node_area")
         found = checkpointed(found) if level else found
         traces.append(_opened(frontier, found, level))
         if level:

@@ -38,3 +38,9 @@ def checkpointed(df: DataFrame) -> DataFrame:
     """A reliable checkpoint in the session's shared folder."""
     prepared(df.sparkSession)
     return df.checkpoint(eager=True)
+
+
+def remove_folder(spark: SparkSession, path: str) -> None:
+    """Deletes a folder of any file system the session knows."""
+    place = spark._jvm.org.apache.hadoop.fs.Path(path)
+    place.getFileSystem(spark._jsc.hadoopConfiguration()).delete(place, True)

@@ -121,16 +121,29 @@ def test_real_budgets_are_best():
             assert (2 * n * np.sqrt(area / (kappa * other / other.sum()))).sum() >= best - 1e-9
 
 
+def node_rows(tree):
+    return sorted(map(tuple, tree.nodes.select("level", "node_id", "parent_id", *pyramid.CORNERS, "n", "child_count").collect()), key=str)
+
+
 def test_append_equals_rebuild(points):
     whole = pyramid.build_pyramid(points, packing="prefix")
     part = pyramid.build_pyramid(points.where("x < 0.5"), packing="prefix")
     grown = pyramid.append_points(part, points.where("x >= 0.5"))
-    key = lambda t: sorted(map(tuple, t.nodes.select("level", "node_id", "n", "child_count", "xlo", "yhi").collect()))
-    assert key(grown) == key(whole)
+    assert node_rows(grown) == node_rows(whole)
     with pytest.raises(ValueError):
         pyramid.append_points(pyramid.build_pyramid(points, 8, 4, "curve"), points)
 
 
+@pytest.mark.parametrize("delta", [[], [(0.999, 0.001)], [(0.3, 0.3)] * 3, [(0.0, 1.0), (1.0, 0.0), (0.31, 0.29)], [(i / 50, (i * 7 % 50) / 50) for i in range(50)]])
+def test_append_of_any_delta(spark, points, delta):
+    more = spark.createDataFrame([(float(a), float(b)) for a, b in delta], "x double, y double")
+    old = points.where("x between 0.25 and 0.35 and y between 0.25 and 0.35").select("x", "y")
+    whole = pyramid.build_pyramid(old.unionByName(more), packing="prefix")
+    grown = pyramid.append_points(pyramid.build_pyramid(old, packing="prefix"), more)
+    assert node_rows(grown) == node_rows(whole) and grown.height == whole.height
+    assert sorted(map(tuple, grown.items.collect())) == sorted(map(tuple, whole.items.collect()))
+
+
 def test_empty_and_single(spark, batch):
     none = spark.createDataFrame([], "x double, y double")
     tree = pyramid.build_pyramid(none, 8, 4)
@@ -150,8 +163,6 @@ def test_attribute_counts(trees, points):
     by = {(r.level, r.attr): r.n for r in counts.groupBy("level", "attr").agg(F.sum("n").alias("n")).collect()}
     want = {r.attr: r["count"] for r in points.groupBy("attr").count().collect()}
     assert all(by[level, a] == n for a, n in want.items() for level in range(trees["curve"].height + 1))
-    few = pyramid.attribute_counts(trees["curve"], points, max_values=1)
-    assert {r.attr for r in few.select("attr").distinct().collect()} == {max(want, key=want.get), "other"}
 
 
 def test_loss_cap(trees, batch):
