@@ -9,12 +9,15 @@ from pyspark.sql import functions as F
 
 from boxdigest.curve import ORDER, collapse_cells, with_hilbert
 from boxdigest.descent import DESCENTS
-from boxdigest.greedy import greedy_grouping
+from boxdigest.greedy import MAX_ITEMS, greedy_grouping
 from boxdigest.line import Layers, box_cost_grouping, line_grouping
+from boxdigest.measures import BOX_BYTES, POINT_BYTES, timed
 from boxdigest.model import DIGEST
 from boxdigest.pyramid import Pyramid
+from boxdigest.session import checkpointed
 
-MAX_MONOTONE, MAX_QUADRATIC = 200_000, 5_000
+#: Cells of one query that a task takes: programs on more are refused before their rows are brought together.
+MAX_CELLS = {"curve": 4_000_000, "box": 5_000}
 CORNERS = ["xlo", "ylo", "xhi", "yhi"]
 
 
@@ -45,15 +48,9 @@ def hilbert_2d(cells: np.ndarray, order: int) -> np.ndarray:
 
 def curve_groups(box: np.ndarray, w: np.ndarray, k: int, order: int = ORDER, cost: str = "curve") -> np.ndarray:
     """Groups of boxes (rows of corners) by runs of their centroids' curve values."""
-    centre = np.clip((box[:, :2] + box[:, 2:]) / 2, 0, 1)
-    limit = MAX_QUADRATIC if cost == "box" else MAX_MONOTONE
-    while True:
-        side = 1 << order
-        key = hilbert_2d(np.minimum((centre * side).astype(np.int64), side - 1), order)
-        cells, member = np.unique(key, return_inverse=True)
-        if len(cells) <= limit or order == 1:
-            break
-        order -= 1  # fewer cells, all items kept
+    centre, side = np.clip((box[:, :2] + box[:, 2:]) / 2, 0, 1), 1 << order
+    key = hilbert_2d(np.minimum((centre * side).astype(np.int64), side - 1), order)
+    cells, member = np.unique(key, return_inverse=True)
     weight = np.bincount(member, w, len(cells))
     if cost == "curve":
         group, _ = line_grouping(cells, weight, k)
@@ -67,7 +64,10 @@ def curve_groups(box: np.ndarray, w: np.ndarray, k: int, order: int = ORDER, cos
     return group[member]
 
 
-def group_boxes(box: np.ndarray, w: np.ndarray, k: int, grouping: str, *, seeds: int, rng: int, query: int, anchor: str, order: int, cost: str, seed_policy: str) -> np.ndarray:
+def group_boxes(
+    box: np.ndarray, w: np.ndarray, k: int, grouping: str, *, seeds: int = 10, rng: int = 0, query: int = 0, anchor: str = "centroid", order: int = ORDER,
+    cost: str = "curve", seed_policy: str = "random", max_items: int = MAX_ITEMS,
+) -> np.ndarray:
     if len(w) <= k:
         return np.arange(len(w))
     if grouping == "curve":
@@ -75,7 +75,7 @@ def group_boxes(box: np.ndarray, w: np.ndarray, k: int, grouping: str, *, seeds:
     if grouping == "greedy":
         centre = (box[:, :2] + box[:, 2:]) / 2
         lo, hi = (box[:, :2], box[:, 2:]) if anchor == "box" else (centre, centre)
-        return greedy_grouping(lo, hi, w, k, seeds, rng, seed_policy, query)
+        return greedy_grouping(lo, hi, w, k, seeds, rng, seed_policy, query, max_items)
     raise ValueError("grouping must be curve or greedy")
 
 
@@ -88,29 +88,57 @@ def _emit(query: int, box: np.ndarray, w: np.ndarray, exact: np.ndarray, group:
 
 
 def _sorted_items(rows: pd.DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    rows = rows[rows["weight"] > 0].sort_values([*CORNERS, "weight"], kind="stable")
+    rows = _in_order(rows)
     exact = rows["is_exact"].to_numpy() if "is_exact" in rows else np.ones(len(rows), bool)
     return rows[CORNERS].to_numpy(float), rows["weight"].to_numpy(float), exact
 
 
-def group_items(
-    items: DataFrame, k: int, grouping: str = "greedy", *, seeds: int = 10, rng: int = 0, anchor: str = "centroid",
-    order: int = ORDER, cost: str = "curve", seed_policy: str = "random",
-) -> DataFrame:
+def _in_order(rows: pd.DataFrame) -> pd.DataFrame:
+    return rows[rows["weight"] > 0].sort_values([*CORNERS, "weight"], kind="stable")
+
+
+def group_items(items: DataFrame, k: int, grouping: str = "greedy", **how) -> DataFrame:
     """Groups each query's weighted boxes into at most k; items are in the order of a few hundred a query.
 
     Items without weight are dropped; at most k items are returned as they are. Counts are the members'
     weights, boxes the unions of the members' boxes, while grouping goes by centroids (or ``anchor='box'``).
+    A column k of the items comes before the parameter. ``how``: see :func:`group_boxes`.
     """
 
     def kernel(rows: pd.DataFrame) -> pd.DataFrame:
         query = int(rows["query_id"].iloc[0])
         box, w, exact = _sorted_items(rows)
-        group = group_boxes(box, w, k, grouping, seeds=seeds, rng=rng, query=query, anchor=anchor, order=order, cost=cost, seed_policy=seed_policy)
-        return _emit(query, box, w, exact, group)
+        return _emit(query, box, w, exact, group_boxes(box, w, int(rows["k"].iloc[0]) if "k" in rows else k, grouping, query=query, **how))
 
-    columns = ["query_id", *CORNERS, "weight", *(["is_exact"] if "is_exact" in items.columns else [])]
-    return items.select(*columns).groupBy("query_id").applyInPandas(kernel, DIGEST)
+    columns = ["query_id", *CORNERS, "weight", *(c for c in ("is_exact", "k") if c in items.columns)]
+    return items.select(*columns).groupBy("query_id").applyInPandas(timed(kernel), DIGEST)
+
+
+def boxed_items(items: DataFrame, k: int, grouping: str = "greedy", **how) -> DataFrame:
+    """The items a descent emits (query_id, box, weight, level, node_id) with the number of the digest's box each is counted in."""
+
+    def kernel(rows: pd.DataFrame) -> pd.DataFrame:
+        rows, query = _in_order(rows), int(rows["query_id"].iloc[0])
+        group = group_boxes(rows[CORNERS].to_numpy(float), rows["weight"].to_numpy(float), k, grouping, query=query, **how)
+        return rows.assign(box_no=np.unique(group, return_inverse=True)[1].astype("int32"))
+
+    columns = ["query_id", *CORNERS, "weight", "level", "node_id"]
+    schema = "query_id bigint, xlo double, ylo double, xhi double, yhi double, weight double, level int, node_id bigint, box_no int"
+    return items.select(*columns).groupBy("query_id").applyInPandas(timed(kernel), schema)
+
+
+def box_attributes(boxed: DataFrame, pyramid: Pyramid, attributes: DataFrame, points: DataFrame, attr: str = "attr") -> DataFrame:
+    """(query_id, box_no, attr, n): how many objects of each value a digest's box counts.
+
+    Emitted nodes give the counts of ``pyramid.attribute_counts`` at the share of the node that is counted;
+    emitted objects are looked up among the points.
+    """
+    whole = pyramid.nodes.select("level", "node_id", F.col("n").alias("whole"))
+    nodes = boxed.where("level >= 0").join(whole, ["level", "node_id"]).withColumn("part", F.col("weight") / F.col("whole")).join(attributes, ["level", "node_id"])
+    counted = points.groupBy(F.col("x").alias("xlo"), F.col("y").alias("ylo"), F.col(attr).alias("attr")).agg(F.count("*").alias("n"))
+    single = boxed.where("level < 0").join(counted, ["xlo", "ylo"])
+    parts = nodes.select("query_id", "box_no", "attr", (F.col("n") * F.col("part")).alias("n")).unionByName(single.select("query_id", "box_no", "attr", F.col("n").cast("double").alias("n")))
+    return parts.groupBy("query_id", "box_no", "attr").agg(F.sum("n").alias("n"))
 
 
 def digest(
@@ -146,37 +174,41 @@ def refine_counts(items: DataFrame, pyramid: Pyramid, queries: DataFrame) -> Dat
 
 
 def curve_grouping(points: DataFrame, k: int, order: int = ORDER, cost: str = "curve") -> DataFrame:
-    """Curve grouping of the points (query_id, x, y) themselves: one weighted item for each curve cell."""
-    cells = collapse_cells(with_hilbert(points, order))
+    """Curve grouping of the points (query_id, x, y) themselves: one weighted item for each curve cell.
+
+    All cells of a query meet in one task. A query with more of them than MAX_CELLS is refused before that:
+    ask for a lower ``order``, or descend an index.
+    """
+    if cost not in MAX_CELLS:
+        raise ValueError("cost must be curve or box")
+    cells = checkpointed(collapse_cells(with_hilbert(points, order)))
+    most = cells.groupBy("query_id").count().agg(F.max("count")).first()[0] or 0
+    if most > MAX_CELLS[cost]:
+        raise ValueError(f"{most} cells of one query are too many for one task (cost {cost}: {MAX_CELLS[cost]}); ask for an order below {order}, or descend an index")
 
     def kernel(rows: pd.DataFrame) -> pd.DataFrame:
         rows = rows.sort_values("key")
         box, w = rows[CORNERS].to_numpy(float), rows["weight"].to_numpy(float)
-        shift = 0
-        keys = rows["key"].to_numpy()
-        limit = MAX_QUADRATIC if cost == "box" else MAX_MONOTONE
-        while len(cell := np.unique(keys >> (2 * shift))) > limit:
-            shift += 1
-        member = np.searchsorted(cell, keys >> (2 * shift))
-        weight = np.bincount(member, w, len(cell))
-        if cost == "curve":
-            group, _ = line_grouping(cell, weight, k)
-        else:
-            lo, hi = np.full((len(cell), 2), np.inf), np.full((len(cell), 2), -np.inf)
-            np.minimum.at(lo, member, box[:, :2])
-            np.maximum.at(hi, member, box[:, 2:])
-            group, _ = box_cost_grouping(lo, hi, weight, k)
-        return _emit(int(rows["query_id"].iloc[0]), box, w, np.ones(len(w), bool), group[member])
+        group, _ = line_grouping(rows["key"].to_numpy(), w, k) if cost == "curve" else box_cost_grouping(box[:, :2], box[:, 2:], w, k)
+        return _emit(int(rows["query_id"].iloc[0]), box, w, np.ones(len(w), bool), group)
+
+    return cells.groupBy("query_id").applyInPandas(timed(kernel), DIGEST)
 
-    return cells.groupBy("query_id").applyInPandas(kernel, DIGEST)
 
+def digest_points(points: DataFrame, k: int, grouping: str = "curve", order: int | None = None, **how) -> DataFrame:
+    """Digests of the points of each query without an index.
 
-def digest_points(points: DataFrame, k: int, grouping: str = "curve", order: int = 8, **how) -> DataFrame:
-    """Digests of the points of each query without an index: cells of the curve are the items."""
+    Curve grouping takes the cells of the curve, greedy grouping the distinct points, or cells if an ``order`` is given.
+    """
     if grouping == "curve":
-        return curve_grouping(points, k, **how)
-    cells = collapse_cells(with_hilbert(points, order))
-    return group_items(cells, k, grouping, **how)
+        return curve_grouping(points, k, ORDER if order is None else order, **how)
+    return group_items(collapse_points_of_queries(points) if order is None else collapse_cells(with_hilbert(points, order)), k, grouping, **how)
+
+
+def collapse_points_of_queries(points: DataFrame) -> DataFrame:
+    """The distinct points of each query as weighted items."""
+    corners = [F.col(a).alias(b) for a, b in zip("xyxy", CORNERS, strict=True)]
+    return points.groupBy("query_id", "x", "y").agg(F.count("*").cast("double").alias("weight")).select("query_id", *corners, "weight")
 
 
 def digest_for_loss(items: DataFrame, cap: float, grouping: str = "curve", strategy: str = "binary", *, seeds: int = 10, rng: int = 0, order: int = ORDER) -> DataFrame:
@@ -205,7 +237,7 @@ def digest_for_loss(items: DataFrame, cap: float, grouping: str = "curve", strat
                     mark[program.starts(k)[1:]] = 1
                     group = np.cumsum(mark)[member]
                 else:
-                    group = group_boxes(box, w, k, grouping, seeds=seeds, rng=rng, query=query, anchor="centroid", order=order, cost="curve", seed_policy="random")
+                    group = group_boxes(box, w, k, grouping, seeds=seeds, rng=rng, query=query, order=order)
                 out = _emit(query, box, w, exact, group)
                 made[k] = out, float((out["cnt"] * (out["xhi"] - out["xlo"] + out["yhi"] - out["ylo"])).sum())
             return made[k]
@@ -224,7 +256,7 @@ def digest_for_loss(items: DataFrame, cap: float, grouping: str = "curve", strat
         return out.assign(k=np.int32(len(out)), loss=loss, met=loss <= cap)
 
     columns = ["query_id", *CORNERS, "weight", *(["is_exact"] if "is_exact" in items.columns else [])]
-    return items.select(*columns).groupBy("query_id").applyInPandas(kernel, DIGEST + ", k int, loss double, met boolean")
+    return items.select(*columns).groupBy("query_id").applyInPandas(timed(kernel), DIGEST + ", k int, loss double, met boolean")
 
 
 def progressive(items: DataFrame, k0: int = 10, ratio: int = 2, steps: int = 4, grouping: str = "greedy", **how):
@@ -237,7 +269,6 @@ def progressive(items: DataFrame, k0: int = 10, ratio: int = 2, steps: int = 4,
 
 def explore(points: DataFrame, window: tuple[float, float, float, float], byte_budget: int = 400, grouping: str = "greedy", pyramid: Pyramid | None = None, alpha: float = 8.0, **how) -> tuple[str, DataFrame]:
     """('points', the points) if these fit the byte budget, else ('digest', as many boxes as fit)."""
-    from boxdigest.measures import BOX_BYTES, POINT_BYTES
     from boxdigest.regions import filter_points, queries
 
     batch = queries(points.sparkSession, [window])

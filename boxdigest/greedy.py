@@ -119,18 +119,19 @@ def _seeds(policy: str, rest: np.ndarray, w: np.ndarray, count: int, key: tuple)
     raise ValueError(f"unknown seed policy {policy}")
 
 
-def greedy_grouping(lo, hi=None, ws=None, k: int = 1, seeds: int = 10, rng: int = 0, seed_policy: str = "random", query: int = 0) -> np.ndarray:
+def greedy_grouping(lo, hi=None, ws=None, k: int = 1, seeds: int = 10, rng: int = 0, seed_policy: str = "random", query: int = 0, max_items: int = MAX_ITEMS) -> np.ndarray:
     """The group of each item (rows of coordinates, or boxes lo..hi), at most k groups.
 
     Items are taken in their given order where scores tie. Draws depend on (rng, query, group) alone.
+    Time grows with the square of the items, so more than ``max_items`` are refused; a larger limit gives the same method.
     """
     if k < 1 or seeds < 1:
         raise ValueError("k and seeds must be positive")
     lo = np.asarray(lo, np.float64)
     hi = lo if hi is None else np.asarray(hi, np.float64)
     n = len(lo)
-    if n > MAX_ITEMS:
-        raise ValueError(f"{n} items are too many to grow groups of; descend an index or collapse cells to {MAX_ITEMS}")
+    if n > max_items:
+        raise ValueError(f"{n} items are more than max_items = {max_items}; raise it, descend an index or collapse cells")
     w = np.ones(n) if ws is None else np.asarray(ws, np.float64)
     group, rest = np.zeros(n, np.int64), np.arange(n)
     number = 0

@@ -18,10 +18,17 @@ def collapse_ties(df: DataFrame, x: str = "x") -> DataFrame:
     return df.groupBy(x).agg(weight.cast("double").alias("weight"))
 
 
+#: Back pointers (4 bytes each) that one dynamic program may hold.
+MAX_POINTERS = 250_000_000
+#: Points that the DataFrame form joins with each other.
+MAX_LAYER_POINTS = 20_000
+
+
 class Layers:
-    """All layers of the dynamic program: ``loss[j]`` for j + 1 runs, and ``cuts(j)``."""
+    """All layers of the dynamic program: ``loss(j)`` of j runs and where these start. Points are never merged or left out;
+    programs that would need more than MAX_POINTERS are refused."""
 
-    def __init__(self, xs, ws=None, k: int = 1, method: str = "monotone", min_size: float = 0.0):
+    def __init__(self, xs, ws=None, k: int = 1, method: str = "monotone", min_size: float = 0.0, keep: bool = False):
         self.x = np.asarray(xs, np.float64)
         n = len(self.x)
         if n and (np.diff(self.x) < 0).any():
@@ -29,15 +36,21 @@ class Layers:
         self.w = np.concatenate([[0.0], np.cumsum(np.ones(n) if ws is None else np.asarray(ws, np.float64))])
         self.min_size = min_size
         self.k = min(k, n)
+        if n * self.k > MAX_POINTERS:
+            raise ValueError(f"{n} points times {self.k} runs are too many for one program; ask for a lower curve order, or descend an index first")
         if min_size and method == "monotone":
             method = "quadratic"  # a lower bound on runs breaks the order of the argmins
         first = self.w[1:] * (self.x - self.x[0]) if n else np.empty(0)
         if min_size:
             first = np.where(self.w[1:] >= min_size, first, np.inf)
-        self.values, self.back = [first], [np.zeros(n, np.int32)]
+        value, self.back = first, [np.zeros(n, np.int32)]
+        self.losses = [float(first[-1])] if n else []
+        #: with ``keep``, the costs of all prefixes for each number of runs
+        self.values = [first] if keep else []
         for j in range(1, self.k):
-            value, back = (self._quadratic if method == "quadratic" else self._monotone)(self.values[-1], j)
-            self.values.append(value)
+            value, back = (self._quadratic if method == "quadratic" else self._monotone)(value, j)
+            self.losses.append(float(value[-1]))
+            self.values += [value] if keep else []
             self.back.append(back)
 
     def _quadratic(self, previous: np.ndarray, j: int) -> tuple[np.ndarray, np.ndarray]:
@@ -72,7 +85,7 @@ class Layers:
 
     def loss(self, j: int) -> float:
         """The cost of the best partition into j runs."""
-        return float(self.values[j - 1][-1])
+        return self.losses[j - 1]
 
     def starts(self, j: int) -> list[int]:
         """First positions of the j runs."""
@@ -130,9 +143,11 @@ def line_grouping_df(df: DataFrame, k: int, x: str = "x") -> DataFrame:
     """The dynamic program as DataFrame layers: (i, j, loss, start) for prefixes of the distinct points.
 
     Each layer joins the last one with the runs that may follow it and keeps the least cost for each
-    prefix. It serves one line of thousands of points; the kernel serves longer ones.
+    prefix. It serves one line of thousands of points and refuses more; the kernel serves longer ones.
     """
-    tied = collapse_ties(df, x)
+    tied = _fixed(collapse_ties(df, x))
+    if (n := tied.count()) > MAX_LAYER_POINTS:
+        raise ValueError(f"{n} points are too many to join with each other; use line_grouping")
     one = Window.orderBy(x)  # one line is one sequence
     line = tied.select(
         F.row_number().over(one).cast("long").alias("i"), F.col(x).alias("p"), F.sum("weight").over(one).alias("w"), F.min(x).over(one).alias("p0")

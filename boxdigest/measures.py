@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import uuid
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Four corners and a count of 4 bytes each; two coordinates of 4 bytes.
@@ -21,12 +24,21 @@ def avg_loss(boxes: DataFrame) -> DataFrame:
     return boxes.groupBy("query_id").agg(F.when(total > 0, F.sum(F.expr(f"cnt * {EXTENT}")) / total).alias("avg_loss"))
 
 
+#: Boxes (48 bytes each) sent to every executor.
+BROADCAST_BOXES = 200_000
+
+
 def audited_loss(points: DataFrame, boxes: DataFrame) -> DataFrame:
-    """Loss with true counts: each point (query_id, x, y) counts in the smallest box that holds it."""
-    held = points.join(boxes.drop("cnt", "is_exact"), "query_id").where("x between xlo and xhi and y between ylo and yhi")
-    best = held.groupBy("query_id", "x", "y").agg(F.min(F.expr(EXTENT)).alias("extent"))
-    counted = points.groupBy("query_id", "x", "y").count()
-    return counted.join(best, ["query_id", "x", "y"]).groupBy("query_id").agg(F.sum(F.col("count") * F.col("extent")).alias("audited_loss"))
+    """Loss with true counts: each point (query_id, x, y) counts in the smallest box that holds it.
+
+    A digest has k boxes a query: they go to the points, which stay where they are. Beyond the limit they are joined by query.
+    """
+    side = boxes.select("query_id", "xlo", "ylo", "xhi", "yhi")
+    side = F.broadcast(side) if boxes.count() <= BROADCAST_BOXES else side
+    distinct = points.groupBy("query_id", "x", "y").count()
+    held = distinct.join(side, "query_id").where("x between xlo and xhi and y between ylo and yhi")
+    best = held.groupBy("query_id", "x", "y", "count").agg(F.min(F.expr(EXTENT)).alias("extent"))
+    return best.groupBy("query_id").agg(F.sum(F.col("count") * F.col("extent")).alias("audited_loss"))
 
 
 def pages(trace: DataFrame) -> DataFrame:
@@ -68,35 +80,72 @@ def overlap(boxes: DataFrame) -> DataFrame:
     return met.groupBy(F.col("a.query_id").alias("query_id")).agg(F.count("*").alias("pairs"), F.sum(width * height).alias("area"))
 
 
-def cpu_ms(action) -> tuple[object, float]:
-    """(result, CPU milliseconds of the driver's process) of a call: what remains besides the executors' metrics."""
+def driver_cpu_ms(action) -> tuple[object, float]:
+    """(result, CPU milliseconds of the driver's Python process) of a call."""
     import time
 
     began = time.process_time()
     return action(), (time.process_time() - began) * 1000
 
 
-def spark_io(df: DataFrame) -> dict[str, int]:
-    """Runs a DataFrame without keeping its rows: bytes and rows read, bytes shuffled, tasks and stages of the run."""
-    import uuid
+def spent(spark: SparkSession, action: Callable[[], DataFrame]) -> dict[str, float]:
+    """What a method costs: its jobs (those it runs while it is planned, and the one that computes its rows) are added up.
 
-    context = df.sparkSession.sparkContext
+    bytes and rows read, bytes shuffled, tasks, stages, CPU milliseconds of the executors' JVMs and, where kernels are
+    timed by :func:`timed`, of their Python workers, and wall milliseconds.
+    """
+    import time
+
+    context = spark.sparkContext
     group = f"boxdigest-{uuid.uuid4().hex}"
-    context.setJobGroup(group, "spark_io")
+    python = context.accumulator(0.0)
+    began = time.time()
+    context.setJobGroup(group, "spent")
+    _PYTHON_MS.append(python)
     try:
-        df.write.format("noop").mode("overwrite").save()
+        action().write.format("noop").mode("overwrite").save()
     finally:
+        _PYTHON_MS.remove(python)
         context.setLocalProperty("spark.jobGroup.id", None)
+    wall = (time.time() - began) * 1000
     context._jsc.sc().listenerBus().waitUntilEmpty()
     tracker, store = context.statusTracker(), context._jsc.sc().statusStore()
     stages = {s for job in tracker.getJobIdsForGroup(group) for s in tracker.getJobInfo(job).stageIds}
-    found = {"bytes_read": 0, "rows_read": 0, "shuffle_bytes": 0, "tasks": 0, "stages": 0}
+    found = {"bytes_read": 0, "rows_read": 0, "shuffle_bytes": 0, "tasks": 0, "stages": 0, "jvm_ms": 0.0}
     for stage in stages:
         data = store.lastStageAttempt(stage)
         done = data.numCompleteTasks()
         found["bytes_read"] += data.inputBytes()
         found["rows_read"] += data.inputRecords()
         found["shuffle_bytes"] += data.shuffleWriteBytes()
+        found["jvm_ms"] += data.executorCpuTime() / 1e6
         found["tasks"] += done
         found["stages"] += done > 0
-    return found
+    return found | {"python_ms": python.value, "wall_ms": wall}
+
+
+#: Where kernels that are planned now add their CPU milliseconds (the last one).
+_PYTHON_MS: list = []
+
+
+def timed(kernel: Callable) -> Callable:
+    """A kernel that adds its CPU time to the accumulator of the :func:`spent` it is planned in, if any."""
+    if not _PYTHON_MS:
+        return kernel
+    total = _PYTHON_MS[-1]
+
+    def run(rows):
+        import time
+
+        began = time.process_time()
+        try:
+            return kernel(rows)
+        finally:
+            total.add((time.process_time() - began) * 1000)
+
+    return run
+
+
+def spark_io(df: DataFrame) -> dict[str, float]:
+    """:func:`spent` of computing a DataFrame."""
+    return spent(df.sparkSession, lambda: df)

@@ -34,7 +34,7 @@ def test_methods_agree_on_larger_lines():
     r = rng(2)
     for _ in range(20):
         xs, ws = np.sort(r.random(200)), r.random(200) + 0.1
-        a, b = (line.Layers(xs, ws, 9, m) for m in ("quadratic", "monotone"))
+        a, b = (line.Layers(xs, ws, 9, m, keep=True) for m in ("quadratic", "monotone"))
         assert np.allclose(a.values[-1][8:], b.values[-1][8:])
         losses = [a.loss(j) for j in range(1, 10)]
         assert all(x >= y - 1e-12 for x, y in zip(losses, losses[1:], strict=False))
@@ -82,7 +82,7 @@ def test_line_as_dataframe(spark):
     xs = [0.0, 5.0, 5.0, 5.0, 5.0, 10.0, 12.0, 13.0]
     rows = line.line_grouping_df(spark.createDataFrame([(x,) for x in xs], "x double"), 3).collect()
     u, n = np.unique(xs, return_counts=True)
-    made = line.Layers(u, n, 3)
+    made = line.Layers(u, n, 3, keep=True)
     for r in rows:
         assert r.loss == pytest.approx(made.values[r.j - 1][r.i - 1])
         assert r.j == 1 or r.start - 1 == made.back[r.j - 1][r.i - 1]
