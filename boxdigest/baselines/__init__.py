@@ -9,30 +9,49 @@ from pyspark.sql import functions as F
 
 from boxdigest.curve import ORDER, with_hilbert
 from boxdigest.digest import digest_from_groups
+from boxdigest.measures import timed
 from boxdigest.model import DIGEST
 from boxdigest.planes import lattice
-from boxdigest.pyramid import Pyramid
+from boxdigest.pyramid import Pyramid, ranked
 from boxdigest.session import checkpointed
 
 
-def initial_centres(points: DataFrame, k: int, order: int = ORDER) -> DataFrame:
-    """(query_id, c, cx, cy): the points at the ranks (j + 1/2) n / k of each query's curve order."""
-    cells = with_hilbert(points, order).groupBy("query_id", "key", "x", "y").agg(F.count("*").alias("m"))
-    order_by = Window.partitionBy("query_id").orderBy("key", "x", "y")
-    ranked = cells.withColumn("upto", F.sum("m").over(order_by)).withColumn("n", F.sum("m").over(Window.partitionBy("query_id")))
-    wanted = ranked.withColumn("j", F.explode(F.sequence(F.lit(0), F.least(F.lit(k), F.col("n").cast("int")) - 1)))
-    rank = F.floor((2 * F.col("j") + 1) * F.col("n") / (2 * F.least(F.lit(k), F.col("n"))))
-    return wanted.where((rank < F.col("upto")) & (rank >= F.col("upto") - F.col("m"))).select("query_id", F.col("j").alias("c"), F.col("x").alias("cx"), F.col("y").alias("cy"))
+#: Rows of a side that is sent to all executors: queries, or all centres of a query as one row.
+BROADCAST_ROWS = 200_000
+
+
+def sent(df: DataFrame) -> DataFrame:
+    """A small side, to be broadcast; a larger one is joined by shuffle."""
+    return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
+
+
+def ks_of(points: DataFrame, k: int | DataFrame) -> DataFrame:
+    """(query_id, n, k) of each query that has points; k is one number or given by query (query_id, k)."""
+    counted = points.groupBy("query_id").agg(F.count("*").alias("n"))
+    return counted.withColumn("k", F.lit(k)) if isinstance(k, int) else counted.join(sent(k.select("query_id", "k")), "query_id")
+
+
+def initial_centres(points: DataFrame, k: int | DataFrame, order: int = ORDER) -> DataFrame:
+    """(query_id, c, cx, cy): the points at the ranks (j + 1/2) n / k of each query's curve order.
+
+    Ranks come from one range partitioning of all queries' points, so a query with very many points is shared by many tasks.
+    """
+    placed = ranked(with_hilbert(points.select("query_id", "x", "y"), order), "query_id", "key", "x", "y")
+    first = placed.groupBy("query_id").agg(F.min("rank").alias("first"))
+    wanted = checkpointed(ks_of(points, k).join(first, "query_id")).withColumn("many", F.least(F.col("k").cast("long"), F.col("n")))
+    wanted = wanted.select("*", F.explode(F.sequence(F.lit(0).cast("long"), F.col("many") - 1)).alias("c"))
+    wanted = wanted.select((F.col("first") + F.floor((2 * F.col("c") + 1) * F.col("n") / (2 * F.col("many")))).alias("rank"), F.col("c").cast("int").alias("c"))
+    return placed.join(sent(wanted), "rank").select("query_id", "c", F.col("x").alias("cx"), F.col("y").alias("cy"))
 
 
 def assign(points: DataFrame, centres: DataFrame) -> DataFrame:
     """Points with the nearest centre c of their query (the first of equals); a query's centres travel as one array."""
     packed = centres.groupBy("query_id").agg(F.array_sort(F.collect_list(F.struct("c", "cx", "cy"))).alias("cs"))
     tried = lambda p: F.struct(((F.col("x") - p["cx"]) * (F.col("x") - p["cx"]) + (F.col("y") - p["cy"]) * (F.col("y") - p["cy"])).alias("d"), p["c"].alias("c"))
-    return points.join(F.broadcast(packed), "query_id").withColumn("c", F.array_min(F.transform("cs", tried))["c"]).drop("cs")
+    return points.join(sent(packed), "query_id").withColumn("c", F.array_min(F.transform("cs", tried))["c"]).drop("cs")
 
 
-def kmeans_digest(points: DataFrame, k: int, iters: int = 20, centres: DataFrame | None = None) -> DataFrame:
+def kmeans_digest(points: DataFrame, k: int | DataFrame, iters: int = 20, centres: DataFrame | None = None) -> DataFrame:
     """Boxes of the clusters after fixed rounds of Lloyd's method; empty clusters keep their centre and give no box.
 
     Centres (k a query) are the only state; each round is one scan of the points with partial sums.
@@ -88,7 +107,7 @@ def minskew_splits(density: np.ndarray, k: int) -> list[tuple[int, int, int, int
 
 def minskew_cells(points: DataFrame, queries: DataFrame, grid: int = 64) -> DataFrame:
     """Counts and tight boxes of the cells of a grid over each query box: one scan, grid squared rows a query."""
-    held = points.select("query_id", "x", "y").join(F.broadcast(queries), "query_id")
+    held = points.select("query_id", "x", "y").join(sent(queries), "query_id")
 
     def cell(v: str, lo: str, hi: str) -> Column:
         side = F.when(F.col(hi) > F.col(lo), F.col(hi) - F.col(lo)).otherwise(1.0)
@@ -100,8 +119,11 @@ def minskew_cells(points: DataFrame, queries: DataFrame, grid: int = 64) -> Data
 
 
 def minskew_digest(points: DataFrame, queries: DataFrame, k: int, grid: int = 64, box: str = "tight") -> DataFrame:
-    """Buckets of a min-skew histogram as boxes: the tight boxes of their points, or the buckets themselves."""
-    cells = minskew_cells(points, queries, grid).join(F.broadcast(queries), "query_id")
+    """Buckets of a min-skew histogram as boxes: the tight boxes of their points, or the buckets themselves.
+
+    A column k of the queries comes before the parameter.
+    """
+    cells = minskew_cells(points, queries, grid).join(sent(queries), "query_id")
 
     def kernel(rows: pd.DataFrame) -> pd.DataFrame:
         density = np.zeros((grid, grid))
@@ -110,7 +132,7 @@ def minskew_digest(points: DataFrame, queries: DataFrame, k: int, grid: int = 64
         q = rows.iloc[0]
         wide, high = (q["qxhi"] - q["qxlo"]) / grid, (q["qyhi"] - q["qylo"]) / grid
         out = []
-        for a, b, c, d in minskew_splits(density, k):
+        for a, b, c, d in minskew_splits(density, int(q["k"]) if "k" in rows else k):
             own = rows[(gx >= a) & (gx < b) & (gy >= c) & (gy < d)]
             if len(own):
                 tight = (own["xlo"].min(), own["ylo"].min(), own["xhi"].max(), own["yhi"].max())
@@ -118,7 +140,7 @@ def minskew_digest(points: DataFrame, queries: DataFrame, k: int, grid: int = 64
                 out.append((int(q["query_id"]), len(out), *(tight if box == "tight" else whole), own["weight"].sum(), True))
         return pd.DataFrame(out, columns=["query_id", "box_no", "xlo", "ylo", "xhi", "yhi", "cnt", "is_exact"])
 
-    return cells.groupBy("query_id").applyInPandas(kernel, DIGEST)
+    return cells.groupBy("query_id").applyInPandas(timed(kernel), DIGEST)
 
 
 def sample_rank(x, y):
@@ -131,7 +153,9 @@ def sample_digest(points: DataFrame, k: int) -> DataFrame:
     """k sampled points a query; every point joins the nearest one, and the groups' boxes are returned."""
     single = points.groupBy("query_id", "x", "y").agg(F.count("*").alias("m")).withColumn("h", sample_rank(F.col("x"), F.col("y")))
     order = Window.partitionBy("query_id").orderBy("h", "x", "y")
-    centres = single.withColumn("c", F.row_number().over(order) - 1).where(F.col("c") < k).select("query_id", "c", F.col("x").alias("cx"), F.col("y").alias("cy"))
+    # the engine keeps k rows of each partition before it shuffles
+    first = single.withColumn("r", F.row_number().over(order)).where(F.col("r") <= k)
+    centres = first.select("query_id", (F.col("r") - 1).alias("c"), F.col("x").alias("cx"), F.col("y").alias("cy"))
     return digest_from_groups(assign(points.select("query_id", "x", "y"), centres), "c")
 
 
@@ -145,7 +169,7 @@ def raw_node_digest(pyramid: Pyramid, queries: DataFrame, level: int) -> DataFra
     """The index boxes of one level that meet the query, clipped, as they are."""
     from boxdigest.regions import clipped, covered_share, inside, meets
 
-    nodes = pyramid.level(level).join(F.broadcast(queries), meets())
+    nodes = pyramid.level(level).join(sent(queries), meets())
     return nodes.select(
         "query_id", F.col("node_id").cast("int").alias("box_no"), *(c.alias(n) for n, c in clipped().items()),
         (F.col("n") * covered_share()).alias("cnt"), inside().alias("is_exact"),

@@ -24,12 +24,20 @@ def spans(spark, sf_dir: str) -> DataFrame:
     return objects_to_items(both, x("o_orderdate"), y, x("l_shipdate"), y)
 
 
+#: The widest half extent of a rectangle (the published interval is lost; this one is ours).
+HALF = 0.01
+#: Multipliers and moduli of the spread half extents.
+_SPREAD_X, _SPREAD_Y = (7919, 104729, 10007), (15485863, 32452843, 10009)
+SQL_HALF_X, SQL_HALF_Y = (f"((l_orderkey * {a} + l_linenumber * {b}) % {m}) * {HALF / m!r}" for a, b, m in (_SPREAD_X, _SPREAD_Y))
+
+
 def rectangles(spark, sf_dir: str) -> DataFrame:
-    """Rectangles around the skewed points, half extents from discount and tax."""
+    """Rectangles around the skewed points; half extents are spread evenly over 0..HALF by a hash of the row's key."""
     from boxdigest.planes import PLANES
 
     p = PLANES["skew"]
-    rows = spark.read.parquet(f"{sf_dir}/lineitem.parquet").select(p.x().alias("x"), p.y().alias("y"), (F.col("l_discount") * 0.1).alias("hx"), (F.col("l_tax") * 0.125).alias("hy"))
+    half = lambda spread: (F.col("l_orderkey") * spread[0] + F.col("l_linenumber") * spread[1]) % spread[2] * F.lit(HALF / spread[2])
+    rows = spark.read.parquet(f"{sf_dir}/lineitem.parquet").select(p.x().alias("x"), p.y().alias("y"), half(_SPREAD_X).alias("hx"), half(_SPREAD_Y).alias("hy"))
     return objects_to_items(rows, F.col("x") - F.col("hx"), F.col("y") - F.col("hy"), F.col("x") + F.col("hx"), F.col("y") + F.col("hy"))
 
 

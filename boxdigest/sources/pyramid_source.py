@@ -15,10 +15,10 @@ from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, EqualTo, Filter, GreaterThan, GreaterThanOrEqual, InputPartition, LessThan, LessThanOrEqual
 
 from boxdigest.operators.registry import query
-from boxdigest.operators.relational import shared_folder
-from boxdigest.plans.methods import FANOUT, LEAF_CAP, built
+from boxdigest.plans.methods import _GRID, FANOUT, LEAF_CAP, built, grid_of
 from boxdigest.plans import sql as S
 from boxdigest.pyramid import Pyramid
+from boxdigest.session import shared_folder
 
 SCHEMA = "level int, node_id long, parent_id long, xlo double, ylo double, xhi double, yhi double, n double, child_count int"
 BOUNDS = {GreaterThan: ">", GreaterThanOrEqual: ">=", LessThan: "<", LessThanOrEqual: "<="}
@@ -130,8 +130,12 @@ def digest_json(boxes: DataFrame) -> DataFrame:
     return boxes.select("query_id", "box_no", F.to_json(F.struct(F.lit("Feature").alias("type"), shape.alias("geometry"), props.alias("properties"))).alias("feature"))
 
 
-@query("o_digest_json")
+@query("o_digest_json", _GRID + "SELECT query_id, CAST(box_no AS BIGINT) AS box_no, cnt, xlo, ylo, xhi, yhi FROM grid")
 def _json(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from boxdigest.plans.methods import grid_of
-
-    return digest_json(grid_of(spark, sf_dir))
+    """Features written as lines of text and read back as JSON."""
+    path = shared_folder(spark)
+    digest_json(grid_of(spark, sf_dir)).select("feature").write.text(path)
+    read = spark.read.schema("geometry struct<type:string,coordinates:array<array<array<double>>>>, properties struct<query_id:bigint,box_no:bigint,cnt:double>").json(path)
+    ring = F.element_at("geometry.coordinates", 1)
+    corner = lambda i, j, name: F.get(F.get(ring, i), j).alias(name)
+    return read.select("properties.query_id", "properties.box_no", "properties.cnt", corner(0, 0, "xlo"), corner(0, 1, "ylo"), corner(2, 0, "xhi"), corner(2, 1, "yhi"))

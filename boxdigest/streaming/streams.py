@@ -14,7 +14,9 @@ from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from boxdigest import digest, planes
 from boxdigest.operators.registry import query
-from boxdigest.operators.relational import shared_folder, t
+from boxdigest.operators.relational import t
+from boxdigest.plans import sql as S
+from boxdigest.session import shared_folder
 
 CHUNK_DAYS = 5
 GRID = 8
@@ -31,28 +33,38 @@ def chunk() -> Column:
 
 
 def as_stream(rows: DataFrame, batch: str, files: int = 1) -> DataFrame:
-    """Writes rows as files in the order of an integer column and reads them as a stream, a file at a time."""
+    """Writes rows as files in the order of an integer column and reads them as a stream, a file at a time.
+
+    The rows are computed and dealt out by chunk once; each chunk is then read from its own folder.
+    """
     spark = rows.sparkSession
-    path = shared_folder(spark)
-    numbers = sorted(r[0] for r in rows.select(batch).distinct().collect())  # a few chunks
+    dealt, path = shared_folder(spark), shared_folder(spark)
+    rows.write.partitionBy(batch).parquet(dealt)
+    kept = spark.read.schema(rows.schema).parquet(dealt)
+    numbers = sorted(r[0] for r in kept.select(batch).distinct().collect())  # a few chunks
     for n in numbers:
-        rows.where(F.col(batch) == n).drop(batch).coalesce(files).write.mode("append").parquet(path)
+        kept.where(F.col(batch) == n).drop(batch).coalesce(files).write.mode("append").parquet(path)
     return spark.readStream.schema(rows.drop(batch).schema).option("maxFilesPerTrigger", 1).parquet(path)
 
 
 def finish(stream: DataFrame, mode: str, each: Callable[[DataFrame, int], None] | None = None) -> DataFrame:
-    """Runs a stream over what is there; returns its output (complete mode: the last state)."""
+    """Runs a stream over what is there; returns its output (complete mode: the last state).
+
+    Each batch has a folder of its own that is overwritten, so a batch that is tried again does not count twice.
+    """
     spark = stream.sparkSession
-    out = shared_folder(spark)
+    out, last = shared_folder(spark), [0]
 
     def keep(batch: DataFrame, number: int) -> None:
         if each is not None:
             each(batch, number)
-        batch.withColumn("batch_no", F.lit(number)).write.mode("overwrite" if mode == "complete" else "append").parquet(out)
+        batch.write.mode("overwrite").parquet(f"{out}/batch_no={number}")
+        last[0] = max(last[0], number)
 
     writer = stream.writeStream.outputMode(mode).option("checkpointLocation", shared_folder(spark)).trigger(availableNow=True)
     writer.foreachBatch(keep).start().awaitTermination()
-    return spark.read.parquet(out).drop("batch_no") if mode != "update" else spark.read.parquet(out)
+    found = spark.read.parquet(out)
+    return found if mode == "update" else found.where(F.col("batch_no") == last[0]).drop("batch_no") if mode == "complete" else found.drop("batch_no")
 
 
 def _boxes() -> list:
@@ -178,18 +190,26 @@ def _running(spark, sf_dir):
     return last.select("cell", "b.*")
 
 
-@query("s_window_digest")
+_DAY_K = 8
+_DAY_ITEMS = (
+    f"WITH RECURSIVE {_ROWS}, items AS (SELECT CAST(epoch(time_bucket(INTERVAL 1 DAY, ts)) AS BIGINT) AS query_id, {planes.sql_lattice('x', 4096)} * 64 + {planes.sql_lattice('y', 64)} AS cell, "
+    "min(x) AS xlo, min(y) AS ylo, max(x) AS xhi, max(y) AS yhi, CAST(count(*) AS DOUBLE) AS weight, TRUE AS is_exact FROM rows GROUP BY 1, 2),\n"
+    f"{S.curve_lines('items')},\n{S.line_program('line', _DAY_K)}\n"
+)
+
+
+@query("s_window_digest", _DAY_ITEMS + S.digest_boxes(_DAY_K))
 def _window_digest(spark, sf_dir):
-    """A digest of each closed day: streams keep cells, and a closed window's cells are grouped."""
+    """A digest of each day: streams keep cells, and a day's cells are grouped."""
     rows = event_rows(spark, sf_dir).withColumn("c", chunk())
     stream = as_stream(rows, "c").withWatermark("ts", "1 hour")
     cell = planes.lattice(F.col("x"), 4096) * 64 + planes.lattice(F.col("y"), 64)
     sketch = stream.groupBy(F.window("ts", "1 day").alias("w"), cell.alias("cell")).agg(*_boxes())
     cells = finish(sketch, "complete").select(F.unix_timestamp("w.start").alias("query_id"), "xlo", "ylo", "xhi", "yhi", F.col("n").cast("double").alias("weight"))
-    return digest.group_items(cells, 8, "curve")
+    return digest.group_items(cells, _DAY_K, "curve")
 
 
-@query("w_stream")
+@query("w_stream", _DAY_ITEMS + f"SELECT query_id, round(sum(cnt * (xhi - xlo + yhi - ylo)) / sum(cnt), 9) AS avg_loss FROM ({S.digest_boxes(_DAY_K)}) GROUP BY 1")
 def _stream_workload(spark, sf_dir):
     """Average loss of the daily digests."""
     from boxdigest.measures import avg_loss
