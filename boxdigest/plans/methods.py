@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from boxdigest import baselines, curve, descent, digest, line, measures, objects, planes, pyramid, regions
 from boxdigest.operators.registry import query
 from boxdigest.plans import sql as S
+from boxdigest.session import remove_folder
 
 #: Windows on the planes (lower-left and upper-right corners).
 WINDOWS = [(0.0, 0.0, 0.1, 0.1), (0.2, 0.02, 0.3, 0.12), (0.45, 0.45, 0.55, 0.55), (0.0, 0.0, 0.2, 0.2)]
@@ -16,10 +17,20 @@ LEAF_CAP, FANOUT, K, ALPHA = 16, 8, 12, 4.0
 _BUILT: dict[tuple, pyramid.Pyramid] = {}
 
 
+#: Pyramids that are kept for further queries; the folder of the one unused for longest is removed.
+KEPT = 24
+
+
 def built(spark: SparkSession, sf_dir: str, plane: str, packing: str = "curve", leaf_cap: int = LEAF_CAP, fanout: int = FANOUT) -> pyramid.Pyramid:
-    """A plane's pyramid, built once a session."""
+    """A plane's pyramid, built once a session while it is in use."""
     key = (spark.sparkContext.applicationId, sf_dir, plane, packing, leaf_cap, fanout)
-    if key not in _BUILT:
+    if key in _BUILT:
+        _BUILT[key] = _BUILT.pop(key)  # the latest
+    else:
+        for old in list(_BUILT)[: max(0, len(_BUILT) - KEPT + 1)]:
+            gone = _BUILT.pop(old)
+            if old[0] == key[0]:
+                remove_folder(spark, gone.path)
         _BUILT[key] = pyramid.build_pyramid(planes.load(spark, sf_dir, plane), leaf_cap, fanout, packing)
     return _BUILT[key]
 
@@ -388,23 +399,15 @@ def _predicted(spark, sf_dir):
 def _lines_sql(descent_sql: str) -> str:
     """The curve lines of emitted items, after their descent's CTEs."""
     body = _base("event").replace("WITH ", "WITH RECURSIVE ", 1) + descent_sql
-    return (
-        f"{body},\nheavy AS (SELECT *, (xlo + xhi) / 2 AS x, (ylo + yhi) / 2 AS y FROM emitted WHERE weight > 0),\n{_renamed(curve.sql_hilbert('heavy', 16))},\n"
-        "cells AS (SELECT query_id AS grp, key, min(xlo) AS xlo, min(ylo) AS ylo, max(xhi) AS xhi, max(yhi) AS yhi, sum(weight) AS m, bool_and(is_exact) AS e FROM ckeyed GROUP BY ALL),\n"
-        "line AS (SELECT grp, row_number() OVER (PARTITION BY grp ORDER BY key) AS i, key AS p, sum(m) OVER (PARTITION BY grp ORDER BY key) AS w, xlo, ylo, xhi, yhi, m, e FROM cells),\n"
-    )
+    return f"{body},\n{S.curve_lines('emitted')},\n"
 
 
-def _run_boxes(runs: str = "runs", extra: str = "") -> str:
-    return (
-        f"SELECT {extra} l.grp AS query_id, CAST(r.j - 1 AS INTEGER) AS box_no, min(xlo) AS xlo, min(ylo) AS ylo, max(xhi) AS xhi, max(yhi) AS yhi, round(sum(m), 6) AS cnt, bool_and(e) AS is_exact "
-        f"FROM {runs} r JOIN line l ON l.grp = r.grp AND l.i BETWEEN r.first AND r.last GROUP BY l.grp, r.j"
-    )
+_run_boxes = S.run_boxes
 
 
 def _grouped_sql(descent_sql: str) -> str:
-    """Curve grouping of emitted items (more than k of them a query) after their descent's CTEs."""
-    return f"{_lines_sql(descent_sql)}{S.line_program('line', K)}\n{_run_boxes()}"
+    """Curve grouping of emitted items after their descent's CTEs."""
+    return f"{_lines_sql(descent_sql)}{S.line_program('line', K)}\n{S.digest_boxes(K)}"
 
 
 #: k of each step of the progressive digests.
@@ -417,13 +420,6 @@ def _progressive_sql() -> str:
     return f"{_lines_sql(S.budget_descent(_STEPS[-1], ALPHA))}{S.line_program('line', _STEPS[-1])},\n{found}\n" + "\nUNION ALL ".join(parts)
 
 
-def _renamed(ctes: str) -> str:
-    """The key CTEs under names of their own (the pyramid's CTEs have used the plain ones)."""
-    import re
-
-    return re.sub(r"\b(h\d+|b\d+|keyed)\b", r"c\1", ctes)
-
-
 for _descent, _sql in (("level", S.level_descent), ("budget", S.budget_descent)):
     for _grouping in ("curve", "greedy"):
 
@@ -432,11 +428,21 @@ for _descent, _sql in (("level", S.level_descent), ("budget", S.budget_descent))
             return digest.digest(windows(spark), built(spark, sf_dir, "event"), K, ALPHA, *how)[0].withColumn("cnt", F.round("cnt", 6))
 
 
-@query("m_digest_exact_counts", f"WITH {S.held('event', WINDOWS)} SELECT query_id, CAST(count(*) AS DOUBLE) AS cnt, TRUE AS is_exact FROM held GROUP BY 1")
+#: Emitted nodes with the objects below them that lie in the window: a leaf's ancestor at level L is its id div FANOUT ** L.
+_REFINED = (
+    f"refined AS (SELECT e.query_id, e.xlo, e.ylo, e.xhi, e.yhi, CASE WHEN e.is_exact THEN e.weight ELSE (SELECT coalesce(sum(p.weight), 0) FROM placed p WHERE p.leaf_id // CAST(pow({FANOUT}, greatest(e.level, 0)) AS BIGINT) = e.node_id "
+    f"AND {S.MEET.format(n='p', q='q')}) END AS weight, TRUE AS is_exact FROM emitted e JOIN wins q ON q.query_id = e.query_id)"
+)
+
+
+@query(
+    "m_digest_exact_counts",
+    _base("event").replace("WITH ", "WITH RECURSIVE ", 1) + S.budget_descent(K, ALPHA) + f",\n{_REFINED},\n{S.curve_lines('refined')},\n{S.line_program('line', K)}\n{S.digest_boxes(K)}",
+)
 def _exact_counts(spark, sf_dir):
-    """Digests whose counts are refined to exact ones: their sums are the exact counts."""
-    made, _ = digest.digest(windows(spark), built(spark, sf_dir, "event"), K, ALPHA, "budget", "greedy", counts="exact")
-    return made.groupBy("query_id").agg(F.round(F.sum("cnt"), 6).alias("cnt"), F.bool_and("is_exact").alias("is_exact"))
+    """Digests whose items are counted exactly before they are grouped."""
+    made, _ = digest.digest(windows(spark), built(spark, sf_dir, "event"), K, ALPHA, "budget", "curve", counts="exact")
+    return made.withColumn("cnt", F.round("cnt", 6))
 
 
 @query("m_greedy_unindexed")
@@ -467,10 +473,36 @@ def _box_cost(spark, sf_dir):
     return digest.curve_grouping(held(spark, sf_dir, "event").select("query_id", "x", "y"), K, 8, cost="box")
 
 
-@query("m_loss_capped")
+_CAP = 20.0
+
+
+def _capped_sql() -> str:
+    """All k from one dynamic program, the loss of each from its true boxes, and the halving of the range of k."""
+    whole = "sum(cnt * (xhi - xlo + yhi - ylo))"
+    return (
+        f"{_lines_sql(S.budget_descent(K, ALPHA))}{S.line_program('line', 100000)},\n{S.all_runs('line')},\n"
+        "boxes AS (SELECT r.grp, r.k, r.j, min(xlo) AS xlo, min(ylo) AS ylo, max(xhi) AS xhi, max(yhi) AS yhi, sum(m) AS cnt, bool_and(e) AS is_exact "
+        "FROM every_k r JOIN line l ON l.grp = r.grp AND l.i BETWEEN r.first AND r.last GROUP BY r.grp, r.k, r.j),\n"
+        "sizes AS (SELECT query_id AS grp, count(*) AS n, sum(weight * (xhi - xlo + yhi - ylo)) AS alone FROM heavy GROUP BY 1),\n"
+        f"by_cells AS (SELECT grp, k, {whole} AS loss FROM boxes GROUP BY ALL),\n"
+        "most AS (SELECT grp, max(k) AS c FROM by_cells GROUP BY 1),\n"
+        "tried AS (SELECT t.grp, t.k, CASE WHEN t.k >= n THEN alone ELSE b.loss END AS loss FROM (SELECT s.*, c, unnest(range(1, n + 1)) AS k FROM sizes s JOIN most USING (grp)) t "
+        "JOIN by_cells b ON b.grp = t.grp AND b.k = least(t.k, c)),\n"
+        "halved AS (SELECT grp, CAST(1 AS BIGINT) AS low, n AS high FROM sizes UNION ALL "
+        f"SELECT h.grp, CASE WHEN loss <= {_CAP} THEN low ELSE (low + high) // 2 + 1 END, CASE WHEN loss <= {_CAP} THEN (low + high) // 2 ELSE high END "
+        "FROM halved h JOIN tried t ON t.grp = h.grp AND t.k = (low + high) // 2 WHERE low < high),\n"
+        "chosen AS (SELECT h.grp, h.low AS k, s.n, m.c, t.loss FROM halved h JOIN tried t ON t.grp = h.grp AND t.k = low JOIN sizes s ON s.grp = h.grp JOIN most m ON m.grp = h.grp WHERE h.low = h.high),\n"
+        "shown AS (SELECT b.grp AS query_id, CAST(b.j - 1 AS INTEGER) AS box_no, xlo, ylo, xhi, yhi, cnt, is_exact, loss FROM chosen h JOIN boxes b ON b.grp = h.grp AND b.k = least(h.k, c) WHERE h.k < n UNION ALL "
+        "SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY xlo, ylo, xhi, yhi, weight) - 1 AS INTEGER), xlo, ylo, xhi, yhi, weight, is_exact, loss FROM heavy JOIN chosen h ON h.grp = query_id WHERE h.k >= n)\n"
+        f"SELECT query_id, box_no, xlo, ylo, xhi, yhi, round(cnt, 6) AS cnt, is_exact, CAST(count(*) OVER (PARTITION BY query_id) AS INTEGER) AS k, round(loss, 6) AS loss, loss <= {_CAP} AS met FROM shown"
+    )
+
+
+@query("m_loss_capped", _capped_sql())
 def _capped(spark, sf_dir):
-    items = descent.budget_descent(built(spark, sf_dir, "event"), windows(spark), 2 * K, ALPHA).items
-    return digest.digest_for_loss(items, 20.0, "curve", "binary")
+    items = descent.budget_descent(built(spark, sf_dir, "event"), windows(spark), K, ALPHA).items
+    made = digest.digest_for_loss(items, _CAP, "curve", "binary")
+    return made.withColumns({"cnt": F.round("cnt", 6), "loss": F.round("loss", 6)})
 
 
 @query("m_progressive", _progressive_sql())
@@ -485,12 +517,20 @@ def _progressive(spark, sf_dir):
 
 @query(
     "m_explore_switch",
-    f"WITH {S.held('order', WINDOWS)} SELECT query_id, count(*) AS n, CASE WHEN count(*) * 8 <= 400 THEN 'points' ELSE 'digest' END AS answer FROM held GROUP BY 1",
+    f"WITH RECURSIVE {S.held('order', WINDOWS)},\nitems AS (SELECT query_id, x AS xlo, y AS ylo, x AS xhi, y AS yhi, CAST(count(*) AS DOUBLE) AS weight, TRUE AS is_exact FROM held GROUP BY ALL),\n"
+    f"few AS (SELECT query_id FROM held GROUP BY 1 HAVING count(*) * 8 <= 400),\nmany AS (SELECT * FROM items WHERE query_id NOT IN (SELECT query_id FROM few)),\n{S.curve_lines('many')},\n{S.line_program('line', 20)}\n"
+    f"SELECT query_id, 'digest' AS answer, xlo, ylo, xhi, yhi, cnt FROM ({S.run_boxes()}) UNION ALL SELECT query_id, 'points', x, y, x, y, 1.0 FROM held WHERE query_id IN (SELECT query_id FROM few)",
 )
 def _explore(spark, sf_dir):
-    """What an interactive step answers with, given 400 bytes."""
-    counted = held(spark, sf_dir, "order").groupBy("query_id").agg(F.count("*").alias("n"))
-    return counted.withColumn("answer", F.when(F.col("n") * measures.POINT_BYTES <= 400, "points").otherwise("digest"))
+    """What interactive steps of 400 bytes answer with: the points, or 20 boxes."""
+    points, out = planes.load(spark, sf_dir, "order").select("x", "y"), None
+    for number, window in enumerate(WINDOWS):
+        kind, rows = digest.explore(points, window, 400, "curve")
+        if kind == "points":
+            rows = rows.select(F.col("x").alias("xlo"), F.col("y").alias("ylo"), F.col("x").alias("xhi"), F.col("y").alias("yhi"), F.lit(1.0).alias("cnt"))
+        rows = rows.select(F.lit(number).cast("long").alias("query_id"), F.lit(kind).alias("answer"), "xlo", "ylo", "xhi", "yhi", "cnt")
+        out = rows if out is None else out.unionByName(rows)
+    return out
 
 
 # ---- objects, attributes, shapes
@@ -507,27 +547,47 @@ def _lines(spark, sf_dir):
 
 @query(
     "m_object_rectangles",
-    f"WITH b AS (SELECT {planes.PLANES['skew'].sql_x} AS x, {planes.PLANES['skew'].sql_y} AS y, l_discount * 0.1 AS hx, l_tax * 0.125 AS hy FROM lineitem) "
+    f"WITH b AS (SELECT {planes.PLANES['skew'].sql_x} AS x, {planes.PLANES['skew'].sql_y} AS y, {objects.SQL_HALF_X} AS hx, {objects.SQL_HALF_Y} AS hy FROM lineitem) "
     "SELECT x - hx AS xlo, y - hy AS ylo, x + hx AS xhi, y + hy AS yhi FROM b",
 )
 def _rects(spark, sf_dir):
     return objects.rectangles(spark, sf_dir)
 
 
-@query(
-    "m_attr_counts",
-    f"WITH {S.pyramid('event', LEAF_CAP, FANOUT)}, l0 AS (SELECT 0 AS level, leaf_id AS node_id, attr, count(*) AS n FROM pts JOIN placed ON x = xlo AND y = ylo GROUP BY ALL), "
+_ATTRIBUTES = (
+    "l0 AS (SELECT 0 AS level, leaf_id AS node_id, attr, count(*) AS n FROM pts JOIN placed ON x = xlo AND y = ylo GROUP BY ALL), "
     + ", ".join(
         f"l{i + 1} AS (SELECT {i + 1} AS level, parent_id AS node_id, attr, CAST(sum(l.n) AS BIGINT) AS n FROM l{i} l JOIN nodes p ON p.level = {i} AND p.node_id = l.node_id WHERE parent_id IS NOT NULL GROUP BY ALL)"
         for i in range(S.LEVELS - 1)
     )
-    + " "
-    + " UNION ALL ".join(f"SELECT level, CAST(node_id AS BIGINT) AS node_id, attr, n FROM l{i}" for i in range(S.LEVELS)),
-)
+    + ", every_attr AS (" + " UNION ALL ".join(f"SELECT level, CAST(node_id AS BIGINT) AS node_id, attr, n FROM l{i}" for i in range(S.LEVELS)) + ")"
+)
+
+
+@query("m_attr_counts", f"WITH {S.pyramid('event', LEAF_CAP, FANOUT)}, {_ATTRIBUTES} SELECT level, node_id, attr, n FROM every_attr")
 def _attr(spark, sf_dir):
     return pyramid.attribute_counts(built(spark, sf_dir, "event"), planes.load(spark, sf_dir, "event"))
 
 
+def _box_attr_sql() -> str:
+    return (
+        f"{_lines_sql(S.budget_descent(K, ALPHA))}{_ATTRIBUTES},\n{S.line_program('line', K)},\n"
+        "numbered AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY xlo, ylo, xhi, yhi, weight) - 1 AS own, count(*) OVER (PARTITION BY query_id) AS many FROM ckeyed),\n"
+        f"boxed AS (SELECT c.*, CAST(CASE WHEN many <= {K} THEN own ELSE r.j - 1 END AS INTEGER) AS box_no FROM numbered c JOIN line l ON l.grp = c.query_id AND l.p = c.key JOIN runs r ON r.grp = l.grp AND l.i BETWEEN r.first AND r.last)\n"
+        "SELECT query_id, box_no, attr, round(sum(n), 6) AS n FROM ("
+        "SELECT b.query_id, b.box_no, a.attr, a.n * b.weight / w.n AS n FROM boxed b JOIN nodes w ON w.level = b.level AND w.node_id = b.node_id JOIN every_attr a ON a.level = b.level AND a.node_id = b.node_id WHERE b.level >= 0 "
+        "UNION ALL SELECT b.query_id, b.box_no, p.attr, CAST(1 AS DOUBLE) FROM boxed b JOIN pts p ON p.x = b.xlo AND p.y = b.ylo WHERE b.level < 0) GROUP BY ALL"
+    )
+
+
+@query("m_attr_boxes", _box_attr_sql())
+def _attr_boxes(spark, sf_dir):
+    """How many events of each type each box of a digest counts."""
+    tree, points = built(spark, sf_dir, "event"), planes.load(spark, sf_dir, "event")
+    boxed = digest.boxed_items(descent.budget_descent(tree, windows(spark), K, ALPHA).items, K, "curve")
+    return digest.box_attributes(boxed, tree, pyramid.attribute_counts(tree, points), points).withColumn("n", F.round("n", 6))
+
+
 @query(
     "m_shape_circle",
     f"WITH {S.points('order')} SELECT count(*) AS n, min(x) AS xlo, max(x) AS xhi FROM pts WHERE (x - 0.5) * (x - 0.5) + (y - 0.4) * (y - 0.4) <= 0.15 * 0.15",
@@ -576,23 +636,41 @@ def _shape_descent(spark, sf_dir):
     return out
 
 
+def _costs(spark, names: tuple[str, ...], run) -> DataFrame:
+    """A row of costs for each method; the numbers differ from run to run."""
+    rows = []
+    for name in names:
+        found = measures.spent(spark, lambda name=name: run(name))
+        rows.append((name, *(int(found[c]) for c in ("rows_read", "bytes_read", "shuffle_bytes", "tasks")), *(float(round(found[c], 1)) for c in ("jvm_ms", "python_ms", "wall_ms"))))
+    return spark.createDataFrame(rows, "method string, rows_read long, bytes_read long, shuffle_bytes long, tasks long, jvm_ms double, python_ms double, wall_ms double")
+
+
 @query("c_spark_io")
 def _spark_io(spark, sf_dir):
-    """What one aggregation of two columns reads and shuffles."""
-    found = measures.spark_io(spark.read.parquet(f"{sf_dir}/lineitem.parquet").groupBy("l_returnflag").agg(F.max("l_tax")))
-    return spark.createDataFrame([(found["rows_read"], found["bytes_read"] > 0, found["shuffle_bytes"] > 0)], "rows_read long, reads boolean, shuffles boolean")
+    """What the descents of one window read of the index in files, beside the exact range and a scan of all objects."""
+    tree = built(spark, sf_dir, "ship", "curve", *pyramid.page_capacity())
+    window = regions.queries(spark, [(0.4, 0.4, 0.5, 0.5)])
+    runs = {
+        "budget": lambda: descent.budget_descent(tree, window, K, ALPHA).items, "level": lambda: descent.level_descent(tree, window, K, ALPHA).items,
+        "exact": lambda: descent.exact_range(tree, window).items, "scan": lambda: tree.items,
+    }
+    return _costs(spark, tuple(runs), lambda name: runs[name]())
 
 
 @query("c_cpu")
 def _cpu(spark, sf_dir):
-    """Whether grouping kernels take CPU time at all: greedy grouping of one window's items on the driver."""
-    import numpy as np
+    """CPU of the executors' JVMs and Python kernels for each of the six methods: one window of the default setting."""
+    tree, points = built(spark, sf_dir, "order", "curve", *pyramid.page_capacity()), planes.load(spark, sf_dir, "order").select("x", "y")
+    window = regions.queries(spark, [(0.45, 0.25, 0.55, 0.35)])
 
-    from boxdigest.greedy import greedy_grouping
+    def run(name: str) -> DataFrame:
+        if name == "kmeans":
+            return baselines.kmeans_digest(regions.filter_points(points, window), 60)
+        if name == "minskew":
+            return baselines.minskew_digest(regions.filter_points(points, window), window, 60)
+        return digest.digest(window, tree, 60, 8.0, *name.split("+"))[0]
 
-    pts = np.random.Generator(np.random.PCG64(1)).random((300, 2))
-    group, ms = measures.cpu_ms(lambda: greedy_grouping(pts, k=8, seeds=3))
-    return spark.createDataFrame([(len(set(group.tolist())), ms > 0)], "groups long, took boolean")
+    return _costs(spark, ("budget+curve", "budget+greedy", "level+curve", "level+greedy", "kmeans", "minskew"), run)
 
 
 # ---- baselines
@@ -678,8 +756,21 @@ def _first_split(spark, sf_dir):
     return cells.groupBy("query_id").applyInPandas(kernel, "query_id long, axis int, cut_at int, low double")
 
 
-@query("b_minskew")
+@query(
+    "b_minskew",
+    f"WITH RECURSIVE {S.held('event', WINDOWS)}, cells AS (SELECT query_id, CAST(least(floor((x - qxlo) / (qxhi - qxlo) * {_SKEW_GRID}), {_SKEW_GRID - 1}) AS BIGINT) AS gx, "
+    f"CAST(least(floor((y - qylo) / (qyhi - qylo) * {_SKEW_GRID}), {_SKEW_GRID - 1}) AS BIGINT) AS gy, CAST(count(*) AS DOUBLE) AS f, min(x) AS xlo, min(y) AS ylo, max(x) AS xhi, max(y) AS yhi FROM held GROUP BY ALL),"
+    f"{S.minskew('cells', _SKEW_GRID, K)}\n"
+    "SELECT b.query_id, CAST(row_number() OVER (PARTITION BY b.query_id ORDER BY no) - 1 AS INTEGER) AS box_no, min(xlo) AS xlo, min(ylo) AS ylo, max(xhi) AS xhi, max(yhi) AS yhi, sum(f) AS cnt, TRUE AS is_exact "
+    "FROM buckets b JOIN cells x ON x.query_id = b.query_id AND gx >= a AND gx < b.b AND gy >= c AND gy < d GROUP BY b.query_id, no",
+)
 def _minskew(spark, sf_dir):
-    return baselines.minskew_digest(held(spark, sf_dir, "event"), windows(spark), K)
+    return baselines.minskew_digest(held(spark, sf_dir, "event"), windows(spark), K, _SKEW_GRID)
 
 
+def grid_runs_sql(k: int) -> str:
+    """Curve grouping of the grid digest's boxes into at most k."""
+    return (
+        f"WITH RECURSIVE {S.held('event', WINDOWS)},\n{S.grid(5)},\nitems AS (SELECT *, cnt AS weight FROM grid),\n{S.curve_lines('items')},\n{S.line_program('line', k)}\n"
+        f"SELECT query_id AS query_id, box_no, xlo, ylo, xhi, yhi, cnt FROM ({S.digest_boxes(k)})"
+    )
