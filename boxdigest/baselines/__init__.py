@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
@@ -9,11 +11,11 @@ from pyspark.sql import functions as F
 
 from boxdigest.curve import ORDER, with_hilbert
 from boxdigest.digest import digest_from_groups
-from boxdigest.measures import timed
+from boxdigest.measures import timed, timed_batches
 from boxdigest.model import DIGEST
 from boxdigest.planes import lattice
 from boxdigest.pyramid import Pyramid, ranked
-from boxdigest.session import checkpointed
+from boxdigest.session import checkpointed, spread
 
 
 #: Rows of a side that is sent to all executors: queries, or all centres of a query as one row.
@@ -44,11 +46,46 @@ def initial_centres(points: DataFrame, k: int | DataFrame, order: int = ORDER) -
     return placed.join(sent(wanted), "rank").select("query_id", "c", F.col("x").alias("cx"), F.col("y").alias("cy"))
 
 
-def assign(points: DataFrame, centres: DataFrame) -> DataFrame:
-    """Points with the nearest centre c of their query (the first of equals); a query's centres travel as one array."""
-    packed = centres.groupBy("query_id").agg(F.array_sort(F.collect_list(F.struct("c", "cx", "cy"))).alias("cs"))
-    tried = lambda p: F.struct(((F.col("x") - p["cx"]) * (F.col("x") - p["cx"]) + (F.col("y") - p["cy"]) * (F.col("y") - p["cy"])).alias("d"), p["c"].alias("c"))
-    return points.join(sent(packed), "query_id").withColumn("c", F.array_min(F.transform("cs", tried))["c"]).drop("cs")
+#: Centres (queries times k) that travel with the plan of a round.
+MAX_CENTRES = 200_000
+_PARTIAL = "query_id long, c int, n long, sx double, sy double, xlo double, ylo double, xhi double, yhi double"
+
+
+def centre_arrays(centres: DataFrame) -> dict[int, np.ndarray]:
+    """For each query its centres (rows c, x, y) in the order of c. They are parameters of a round, k a query, and refused beyond MAX_CENTRES."""
+    if (n := centres.count()) > MAX_CENTRES:
+        raise ValueError(f"{n} centres are too many for one batch of queries (at most {MAX_CENTRES}); give fewer queries at a time")
+    rows = centres.toPandas().sort_values(["query_id", "c"])
+    return {int(q): own[["c", "cx", "cy"]].to_numpy(float) for q, own in rows.groupby("query_id")}
+
+
+def nearest(points: DataFrame, centres: dict[int, np.ndarray]) -> DataFrame:
+    """Of each query's centres (the first of equally near ones): how many points join them, their sums and box.
+
+    Points are compared with all centres of their query in one array operation a batch, and only sums leave the task.
+    """
+
+    def summed(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for whole in batches:
+            for query, rows in whole.groupby("query_id"):
+                held = centres.get(int(query))
+                x, y = rows["x"].to_numpy(), rows["y"].to_numpy()
+                for start in range(0, len(x) if held is not None else 0, 4096):
+                    px, py = x[start : start + 4096], y[start : start + 4096]
+                    c = held[np.argmin((px[:, None] - held[:, 1]) ** 2 + (py[:, None] - held[:, 2]) ** 2, axis=1), 0].astype(np.int32)
+                    own = pd.DataFrame({"c": c, "x": px, "y": py}).groupby("c")
+                    yield own.agg(n=("x", "size"), sx=("x", "sum"), sy=("y", "sum"), xlo=("x", "min"), ylo=("y", "min"), xhi=("x", "max"), yhi=("y", "max")).reset_index().assign(query_id=query)[
+                        [p.split()[0] for p in _PARTIAL.split(", ")]
+                    ]
+
+    parts = points.select("query_id", "x", "y").mapInPandas(timed_batches(summed), _PARTIAL)
+    sums = [F.sum(c).alias(c) for c in ("n", "sx", "sy")]
+    return parts.groupBy("query_id", "c").agg(*sums, F.min("xlo").alias("xlo"), F.min("ylo").alias("ylo"), F.max("xhi").alias("xhi"), F.max("yhi").alias("yhi"))
+
+
+def centre_digest(points: DataFrame, centres: dict[int, np.ndarray]) -> DataFrame:
+    """The boxes of the points that join each centre."""
+    return nearest(points, centres).select("query_id", F.col("c").alias("box_no"), "xlo", "ylo", "xhi", "yhi", F.col("n").cast("double").alias("cnt"), F.lit(True).alias("is_exact"))
 
 
 def kmeans_digest(points: DataFrame, k: int | DataFrame, iters: int = 20, centres: DataFrame | None = None) -> DataFrame:
@@ -56,14 +93,13 @@ def kmeans_digest(points: DataFrame, k: int | DataFrame, iters: int = 20, centre
 
     Centres (k a query) are the only state; each round is one scan of the points with partial sums.
     """
-    points = points.select("query_id", "x", "y")
-    centres = checkpointed(initial_centres(points, k) if centres is None else centres)
+    points = checkpointed(spread(points.select("query_id", "x", "y")))
+    now = centre_arrays(initial_centres(points, k) if centres is None else centres)
     for _ in range(iters):
-        moved = assign(points, centres).groupBy("query_id", "c").agg(F.avg("x").alias("nx"), F.avg("y").alias("ny"))
-        centres = checkpointed(
-            centres.join(moved, ["query_id", "c"], "left").select("query_id", "c", F.coalesce("nx", "cx").alias("cx"), F.coalesce("ny", "cy").alias("cy"))
-        )
-    return digest_from_groups(assign(points, centres), "c")
+        for r in nearest(points, now).select("query_id", "c", "n", "sx", "sy").collect():  # a row for each centre at most
+            at = np.searchsorted(now[r.query_id][:, 0], r.c)
+            now[r.query_id][at, 1:] = r.sx / r.n, r.sy / r.n
+    return centre_digest(points, now)
 
 
 def minskew_splits(density: np.ndarray, k: int) -> list[tuple[int, int, int, int]]:
@@ -156,7 +192,7 @@ def sample_digest(points: DataFrame, k: int) -> DataFrame:
     # the engine keeps k rows of each partition before it shuffles
     first = single.withColumn("r", F.row_number().over(order)).where(F.col("r") <= k)
     centres = first.select("query_id", (F.col("r") - 1).alias("c"), F.col("x").alias("cx"), F.col("y").alias("cy"))
-    return digest_from_groups(assign(points.select("query_id", "x", "y"), centres), "c")
+    return centre_digest(points, centre_arrays(centres))
 
 
 def grid_digest(points: DataFrame, queries: DataFrame, side: int) -> DataFrame:

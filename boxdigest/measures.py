@@ -146,6 +146,22 @@ def timed(kernel: Callable) -> Callable:
     return run
 
 
+def timed_batches(kernel: Callable) -> Callable:
+    """:func:`timed` for kernels from batches to batches."""
+    if not _PYTHON_MS:
+        return kernel
+    total = _PYTHON_MS[-1]
+
+    def run(batches):
+        import time
+
+        began = time.process_time()
+        yield from kernel(batches)
+        total.add((time.process_time() - began) * 1000)
+
+    return run
+
+
 def spark_io(df: DataFrame) -> dict[str, float]:
     """:func:`spent` of computing a DataFrame."""
     return spent(df.sparkSession, lambda: df)

@@ -29,8 +29,8 @@ FOUR, CURVES = METHODS[:4], ("level+curve", "budget+curve")
 #: The published defaults and ranges; pages of 4 KB.
 K, ALPHA, SIDE, SEEDS = 60, 8.0, 0.1, 10
 KS, ALPHAS, SIDES = (20, 40, 60, 80, 100), (2.0, 4.0, 8.0, 16.0, 32.0), (0.05, 0.1, 0.15, 0.2)
-#: Not published: rounds of k-means, and windows of a workload.
-ROUNDS, QUERIES = 20, 10
+#: Not published: rounds of k-means, windows of a comparison and of each setting of a sweep.
+ROUNDS, QUERIES, SWEEP_QUERIES = 20, 10, 3
 #: Ablations and extensions use small pages, so that pyramids of small tables have several levels.
 SMALL = {"leaf_cap": 16, "fanout": 8, "k": 12, "alpha": 4.0, "seeds": 3}
 ROW = ("workload", "plane", "descent", "grouping", "k", "alpha", "side", "query_id", "pages", "kprime", "loss", "avg_loss")
@@ -133,17 +133,17 @@ COSTS = ("workload", "plane", "descent", "k", "alpha", "side", "query_id", "page
 
 def _registered(name: str, plane: str, methods, grid: list[Setting], checked: str) -> None:
     """A workload, and beside it what SQL can express of it: rows of the curve methods, or only their descents' costs."""
-    workload = name.split("_", 1)[1]
+    workload, n = name.split("_", 1)[1], QUERIES if len(grid) == 1 else SWEEP_QUERIES
 
     @query(name)
     def _run(spark, sf_dir):
-        return run_workload(workload, plane, *_plane(spark, sf_dir, plane), methods=methods, grid=grid)
+        return run_workload(workload, plane, *_plane(spark, sf_dir, plane), methods=methods, grid=grid, n_queries=n)
 
     if checked:
 
-        @query(f"{name}_{checked}", workload_sql(workload, plane, grid, losses=checked == "curve"))
+        @query(f"{name}_{checked}", workload_sql(workload, plane, grid, n, losses=checked == "curve"))
         def _check(spark, sf_dir):
-            rows = run_workload(workload, plane, *_plane(spark, sf_dir, plane), methods=CURVES, grid=grid)
+            rows = run_workload(workload, plane, *_plane(spark, sf_dir, plane), methods=CURVES, grid=grid, n_queries=n)
             return rows if checked == "curve" else rows.select(*COSTS)
 
 

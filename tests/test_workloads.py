@@ -79,8 +79,8 @@ def test_too_much_is_refused_and_nothing_is_coarsened(spark, monkeypatch):
 
 def test_descents_read_what_they_open(spark, sf_dir):
     rows = {r.method: r for r in catalog.queries()["c_spark_io"](spark, sf_dir.replace("0.001", "0.01")).collect()}
-    assert rows["budget"].rows_read < rows["exact"].rows_read < 3 * rows["scan"].rows_read
-    assert rows["budget"].rows_read < rows["scan"].rows_read
+    assert rows["budget"].rows_read <= rows["exact"].rows_read < rows["scan"].rows_read / 5
+    assert rows["level"].rows_read <= rows["exact"].rows_read
 
 
 def test_cpu_of_kernels_is_counted(spark, sf_dir, tree):
