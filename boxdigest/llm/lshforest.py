@@ -42,7 +42,7 @@ from boxdigest.llm.components import components, heavy_keys, joined_evenly
 
 WORDS, THRESHOLD = 5, 0.8
 TREES, DEPTH, RECALL = 24, 8, 0.99999
-BLOCK, BLOCK_SHINGLES = 384, 2_000_000
+BLOCK, BLOCK_SHINGLES = 256, 2_000_000
 #: Up to so many candidate ids (8 bytes each) are sent to all executors to pick texts; beyond, they are joined.
 BROADCAST_IDS = 200_000
 #: Bits of a min-hash in a signature, and how many of them one number of the signature holds.
