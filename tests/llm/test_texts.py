@@ -281,7 +281,8 @@ def plain_scores(texts, classes, network, log_counts=None):
         bases.append(base.copy())
         for i in range(len(h)):
             around = (int(h[i - 1]) if i else None, int(h[i + 1]) if i + 1 < len(h) else None)
-            if i not in set(missing.tolist()) and lm.remembered(lm.contexts([h])[i : i + 1])[0]:
+            shared = [0 <= j < len(ids) and ids[j] >= len(classes.sorted) for j in (i - 1, i + 1)]
+            if all(shared) and i not in set(missing.tolist()) and lm.remembered(lm.contexts([h])[i : i + 1])[0]:
                 seen[around].append((t, i, int(h[i])))
         if log_counts is not None:
             bases[-1][missing] += [log_counts[int(h[i])] for i in missing]
