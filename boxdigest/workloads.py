@@ -29,7 +29,7 @@ FOUR, CURVES = METHODS[:4], ("level+curve", "budget+curve")
 #: The published defaults and ranges; pages of 4 KB.
 K, ALPHA, SIDE, SEEDS = 60, 8.0, 0.1, 10
 KS, ALPHAS, SIDES = (20, 40, 60, 80, 100), (2.0, 4.0, 8.0, 16.0, 32.0), (0.05, 0.1, 0.15, 0.2)
-#: Not published: rounds of k-means, windows of a comparison and of each setting of a sweep.
+#: Not published: rounds of k-means, windows of a comparison, and of rectangles and each setting of a sweep.
 ROUNDS, QUERIES, SWEEP_QUERIES = 20, 10, 3
 #: Ablations and extensions use small pages, so that pyramids of small tables have several levels.
 SMALL = {"leaf_cap": 16, "fanout": 8, "k": 12, "alpha": 4.0, "seeds": 3}
@@ -159,13 +159,13 @@ for _p in ("skew", "order", "event"):
 
 @query("w_cpu")
 def cpu(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """CPU of JVMs and Python kernels of each method over the windows of the default setting, on a real and a skewed plane."""
+    """CPU of JVMs and Python kernels of each method, by window of the default setting, on a real and a skewed plane."""
     rows = []
     for plane in ("order", "skew"):
         tree, points = _plane(spark, sf_dir, plane)
         for method in METHODS:
-            found = measures.spent(spark, lambda t=tree, p=points, m=method, n=plane: run_workload("cpu", n, t, p, methods=(m,)))
-            rows.append((plane, method, QUERIES, *(float(round(found[c] / QUERIES, 1)) for c in ("jvm_ms", "python_ms", "wall_ms"))))
+            found = measures.spent(spark, lambda t=tree, p=points, m=method, n=plane: run_workload("cpu", n, t, p, methods=(m,), n_queries=SWEEP_QUERIES))
+            rows.append((plane, method, SWEEP_QUERIES, *(float(round(found[c] / SWEEP_QUERIES, 1)) for c in ("jvm_ms", "python_ms", "wall_ms"))))
     return spark.createDataFrame(rows, "plane string, method string, windows int, jvm_ms double, python_ms double, wall_ms double")
 
 
@@ -193,7 +193,7 @@ def rectangles(spark, sf_dir):
     """Rectangles around skewed points, and lines, through the four methods."""
     parts = []
     for name, boxes in (("rect", objects.rectangles(spark, sf_dir)), ("span", objects.spans(spark, sf_dir))):
-        parts.append(run_workload("rectangles", name, pyramid.build_pyramid(boxes), None, methods=FOUR))
+        parts.append(run_workload("rectangles", name, pyramid.build_pyramid(boxes), None, methods=FOUR, n_queries=SWEEP_QUERIES))
     return reduce(DataFrame.unionByName, parts)
 
 
