@@ -487,18 +487,18 @@ def _string(spark, sf_dir):
 
 @query(
     "o_fn_array",
-    "SELECT vec_id, CAST(len(embedding) AS INTEGER) AS n, list_min(embedding) AS lo, list_max(embedding) AS hi, embedding[3] AS third, round(list_sum(list_transform(embedding[1:4], lambda v: CAST(v AS DOUBLE) * v)), 6) AS sq FROM embeddings",
+    "SELECT vec_id, CAST(len(embedding) AS INTEGER) AS n, list_min(embedding) AS lo, list_max(embedding) AS hi, embedding[3] AS third, round(list_sum(list_transform(embedding, lambda v: CAST(v AS DOUBLE) * v)), 5) AS sq FROM embeddings",
 )
 def _array(spark, sf_dir):
-    square = F.aggregate(F.slice("embedding", 1, 4), F.lit(0.0), lambda s, v: s + v.cast("double") * v.cast("double"))
+    square = F.aggregate("embedding", F.lit(0.0), lambda s, v: s + v.cast("double") * v.cast("double"))
     return t(spark, sf_dir, "embeddings").select(
-        "vec_id", F.size("embedding").alias("n"), F.array_min("embedding").alias("lo"), F.array_max("embedding").alias("hi"), F.element_at("embedding", 3).alias("third"), _six(square).alias("sq")
+        "vec_id", F.size("embedding").alias("n"), F.array_min("embedding").alias("lo"), F.array_max("embedding").alias("hi"), F.element_at("embedding", 3).alias("third"), F.round(square, 5).alias("sq")
     )
 
 
-@query("o_fn_explode", "SELECT vec_id, CAST(i - 1 AS INTEGER) AS pos, embedding[i] AS v FROM embeddings, range(1, 9) r(i)")
+@query("o_fn_explode", "SELECT vec_id, CAST(i - 1 AS INTEGER) AS pos, embedding[i] AS v FROM embeddings, range(1, len(embedding) + 1) r(i)")
 def _explode(spark, sf_dir):
-    return t(spark, sf_dir, "embeddings").select("vec_id", F.posexplode(F.slice("embedding", 1, 8)).alias("pos", "v"))
+    return t(spark, sf_dir, "embeddings").select("vec_id", F.posexplode("embedding").alias("pos", "v"))
 
 
 @query("o_fn_map", "SELECT event_type, string_agg(u || '=' || n, ',' ORDER BY u) AS counts FROM (SELECT event_type, user_id % 4 AS u, count(*) AS n FROM events GROUP BY ALL) GROUP BY 1")
