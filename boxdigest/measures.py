@@ -113,6 +113,8 @@ def spent(spark: SparkSession, action: Callable[[], DataFrame]) -> dict[str, flo
     stages = {s for job in tracker.getJobIdsForGroup(group) for s in tracker.getJobInfo(job).stageIds}
     found = {"bytes_read": 0, "rows_read": 0, "shuffle_bytes": 0, "tasks": 0, "stages": 0, "jvm_ms": 0.0}
     for stage in stages:
+        if tracker.getStageInfo(stage) is None:  # skipped stages, which cost nothing, are forgotten first in a long session
+            continue
         data = store.lastStageAttempt(stage)
         done = data.numCompleteTasks()
         found["bytes_read"] += data.inputBytes()
