@@ -217,3 +217,21 @@ def test_rows_that_share_an_id_are_decided_one_by_one(spark, make_docs, sf_dir):
     left = [t for t in two if t not in ((None, e), (None, e + " more"))]
     assert sorted(left, key=str) == sorted([(5, a), (3, b + " more"), (9, c + " more"), (None, d), (20, d + " the and with " + a)], key=str)
     assert len(two) == len(left) + 1
+
+
+def shuffled_bytes(spark):
+    stages = spark._jvm.scala.jdk.javaapi.CollectionConverters.asJava(spark.sparkContext._jsc.sc().statusStore().stageList(None, False, False, spark.sparkContext._gateway.new_array(spark._jvm.double, 0), spark._jvm.java.util.ArrayList()))
+    return sum(s.shuffleWriteBytes() for s in stages)
+
+
+def test_vectors_are_not_copied_for_each_cell(spark):
+    """Vectors without cluster structure visit all cells; what is shuffled follows the rows."""
+    rng = np.random.default_rng(5)
+    rows = [(i, v, i % 2) for i, v in enumerate(rng.normal(size=(2000, 32)).astype(np.float32).tolist())]
+    rows += [(3000 + i, rows[i][1][:-1] + [rows[i][1][-1] + 0.01], rows[i][2]) for i in range(5)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").repartition(4)
+    df = df.localCheckpoint()
+    before = shuffled_bytes(spark)
+    links = {r.vec_id: r.n_links for r in vectors.near_duplicates(df, cell_rows=50).select("vec_id", "n_links").collect()}
+    assert {i for i, n in links.items() if n} == {*range(5), *range(3000, 3005)}
+    assert shuffled_bytes(spark) - before < 6 * len(rows) * 32 * 4
