@@ -212,6 +212,28 @@ def test_greedy_is_repeatable_and_complete():
         assert len(greedy.greedy_grouping(pts, k=3, seeds=2, seed_policy=policy)) == 80
 
 
+def test_greedy_takes_large_queries():
+    """More than 100,000 items, which were refused once."""
+    pts = rng(9).random((120_000, 2))
+    group = greedy.greedy_grouping(pts, k=3, seeds=1)
+    assert len(group) == len(pts) and set(group) == {0, 1, 2}
+
+
+def test_greedy_candidates_do_not_change_groups(monkeypatch):
+    r = rng(10)
+    cases = []
+    for kind in range(4):
+        lo = r.random((300, 2))
+        lo = np.floor(lo * 12) / 12 if kind % 2 else lo**4
+        hi = lo + r.random((300, 2)) * 0.05 if kind > 1 else lo
+        cases.append((lo, hi, r.integers(1, 4, 300).astype(float), 7, 2))
+    whole = [greedy.greedy_grouping(*c) for c in cases]
+    monkeypatch.setattr(greedy, "CANDIDATES", 8)
+    monkeypatch.setattr(greedy, "CROWD", 3)
+    for c, want in zip(cases, whole, strict=True):
+        assert (greedy.greedy_grouping(*c) == want).all()
+
+
 def test_gadgets():
     points = ring()
     losses = [box_loss(p) for p in partitions(points) if len(p) == 4]
