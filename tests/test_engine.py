@@ -180,6 +180,15 @@ def test_loss_cap(trees, batch):
     assert not never["met"].any()
 
 
+def test_progressive_merges_items_of_one_cell(spark):
+    """At most k items, two of them in one curve cell: runs of cells, as in the query's SQL."""
+    rows = [(1, x, x, x, x, 1.0, True) for x in (0.5, 0.5000001, 0.9)]
+    items = spark.createDataFrame(rows, "query_id long, xlo double, ylo double, xhi double, yhi double, weight double, is_exact boolean")
+    (_, _, made), *_ = digest.progressive(items, 10, 2, 1, "curve")
+    assert sorted(r.cnt for r in made.collect()) == [1.0, 2.0]
+    assert digest.group_items(items, 10, "curve").count() == 3
+
+
 def test_progressive_and_explore(points, trees, batch):
     items = descent.budget_descent(trees["curve"], batch, 40, 2.0).items
     steps = [(k, b.where("query_id = 1").count()) for _, k, b in digest.progressive(items, 5, 2, 3, "curve")]
