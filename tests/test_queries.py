@@ -37,6 +37,17 @@ def test_query_equals_its_sql(spark, sf_dir, tables, name):
     assert rows_of(got) == rows_of(want)
 
 
+def test_range_source_reads_its_table(spark, sf_dir, tables):
+    """One range for each part, not numbers of the query's own."""
+    made = catalog.queries()["o_range_source"](spark, sf_dir)
+    assert made.inputFiles()
+    got, want = made.toPandas(), tables.sql(catalog.oracle_sql()["o_range_source"]).df()
+    assert len(got) == tables.sql("SELECT sum(p_size) FROM part").fetchall()[0][0]
+    assert sorted(got.columns) == sorted(want.columns)
+    order = ["id", "no"]
+    assert (got.sort_values(order)[[*order, "x", "y"]].to_numpy(float) == want.sort_values(order)[[*order, "x", "y"]].to_numpy(float)).all()
+
+
 def test_entry(spark):
     rows = entry.entry(spark).collect()
     assert 0 < len(rows) <= 8
