@@ -329,6 +329,12 @@ def test_heavy_contexts_are_counted_apart(spark):
         assert all(abs(g[i] - want) < 1e-5 for g in got)
 
 
+def test_all_contexts_have_a_memory():
+    """None is left out by its hash."""
+    found = lm.contexts([lm.word_hashes(" ".join(f"w{i}" for i in range(500)))])
+    assert len(found) == 500 and lm.remembered(found).all()
+
+
 def test_repeated_documents_score_above_others(make_docs):
     rng = np.random.default_rng(7)
     word = lambda: "".join(rng.choice(list("abcdefghij"), 3))
