@@ -14,6 +14,7 @@ columns are left out.
 
 from __future__ import annotations
 
+import os
 import re
 import unicodedata
 import zlib
@@ -137,6 +138,18 @@ def _probes() -> list[str]:
     return [words, " " + words + " ", words.replace(" ", "\n\t  "), " ".join(span), *(" ".join(f"{a}{c}{b}" for c in span) for a, b in (("a", "b"), ("1", "2"), ("", "s"), ("'", "'"), (".", "?")))]
 
 
+#: The encoder of a worker process, which serves many tasks one after the other: (vocabulary, its modification time) and the encoder.
+_KEPT: list[tuple[tuple[str, float], WordEncoder]] = []
+
+
+def encoder_of(path: str) -> WordEncoder:
+    """This process's encoder of a vocabulary, so that tasks after the first know the words already (CACHED_WORDS at most)."""
+    key = path, os.path.getmtime(path)
+    if not _KEPT or _KEPT[0][0] != key:
+        _KEPT[:] = [(key, WordEncoder(path))]
+    return _KEPT[0][1]
+
+
 def _packed(ids: list[int]) -> bytes:
     return b"".join([i.to_bytes(4, "little") for i in ids])
 
@@ -160,7 +173,7 @@ def pack(
     end = terminator.to_bytes(4, "little")
 
     def packed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = WordEncoder(tokenizer_path)
+        encoder = encoder_of(tokenizer_path)
         bins = OpenBins(capacity, open_bins, TaskContext.get().partitionId() << 36)
         for batch in (whole.slice(a, 1024) for whole in batches for a in range(0, whole.num_rows, 1024)):
             keys, texts = batch.column(0).to_pylist(), batch.column(1)

@@ -275,3 +275,12 @@ def test_pipeline_mixes_the_order(spark, make_docs, sf_dir):
     docs = make_docs([(i, f"w{i} x y z", "en", "ab"[i >= 300]) for i in range(400)])
     sources = [r.source for r in p.mixture(spark, docs, sf_dir).collect()]
     assert max(len(run) for run in re.findall("a+|b+", "".join(sources))) < 60
+
+
+def test_a_process_keeps_its_encoder():
+    from boxdigest import _tokenizer_assets
+
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    kept = packing.encoder_of(path)
+    assert packing.encoder_of(path) is kept
+    assert kept.encode("The don't we'll 1234") == packing.WordEncoder(path).encode("The don't we'll 1234")
