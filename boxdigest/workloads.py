@@ -92,8 +92,8 @@ def run_workload(
     if wanted & {"kmeans", "minskew"}:
         # the baselines do not depend on alpha
         first = checkpointed(batch.where(F.col("alpha") == min(a for _, a, _ in grid or settings())))
-        held = checkpointed(regions.filter_points(points.select("x", "y"), first.select(*descent.QUERY_COLUMNS)).select("query_id", "x", "y"))
-        pages, kprime = checkpointed(measures.pages(descent.exact_range(tree, first).trace)), held.groupBy("query_id").agg(F.count("*").alias("kprime"))
+        held = checkpointed(baselines.weighted(regions.filter_points(points.select("x", "y"), first.select(*descent.QUERY_COLUMNS))))
+        pages, kprime = checkpointed(measures.pages(descent.exact_range(tree, first).trace)), held.groupBy("query_id").agg(F.sum("weight").alias("kprime"))
         if "kmeans" in methods:
             parts.append(_measured(workload, plane, first, baselines.kmeans_digest(held, first.select("query_id", "k"), rounds), pages, kprime, "exact", "kmeans"))
         if "minskew" in methods:

@@ -5,6 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from boxdigest import baselines, catalog, descent, digest, greedy, line, measures, planes, pyramid, regions, workloads
+from boxdigest.curve import with_hilbert
 from test_grouping import naive_greedy
 
 
@@ -100,3 +101,21 @@ def test_centres_from_ranks_of_many_queries(spark):
     one = baselines.kmeans_digest(points.where("query_id = 1"), 5, 3)
     all_of = baselines.kmeans_digest(points, ks, 3).where("query_id = 1")
     assert sorted(map(tuple, one.collect())) == sorted(map(tuple, all_of.collect()))
+
+
+def test_baselines_take_weights_for_copies(spark):
+    rng = np.random.default_rng(5)
+    rows = [(int(q), float(x), float(y), int(w)) for q in range(3) for (x, y), w in zip(rng.random((30, 2)).round(2), rng.integers(1, 40, 30))]
+    single = baselines.weighted(spark.createDataFrame(rows, "query_id long, x double, y double, weight long"))
+    every = single.selectExpr("query_id", "x", "y", "explode(sequence(1L, weight))").drop("col")
+    assert sorted(map(tuple, baselines.weighted(every).collect())) == sorted(map(tuple, single.collect()))
+    got = sorted((r.query_id, r.c, r.cx, r.cy) for r in baselines.initial_centres(single, 7).collect())
+    want = []
+    placed = with_hilbert(every, 16).toPandas().sort_values(["query_id", "key", "x", "y"])
+    for query, own in placed.groupby("query_id"):
+        want += [(query, c, *own[["x", "y"]].to_numpy()[(2 * c + 1) * len(own) // 14]) for c in range(7)]
+    assert got == want
+    batch = regions.queries(spark, [(0.0, 0.0, 1.0, 1.0)] * 3)
+    for one, other in ((baselines.kmeans_digest(single, 7, 3), baselines.kmeans_digest(every, 7, 3)), (baselines.minskew_digest(single, batch, 7, 8), baselines.minskew_digest(every, batch, 7, 8))):
+        assert sorted(map(tuple, one.collect())) == sorted(map(tuple, other.collect()))
+        assert one.agg({"cnt": "sum"}).first()[0] == sum(r[3] for r in rows)
