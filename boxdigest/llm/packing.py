@@ -16,6 +16,7 @@ from __future__ import annotations
 
 import os
 import re
+import struct
 import unicodedata
 import zlib
 from collections.abc import Iterator
@@ -31,6 +32,16 @@ OPEN_BINS = 4096
 CACHED_WORDS = 150_000
 
 
+def _spelling() -> dict[int, str]:
+    """The character that stands for each byte in a vocabulary of bytes: printable ones for themselves, others from U+0100 on."""
+    shown = {*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)}
+    hidden = [b for b in range(256) if b not in shown]
+    return {b: chr(0x100 + i) for i, b in enumerate(hidden)}
+
+
+_SPELLING = _spelling()
+
+
 class OpenBins:
     """At most ``limit`` open bins of ``capacity``; :meth:`place` returns (bin, offset)."""
 
@@ -86,7 +97,8 @@ class WordEncoder:
     """Token ids of a text as little-endian 32-bit words, equal to the library's.
 
     The vocabulary's pre-tokenizer never joins what white space parts, so the ids of
-    the parts between white space are kept in a bounded table. Texts with characters beyond U+024F,
+    the parts between white space, and of the words these are cut into, are kept in two bounded
+    tables. Texts with characters beyond U+024F,
     unusual controls or a possible special token go to the library as a whole; so do all texts if the
     vocabulary's own rules give other ids for a probe of all simple characters (``fast`` is False then).
     """
@@ -97,6 +109,7 @@ class WordEncoder:
         self.library = Tokenizer.from_file(path)
         self.cached = cached
         self.parts: dict[str, bytes] = {}
+        self.words: dict[str, bytes] = {}
         letters, numbers, known = _simple_classes()
         self.simple = re.compile(rf"[\t\n\r {known}]*")
         # lower-case letters beyond U+024F of letters up to it count as letters, too
@@ -105,6 +118,7 @@ class WordEncoder:
         self.fast = self.library.pre_tokenizer is not None and hasattr(self.library.model, "tokenize")
         self.fast = self.fast and all(self.encode(p) == self._whole(p) for p in _probes())
         self.parts.clear()
+        self.words.clear()
 
     def _whole(self, text: str) -> bytes:
         return _packed(self.library.encode(text, add_special_tokens=False).ids)
@@ -122,13 +136,21 @@ class WordEncoder:
     def _learn(self, parts: list[str]) -> None:
         if len(self.parts) > self.cached:
             self.parts.clear()
-        known, spell, merge = self.parts, self.library.pre_tokenizer.pre_tokenize_str, self.library.model.tokenize
+        if len(self.words) > self.cached:
+            self.words.clear()
+        known, words, cut, merge = self.parts, self.words, self.cut.findall, self.library.model.tokenize
         for part in parts:
-            if part not in known:
-                words = self.cut.findall(part)
-                known[part] = _packed(
-                    [t.id for w in words for t in merge(w if w.isascii() else spell(w)[0][0])]
-                )
+            if part in known:
+                continue
+            found = []
+            # most parts are a word, or a word and one other character
+            for word in [part] if part.isalpha() else [part[:-1], part[-1]] if part[:-1].isalpha() else cut(part):
+                ids = words.get(word)
+                if ids is None:
+                    spelt = word if word.isascii() else word.encode().decode("latin-1").translate(_SPELLING)
+                    ids = words[word] = _packed([t.id for t in merge(spelt)])
+                found.append(ids)
+            known[part] = found[0] if len(found) == 1 else b"".join(found)
 
 
 def _probes() -> list[str]:
@@ -151,7 +173,7 @@ def encoder_of(path: str) -> WordEncoder:
 
 
 def _packed(ids: list[int]) -> bytes:
-    return b"".join([i.to_bytes(4, "little") for i in ids])
+    return struct.pack(f"<{len(ids)}I", *ids)
 
 
 def pack(

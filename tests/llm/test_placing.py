@@ -284,3 +284,24 @@ def test_a_process_keeps_its_encoder():
     kept = packing.encoder_of(path)
     assert packing.encoder_of(path) is kept
     assert kept.encode("The don't we'll 1234") == packing.WordEncoder(path).encode("The don't we'll 1234")
+
+
+def test_words_are_learned_once_for_all_parts_that_hold_them(monkeypatch):
+    from tokenizers import Tokenizer
+
+    path = vocabulary()
+    encoder, library = packing.WordEncoder(path), Tokenizer.from_file(path)
+    asked, merge = [], encoder.library.model.tokenize
+
+    class Model:
+        def tokenize(self, word):
+            asked.append(word)
+            return merge(word)
+
+    class Library:
+        model, pre_tokenizer, encode = Model(), None, library.encode  # words are spelt without the pre-tokenizer
+
+    encoder.library = Library()
+    text = "ciónñue ciónñue. (ciónñue) ciónñue, it's ciónñue1 ÀÉÎõü Straße straße! ¡ª¿ x² ½ ŉ ǅ a.b.c '' x's"
+    assert np.frombuffer(encoder.encode(text), "<u4").tolist() == library.encode(text, add_special_tokens=False).ids
+    assert len(asked) == len(set(asked)) and len([w for w in asked if w.startswith("ci")]) == 1
