@@ -408,3 +408,24 @@ def test_training_reads_every_window_once(monkeypatch):
     place = np.arange(2, 2 + 3 * lm.BATCH // 2)
     assert network.sweep(np.zeros(len(place) + 4, np.int64), place, np.random.default_rng(0), 0.1) == len(place)
     assert sorted(seen) == place.tolist()
+
+
+def test_packed_tokens_gain_as_rows_do(spark):
+    """Tokens of the memory take 18 bytes each on their way; parts, order and batches do not matter."""
+    rng = np.random.default_rng(9)
+    context = np.r_[rng.integers(0, 1 << 63, 40).astype(np.uint64) * np.uint64(2) + np.uint64(1)][rng.integers(0, 40, 900)]
+    word, base, row = rng.integers(0, 6, 900).astype(np.uint32), -rng.random(900).astype(np.float32) * 9, rng.integers(0, 50, 900)
+    for parts in (1, 7):
+        met = collections.defaultdict(list)
+        for start in range(0, 900, 300):
+            some = slice(start, start + 300)
+            for part, value in lm._packed_tokens(context[some], word[some], base[some], row[some].astype(np.uint16), parts):
+                met[part].append(lm._unpacked(value, 1000))
+        assert sum(len(t[0]) for p in met.values() for t in p) == 900 and len(met) == parts
+        got = collections.Counter()
+        for tokens in met.values():
+            for r, gain in zip(*lm._token_gains(*map(np.concatenate, zip(*tokens)))):
+                got[int(r) - 1000] += float(gain)
+        rows = [(int(r), int(c), int(w), float(b)) for r, c, w, b in zip(row, context.view(np.int64), word, base)]
+        for r in lm.memory_gains(spark.createDataFrame(rows, "row_no long, context long, word long, base float"), []).groupBy("row_no").agg({"more": "sum"}).collect():
+            assert abs(got[r.row_no] - r[1]) < 1e-4
