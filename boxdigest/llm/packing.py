@@ -19,7 +19,7 @@ import re
 import struct
 import unicodedata
 import zlib
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 from pyspark import TaskContext
@@ -93,12 +93,43 @@ def _simple_classes() -> tuple[str, str, str]:
     return pick("L"), pick("N"), "".join(re.escape(c) for c in span)
 
 
+class SpeltParts(dict):
+    """Ids of parts of texts (and of the words these are cut into) that came twice; what came once waits apart.
+
+    Most parts of a large corpus are rare: they would push the frequent ones out of one bounded table. When the table is full,
+    the parts of its later half go, since the frequent ones came first.
+    """
+
+    def __init__(self, spell: Callable[[str, SpeltParts], bytes], cached: int):
+        super().__init__()
+        self.spell, self.cached, self.waiting = spell, cached, 2 * cached
+        self.once: dict[str, bytes] = {}
+
+    def __missing__(self, part: str) -> bytes:
+        ids = self.once.pop(part, None)
+        if ids is None:
+            ids = self.spell(part, self)
+            if len(self.once) >= self.waiting:
+                self.once.clear()
+            self.once[part] = ids
+        else:
+            if len(self) >= self.cached:
+                for rare in list(self)[self.cached // 2 :]:
+                    del self[rare]
+            self[part] = ids
+        return ids
+
+    def clear(self) -> None:
+        super().clear()
+        self.once.clear()
+
+
 class WordEncoder:
     """Token ids of a text as little-endian 32-bit words, equal to the library's.
 
     The vocabulary's pre-tokenizer never joins what white space parts, so the ids of
-    the parts between white space, and of the words these are cut into, are kept in two bounded
-    tables. Texts with characters beyond U+024F,
+    the parts between white space, and of the words these are cut into, are kept in a bounded
+    table. Texts with characters beyond U+024F,
     unusual controls or a possible special token go to the library as a whole; so do all texts if the
     vocabulary's own rules give other ids for a probe of all simple characters (``fast`` is False then).
     """
@@ -107,9 +138,7 @@ class WordEncoder:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
-        self.cached = cached
-        self.parts: dict[str, bytes] = {}
-        self.words: dict[str, bytes] = {}
+        self.parts = SpeltParts(self._spelt, cached)
         letters, numbers, known = _simple_classes()
         self.simple = re.compile(rf"[\t\n\r {known}]*")
         # lower-case letters beyond U+024F of letters up to it count as letters, too
@@ -118,7 +147,6 @@ class WordEncoder:
         self.fast = self.library.pre_tokenizer is not None and hasattr(self.library.model, "tokenize")
         self.fast = self.fast and all(self.encode(p) == self._whole(p) for p in _probes())
         self.parts.clear()
-        self.words.clear()
 
     def _whole(self, text: str) -> bytes:
         return _packed(self.library.encode(text, add_special_tokens=False).ids)
@@ -126,31 +154,19 @@ class WordEncoder:
     def encode(self, text: str) -> bytes:
         if not self.fast or "<|" in text or "İ" in text or not self.simple.fullmatch(text):
             return self._whole(text)
-        parts = text.lower().split()
-        try:
-            return b"".join([self.parts[p] for p in parts])
-        except KeyError:
-            self._learn(parts)
-            return b"".join([self.parts[p] for p in parts])
-
-    def _learn(self, parts: list[str]) -> None:
-        if len(self.parts) > self.cached:
-            self.parts.clear()
-        if len(self.words) > self.cached:
-            self.words.clear()
-        known, words, cut, merge = self.parts, self.words, self.cut.findall, self.library.model.tokenize
-        for part in parts:
-            if part in known:
-                continue
-            found = []
-            # most parts are a word, or a word and one other character
-            for word in [part] if part.isalpha() else [part[:-1], part[-1]] if part[:-1].isalpha() else cut(part):
-                ids = words.get(word)
-                if ids is None:
-                    spelt = word if word.isascii() else word.encode().decode("latin-1").translate(_SPELLING)
-                    ids = words[word] = _packed([t.id for t in merge(spelt)])
-                found.append(ids)
-            known[part] = found[0] if len(found) == 1 else b"".join(found)
+        return b"".join(map(self.parts.__getitem__, text.lower().split()))
+
+    def _spelt(self, part: str, known: SpeltParts) -> bytes:
+        """The ids of a part that is not known, from those of its words."""
+        if part.isalpha():
+            return self._merged(part)
+        # most parts are a word, or a word and one other character
+        words = [part[:-1], part[-1]] if part[:-1].isalpha() else self.cut.findall(part)
+        return b"".join([known[word] if word != part else self._merged(part) for word in words])
+
+    def _merged(self, word: str) -> bytes:
+        spelt = word if word.isascii() else word.encode().decode("latin-1").translate(_SPELLING)
+        return _packed([t.id for t in self.library.model.tokenize(spelt)])
 
 
 def _probes() -> list[str]:

@@ -305,3 +305,15 @@ def test_words_are_learned_once_for_all_parts_that_hold_them(monkeypatch):
     text = "ciónñue ciónñue. (ciónñue) ciónñue, it's ciónñue1 ÀÉÎõü Straße straße! ¡ª¿ x² ½ ŉ ǅ a.b.c '' x's"
     assert np.frombuffer(encoder.encode(text), "<u4").tolist() == library.encode(text, add_special_tokens=False).ids
     assert len(asked) == len(set(asked)) and len([w for w in asked if w.startswith("ci")]) == 1
+
+
+def test_frequent_parts_outlast_rare_ones():
+    """Parts that came twice stay while more rare ones pass than the tables hold."""
+    from tokenizers import Tokenizer
+
+    encoder, library = packing.WordEncoder(vocabulary(), cached=20), Tokenizer.from_file(vocabulary())
+    texts = ["often, and often again, and again", *(f"rare{chr(97 + i % 26)}{chr(97 + i // 26)}x. word{chr(97 + i % 26)}y{chr(97 + i // 26)}" for i in range(200))]
+    for text in (texts[0], *texts):
+        assert np.frombuffer(encoder.encode(text), "<u4").tolist() == library.encode(text, add_special_tokens=False).ids
+    assert {"often", "and", "again"} <= set(encoder.parts)
+    assert len(encoder.parts) <= 20 and len(encoder.parts.once) <= 40
