@@ -28,7 +28,7 @@ import math
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from boxdigest.llm.common import bucket_bits, checkpointed, fresh, word_count, word_line
+from boxdigest.llm.common import bucket_bits, checkpointed, fresh, word_gaps
 
 MAX_REPEAT = 2.0
 BLOCK_TOKENS = 1 << 18
@@ -38,7 +38,7 @@ CHUNK = 1 << 16
 
 
 def tokens_of(text: Column) -> Column:
-    return word_count(word_line(text)) + 1
+    return word_gaps(text)
 
 
 def order_of(doc_id: Column) -> Column:

@@ -317,3 +317,13 @@ def test_frequent_parts_outlast_rare_ones():
         assert np.frombuffer(encoder.encode(text), "<u4").tolist() == library.encode(text, add_special_tokens=False).ids
     assert {"often", "and", "again"} <= set(encoder.parts)
     assert len(encoder.parts) <= 20 and len(encoder.parts.once) <= 40
+
+
+def test_tokens_of_a_mix_are_counted_without_lower_casing(spark, make_docs, odd_rows):
+    from boxdigest.llm.common import word_count, word_line
+
+    rows = odd_rows + [(50, "A-Z and a-z, \u00c9T\u00c9 x1Y2  "), (51, "."), (52, "\n"), (53, "a"), (54, "\x00a\x7fB\x80c")]
+    docs = make_docs(rows)
+    found = docs.select(mixing.tokens_of(docs["text"]).alias("got"), (word_count(word_line(docs["text"])) + 1).alias("want"))
+    assert all(r.got == r.want for r in found.collect())
+    assert "translate" not in docs.select(mixing.tokens_of(docs["text"]))._jdf.queryExecution().toString()
