@@ -429,3 +429,16 @@ def test_packed_tokens_gain_as_rows_do(spark):
         rows = [(int(r), int(c), int(w), float(b)) for r, c, w, b in zip(row, context.view(np.int64), word, base)]
         for r in lm.memory_gains(spark.createDataFrame(rows, "row_no long, context long, word long, base float"), []).groupBy("row_no").agg({"more": "sum"}).collect():
             assert abs(got[r.row_no] - r[1]) < 1e-4
+
+
+def test_gains_leave_a_part_packed_by_blocks_of_documents(spark, sf_dir):
+    """No row for each document and part: these grow with both."""
+    first = 3 << 33
+    rows = np.array([5, 6, (1 << lm.BLOCK_BITS) - 1, 1 << lm.BLOCK_BITS, first, first + 9])
+    gains = np.arange(6).astype(np.float32)
+    packed = lm._packed_gains(rows, gains)
+    assert [block for block, _ in packed] == [0, 1, first >> lm.BLOCK_BITS]
+    found = [(int(r) + (block << lm.BLOCK_BITS), float(g)) for block, value in packed for r, g in zip(*lm._unpacked_gains(value))]
+    assert found == list(zip(rows.tolist(), gains.tolist())) and lm._packed_gains(rows[:0], gains[:0]) == []
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
+    assert "arrays_zip(rows" not in lm.pseudo_likelihood(docs)._jdf.queryExecution().toString()
