@@ -8,7 +8,7 @@ import zlib
 import numpy as np
 import pytest
 
-from boxdigest.llm import chat, langid, license_scan, lm, media
+from boxdigest.llm import chat, langid, license_scan, lm, lshforest, media
 from boxdigest.llm.common import WORD
 from boxdigest.llm.queries import op3, op4, op7, op9
 
@@ -410,6 +410,42 @@ def test_training_reads_every_window_once(monkeypatch):
     assert sorted(seen) == place.tolist()
 
 
+def test_a_step_follows_the_gradient():
+    rng = np.random.default_rng(4)
+    network = lm.Network(30)
+    line, place = rng.integers(0, 31, 600), np.arange(2, 514)
+    line[place] = rng.zipf(1.5, 512) % 30
+    start = network.flat().astype(float)
+    for part in (slice(None), slice(0, 31 * lm.EMBED), slice(31 * lm.EMBED, (31 + 4 * lm.HIDDEN) * lm.EMBED)):  # all parameters, embeddings, input matrices
+        network.filled(start).step(line, place, 0.02)
+        change = np.zeros(len(start))
+        change[part] = (network.flat() - start)[part]
+        ends = [-network.filled(start + s * change).log_probabilities(line, place).mean() for s in (-1, 1)]
+        assert (ends[0] - ends[1]) / 2 == pytest.approx((change**2).sum() / 0.02, rel=0.03)
+
+
+def test_few_windows_are_all_drawn(make_docs):
+    """Each window once, also where as many are wanted as there are; about two in three were drawn before."""
+    docs = make_docs([(i, f"first{i} second{i % 7} third fourth") for i in range(50)] + [(99, None), (98, "...")])
+    classes, _ = lm.fit_classes(docs)
+    assert len(lm.start_windows(lm.class_lines(docs, classes, "doc_id", "text"), classes, wanted=200)) == 200
+
+
+def test_hashes_and_counts_of_words_by_their_definitions():
+    texts = ["", "...", "Az9 az9", " \u00e9\ud800x \U0010ffff.", "x" * 60 + " " + "y " * lshforest._KEPT_PLACES, "q"]
+    for text, found in zip(texts, lm.hashed(texts), strict=True):
+        words = re.findall(WORD.encode(), re.sub(rb"[A-Z]", lambda m: m[0].lower(), text.encode("utf-8", "surrogatepass")))
+        some = [*range(min(len(words), 40)), *range(max(0, len(words) - 40), len(words))]
+        want = [(sum((b + 1) * pow(0x100000001B3, i, 1 << 64) for i, b in enumerate(words[k])) + len(words[k])) % (1 << 64) for k in some]
+        assert len(found) == len(words) and (found[some] == lshforest.mixed(np.array(want, np.uint64))).all()
+    rng = np.random.default_rng(6)
+    for n in (1, 2, 3, 500):
+        classes = lm.Classes(np.empty(0, np.uint64))
+        classes.words = np.unique(rng.integers(0, 1 << 63, n).astype(np.uint64) * np.uint64(2))
+        asked = np.r_[classes.words, classes.words + np.uint64(1), np.array([0, (1 << 64) - 1], np.uint64)]
+        assert (np.minimum(classes._places(asked), len(classes.words)) == np.searchsorted(classes.words, asked)).all()
+
+
 def test_packed_tokens_gain_as_rows_do(spark):
     """Tokens of the memory take 18 bytes each on their way; parts, order and batches do not matter."""
     rng = np.random.default_rng(9)
