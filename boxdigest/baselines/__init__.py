@@ -15,7 +15,7 @@ from boxdigest.measures import timed, timed_batches
 from boxdigest.model import DIGEST
 from boxdigest.planes import lattice
 from boxdigest.pyramid import Pyramid
-from boxdigest.session import checkpointed, spread
+from boxdigest.session import checkpointed
 
 
 #: Rows of a side that is sent to all executors: queries, or all centres of a query as one row.
@@ -83,24 +83,56 @@ def centre_arrays(centres: DataFrame) -> dict[int, np.ndarray]:
     return {int(q): own[["c", "cx", "cy"]].to_numpy(float) for q, own in rows.groupby("query_id")}
 
 
+#: Points that are compared with the centres in one array operation.
+PIECE = 1024
+
+
+def near_box(held: np.ndarray, lo: tuple[float, float], hi: tuple[float, float]) -> np.ndarray:
+    """Places of the centres (rows c, x, y) that may be nearest to a point of the box lo..hi: others are farther from all of it than some centre is."""
+    out, far = np.zeros(len(held)), np.zeros(len(held))
+    for c in (0, 1):
+        below, above = lo[c] - held[:, c + 1], held[:, c + 1] - hi[c]
+        out += np.maximum(np.maximum(below, above), 0) ** 2
+        far += np.maximum(np.abs(below), np.abs(above)) ** 2
+    return np.flatnonzero(out <= far.min() * (1 + 1e-9) + 1e-300)
+
+
+def _joined(held: np.ndarray, px: np.ndarray, py: np.ndarray) -> np.ndarray:
+    """The place of each point's centre, the first of equally near ones."""
+    some = near_box(held, (px.min(), py.min()), (px.max(), py.max()))
+    if len(some) == 1:
+        return np.full(len(px), some[0])
+    return some[np.argmin((px[:, None] - held[some, 1]) ** 2 + (py[:, None] - held[some, 2]) ** 2, axis=1)]
+
+
 def nearest(points: DataFrame, centres: dict[int, np.ndarray]) -> DataFrame:
     """Of each query's centres (the first of equally near ones): how many points (with weights or without) join them, their sums and box.
 
-    Points are compared with all centres of their query in one array operation a batch, and only sums leave the task.
+    Points are compared with the centres near to them, so :func:`along_curve` makes it fast, and only a task's sums leave it.
     """
 
     def summed(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        sums: dict[int, np.ndarray] = {}  # n, sx, sy and box of each centre
         for whole in batches:
             for query, rows in whole.groupby("query_id"):
                 held = centres.get(int(query))
-                x, y, w = rows["x"].to_numpy(), rows["y"].to_numpy(), rows["weight"].to_numpy()
-                for start in range(0, len(x) if held is not None else 0, 4096):
-                    px, py, m = (v[start : start + 4096] for v in (x, y, w))
-                    c = held[np.argmin((px[:, None] - held[:, 1]) ** 2 + (py[:, None] - held[:, 2]) ** 2, axis=1), 0].astype(np.int32)
-                    own = pd.DataFrame({"c": c, "x": px, "y": py, "n": m, "sx": px * m, "sy": py * m}).groupby("c")
-                    yield own.agg(n=("n", "sum"), sx=("sx", "sum"), sy=("sy", "sum"), xlo=("x", "min"), ylo=("y", "min"), xhi=("x", "max"), yhi=("y", "max")).reset_index().assign(query_id=query)[
-                        [p.split()[0] for p in _PARTIAL.split(", ")]
-                    ]
+                if held is None:
+                    continue
+                if query not in sums:
+                    sums[query] = np.repeat(np.array([0.0, 0.0, 0.0, np.inf, np.inf, -np.inf, -np.inf])[:, None], len(held), axis=1)
+                n, sx, sy, xlo, ylo, xhi, yhi = sums[query]
+                x, y, w = (rows[c].to_numpy() for c in ("x", "y", "weight"))
+                at = np.concatenate([_joined(held, x[a : a + PIECE], y[a : a + PIECE]) for a in range(0, len(x), PIECE)])
+                for total, values in ((n, w), (sx, x * w), (sy, y * w)):
+                    total += np.bincount(at, values, len(held))
+                for least, values in ((xlo, x), (ylo, y)):
+                    np.minimum.at(least, at, values)
+                for most, values in ((xhi, x), (yhi, y)):
+                    np.maximum.at(most, at, values)
+        for query, found in sums.items():
+            some = np.flatnonzero(found[0])
+            columns = [np.full(len(some), query), centres[int(query)][some, 0].astype(np.int32), found[0, some].astype(np.int64), *found[1:, some]]
+            yield pd.DataFrame(dict(zip([p.split()[0] for p in _PARTIAL.split(", ")], columns, strict=True)))
 
     weight = F.col("weight").cast("long") if "weight" in points.columns else F.lit(1).cast("long").alias("weight")
     parts = points.select("query_id", "x", "y", weight).mapInPandas(timed_batches(summed), _PARTIAL)
@@ -108,6 +140,12 @@ def nearest(points: DataFrame, centres: dict[int, np.ndarray]) -> DataFrame:
     return parts.groupBy("query_id", "c").agg(*sums, F.min("xlo").alias("xlo"), F.min("ylo").alias("ylo"), F.max("xhi").alias("xhi"), F.max("yhi").alias("yhi"))
 
 
+def along_curve(points: DataFrame, order: int = ORDER) -> DataFrame:
+    """The points by ranges of their query and place on the curve, so that points that follow each other lie close together."""
+    by = ["query_id", "key", "x", "y"]
+    return with_hilbert(points, order).repartitionByRange(*by).sortWithinPartitions(*by).drop("key")
+
+
 def centre_digest(points: DataFrame, centres: dict[int, np.ndarray]) -> DataFrame:
     """The boxes of the points that join each centre."""
     return nearest(points, centres).select("query_id", F.col("c").alias("box_no"), "xlo", "ylo", "xhi", "yhi", F.col("n").cast("double").alias("cnt"), F.lit(True).alias("is_exact"))
@@ -118,7 +156,7 @@ def kmeans_digest(points: DataFrame, k: int | DataFrame, iters: int = 20, centre
 
     Centres (k a query) are the only state; each round is one scan of the distinct points and their weights with partial sums.
     """
-    points = checkpointed(spread(weighted(points)))
+    points = checkpointed(along_curve(weighted(points)))
     now = centre_arrays(initial_centres(points, k) if centres is None else centres)
     for _ in range(iters):
         for r in nearest(points, now).select("query_id", "c", "n", "sx", "sy").collect():  # a row for each centre at most

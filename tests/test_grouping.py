@@ -274,3 +274,47 @@ def test_planes_drop_unusable_points(spark):
     rows = [(0.1, 0.2), (None, 0.1), (float("nan"), 0.1), (0.1, float("inf"))]
     df = spark.createDataFrame(rows, "a double, b double")
     assert planes.points(df, F.col("a"), F.col("b")).count() == 1
+
+
+def test_line_program_solves_all_halves_of_a_depth_at_once():
+    import time
+
+    r = rng(5)
+    for n, k in ((1, 1), (7, 7), (60, 9), (301, 12)):
+        x, w = np.sort(r.integers(0, 90, n)).astype(float), r.integers(1, 4, n).astype(float)
+        fast, slow = line.Layers(x, w, k), line.Layers(x, w, k, "quadratic")
+        assert np.allclose(fast.losses, slow.losses)
+        starts = fast.starts(fast.k)
+        ends = [*starts[1:], n]
+        assert np.isclose(sum(w[a:b].sum() * (x[b - 1] - x[a]) for a, b in zip(starts, ends, strict=True)), slow.losses[-1])
+    x = np.sort(r.random(27_000))
+    whole = line.Layers(x, None, 40)
+    began = time.process_time()
+    line.Layers(x, None, 40)
+    assert time.process_time() - began < 8  # 20 s or more with one prefix at a time
+    pieces, line.PIECE = line.PIECE, 1000
+    try:
+        assert line.Layers(x, None, 40).losses == whole.losses
+    finally:
+        line.PIECE = pieces
+
+
+def test_centres_near_to_a_box_hold_the_nearest_of_each_of_its_points():
+    from boxdigest import baselines
+
+    r = rng(6)
+    for trial in range(40):
+        side = 2.0 ** -(trial % 8)
+        held = np.column_stack([np.arange(30), r.integers(0, 9, (30, 2)) / 8])  # equal and equally near centres
+        x, y = (r.integers(0, 17, 200) / 16 * side for _ in range(2))
+        whole = np.argmin((x[:, None] - held[:, 1]) ** 2 + (y[:, None] - held[:, 2]) ** 2, axis=1)
+        assert (baselines._joined(held, x, y) == whole).all()
+    assert len(baselines.near_box(held, (0.0, 0.0), (0.01, 0.01))) < 30
+
+
+def test_queries_of_many_items_are_grouped_by_tasks_of_their_own(spark):
+    rows = [(q, i / 500, (i * 7 % 500) / 500, i / 500, (i * 7 % 500) / 500, 1.0) for q in range(8) for i in range(500)]
+    items = spark.createDataFrame(rows, "query_id long, xlo double, ylo double, xhi double, yhi double, weight double")
+    made = digest.group_items(items, 3, "curve")
+    of = made.rdd.mapPartitions(lambda part: [{r.query_id for r in part}]).collect()
+    assert sorted(q for own in of for q in own) == list(range(8)) and max(map(len, of)) == 1
