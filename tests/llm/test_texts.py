@@ -446,6 +446,28 @@ def test_hashes_and_counts_of_words_by_their_definitions():
         assert (np.minimum(classes._places(asked), len(classes.words)) == np.searchsorted(classes.words, asked)).all()
 
 
+@pytest.mark.parametrize("heavy", [False, True])
+def test_words_that_tasks_do_not_hold_have_their_part_in_the_memory(make_docs, monkeypatch, heavy):
+    if heavy:
+        monkeypatch.setattr(lm, "HEAVY_LEAST", 1)
+        monkeypatch.setattr(lm, "HEAVY_PART", 1 << 20)
+    often = [(i, " ".join(f"c{(i + 3 * j) % 170}" for j in range(60))) for i in range(40)]
+    passage = [f"p{j}" for j in range(40)]
+    other = [w if j % 5 else f"q{j}" for j, w in enumerate(passage)]
+    rows = often + [(50 + i, " ".join(p)) for i, p in enumerate((passage, passage, passage, other, other, passage[:20] + ["z"] + passage[21:]))]
+    docs = make_docs(rows)
+    classes, network = lm.fit(docs)
+    assert classes.rest is None and bool(classes.heavy) == heavy
+    want = sorted(plain_scores([t for _, t in rows], classes, network))
+    for held in (40, 0):
+        monkeypatch.setattr(lm, "HELD_WORDS", held)
+        fewer, _ = lm.fit_classes(docs)
+        assert fewer.rest is not None and len(fewer.words) <= held
+        got = sorted((r.n_tokens, r.logprob) for r in lm.score(docs, fewer, network).collect())
+        assert [g[0] for g in got] == [w[0] for w in want]
+        assert np.allclose([g[1] for g in got], [w[1] for w in want], atol=1e-3)
+
+
 def test_packed_tokens_gain_as_rows_do(spark):
     """Tokens of the memory take 18 bytes each on their way; parts, order and batches do not matter."""
     rng = np.random.default_rng(9)
